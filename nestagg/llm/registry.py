@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import mixing
+from . import mixing, packing
 
 
 def queries() -> dict:
     return {
         "op1_mix": mixing.op1_mix,
+        "op9_pack": packing.op9_pack,
     }
 
 
