@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import mixing, packing
+from . import mixing, packing, simhash
 
 
 def queries() -> dict:
     return {
         "op1_mix": mixing.op1_mix,
+        "op7_simhash": simhash.op7_simhash,
         "op9_pack": packing.op9_pack,
     }
 
