@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import mixing, packing, simhash
+from . import mixing, packing, simhash, substrings
 
 
 def queries() -> dict:
     return {
         "op1_mix": mixing.op1_mix,
         "op7_simhash": simhash.op7_simhash,
+        "op8_substrings": substrings.op8_substrings,
         "op9_pack": packing.op9_pack,
     }
 
