@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import mixing, packing, quality, simhash, substrings
+from . import media, mixing, packing, quality, simhash, substrings
 
 
 def queries() -> dict:
     return {
         "op1_mix": mixing.op1_mix,
+        "op3_media": media.op3_media,
         "op4_quality": quality.op4_quality,
         "op7_simhash": simhash.op7_simhash,
         "op8_substrings": substrings.op8_substrings,
