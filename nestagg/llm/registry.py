@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import media, mixing, packing, quality, simhash, substrings
+from . import media, mixing, packing, pii, quality, simhash, substrings
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_mix": mixing.op1_mix,
         "op3_media": media.op3_media,
         "op4_quality": quality.op4_quality,
+        "op5_pii": pii.op5_pii,
         "op7_simhash": simhash.op7_simhash,
         "op8_substrings": substrings.op8_substrings,
         "op9_pack": packing.op9_pack,
