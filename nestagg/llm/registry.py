@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import media, mixing, packing, pii, quality, simhash, substrings
+from . import media, mixing, packing, pii, quality, simhash, substrings, suffixes
 
 
 def queries() -> dict:
@@ -14,6 +14,7 @@ def queries() -> dict:
         "op7_simhash": simhash.op7_simhash,
         "op8_substrings": substrings.op8_substrings,
         "op9_pack": packing.op9_pack,
+        "op10_suffixes": suffixes.op10_suffixes,
     }
 
 

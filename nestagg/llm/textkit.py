@@ -33,11 +33,19 @@ _IS_SPACE = np.zeros(256, dtype=bool)
 _IS_SPACE[[0x20, *range(0x09, 0x0E)]] = True
 
 
+_POWERS: dict[int, np.ndarray] = {}
+
+
 def powers(base: int, n: int) -> np.ndarray:
-    """base**0 .. base**(n-1) modulo 2**64."""
-    out = np.full(max(n, 1), base, dtype=U64)
-    out[0] = 1
-    return np.multiply.accumulate(out)[:n]
+    """base**0 .. base**(n-1) modulo 2**64; short tables are kept for the next call."""
+    have = _POWERS.get(base)
+    if have is None or len(have) < n:
+        have = np.full(max(n, min(2 * n, PIECE_BYTES + 64), 1), base, dtype=U64)
+        have[0] = 1
+        have = np.multiply.accumulate(have)
+        if len(have) <= PIECE_BYTES + 64:
+            _POWERS[base] = have
+    return have[:n]
 
 
 def pieces(col: pa.Array, limit: int = PIECE_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
