@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import media, mixing, packing, pii, quality, simhash, substrings, suffixes
+from . import fingerprints, media, mixing, packing, pii, quality, simhash, substrings, suffixes
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op3_media": media.op3_media,
         "op4_quality": quality.op4_quality,
         "op5_pii": pii.op5_pii,
+        "op6_fingerprints": fingerprints.op6_fingerprints,
         "op7_simhash": simhash.op7_simhash,
         "op8_substrings": substrings.op8_substrings,
         "op9_pack": packing.op9_pack,
