@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import fingerprints, media, mixing, packing, pii, quality, simhash, substrings, suffixes
+from . import fingerprints, media, mixing, packing, pii, quality, simhash, substrings, suffixes, wrappers
 
 
 def queries() -> dict:
     return {
         "op1_mix": mixing.op1_mix,
+        "op2_wrappers": wrappers.op2_wrappers,
         "op3_media": media.op3_media,
         "op4_quality": quality.op4_quality,
         "op5_pii": pii.op5_pii,
