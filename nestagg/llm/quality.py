@@ -207,3 +207,19 @@ def classify(docs: DataFrame, labels: DataFrame, *, threshold: float = THRESHOLD
 def op4_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Contract query: quality of all ``documents``."""
     return classify(spark.read.parquet(f"{sf_dir}/documents.parquet"), spark.read.parquet(f"{sf_dir}/labels.parquet"))
+
+
+def keep_good(docs: DataFrame, labels: DataFrame, *, threshold: float = THRESHOLD, id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> DataFrame:
+    """The rows of ``docs`` that score at least ``threshold``, with all their columns; nothing but the statistics is shuffled."""
+    feats = Scratch(docs.sparkSession).keep(features(docs, id_col=id_col, text_col=text_col), "quality-stats")
+    model = fit(feats, labels, label_col=label_col)
+    at = docs.columns.index(text_col)
+
+    def run(batches):
+        for b in batches:
+            good = np.zeros(b.num_rows, bool)
+            for lo, hi, buf, offs in pieces(b.column(at)):
+                good[lo:hi] = model.score(statistics(buf, offs)) >= threshold
+            yield b.filter(pa.array(good))
+
+    return docs.mapInArrow(run, docs.schema)
