@@ -2,7 +2,7 @@
 
 A start position is repeated when the 400 bytes from it also start elsewhere.
 
-Dealing.  In every run of 400 bytes the smallest hash of its 32-byte grams (the
+Dealing.  In every run of 400 bytes the smallest hash of its 96-byte grams (the
 leftmost of equals) is an anchor that equal runs share at the same place.  Each
 start position belongs to the anchor of its own run, so equal runs belong to
 anchors of equal hash; anchors whose hash occurs once are done.  For the others a
@@ -39,7 +39,8 @@ from .scratch import Scratch
 from .textkit import _BYTE_CODE, _mix, pieces, powers
 
 RUN = 400
-GRAM = 32
+#: Bytes of an anchor.  Short grams repeat by chance and deal contexts that share no run.
+GRAM = 96
 SYMBOL = 8
 SHARDS = 4
 #: Bytes of contexts that are merged at once; a larger anchor is merged phase by phase.
