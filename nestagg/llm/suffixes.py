@@ -146,6 +146,32 @@ def merge_transforms(transforms: list[np.ndarray], ends: list[int], depth: int)
     return z, block, lcp
 
 
+def refine(before: np.ndarray, back: np.ndarray, rows: np.ndarray, depth: int) -> np.ndarray:
+    """The interleave refinement for some rows only: indices into ``rows`` of those still unparted after ``depth`` passes.
+
+    ``before`` and ``back`` are the shards' transforms one after another: the
+    symbol before each row, and the row of the suffix that begins with it.  A
+    pass takes the present rows in order, sorts them stably by the symbol before
+    them and steps back to the rows that begin with it; a row that stands alone
+    in its block shares no longer prefix and is not followed any further.
+    """
+    block = np.zeros(len(rows), np.int32)
+    origin = np.arange(len(rows))
+    for _ in range(depth):
+        if not len(rows):
+            break
+        c = before[rows]
+        order = np.argsort(c, kind="stable")
+        c, b = c[order], block[order]
+        border = np.ones(len(c) + 1, bool)
+        border[1:-1] = (c[1:] != c[:-1]) | (b[1:] != b[:-1])
+        shared = ~(border[1:] & border[:-1])
+        block = np.cumsum(border[:-1], dtype=np.int32)[shared]
+        order = order[shared]
+        rows, origin = back[rows[order]], origin[order]
+    return origin
+
+
 def repeated_starts(contexts: list[bytes], place: list[int], own: list[int], *, run: int = RUN, symbol: int = SYMBOL, shards: int = SHARDS, phase: int | None = None) -> list[np.ndarray]:
     """For each context a mask over its own starts: whether the run from there starts at another own start too.
 
@@ -173,7 +199,12 @@ def repeated_starts(contexts: list[bytes], place: list[int], own: list[int], *,
     has = nxt >= 0
     prev[nxt[has]] = sym[has]
     shard = which % shards
-    transforms, ends, rows = [], [], []
+    before, back, base_row = [], [], 0
+    row_of = np.empty(len(v), np.int64)
+    end_row = np.empty(len(contexts) * symbol, np.int64)
+    string = which * symbol + x % symbol
+    step_back = np.full(len(v), -1, np.int64)
+    step_back[nxt[has]] = np.flatnonzero(has)
     for s in range(shards):
         mine = np.flatnonzero(shard == s)
         if not len(mine):
@@ -181,18 +212,22 @@ def repeated_starts(contexts: list[bytes], place: list[int], own: list[int], *,
         local = np.full(len(v) + 1, -1, np.int64)
         local[mine] = np.arange(len(mine))
         order = mine[sort_suffixes(sym[mine], local[nxt[mine]], depth)]
-        last = mine[nxt[mine] < 0]
-        transforms.append(np.concatenate([sym[last], prev[order]]))
-        ends.append(len(last))
-        rows.append(np.concatenate([np.full(len(last), -1), order]))
-    z, block, _ = merge_transforms(transforms, ends, depth)
-    element = np.empty(len(z), np.int64)
-    element[np.argsort(z, kind="stable")] = np.concatenate(rows)
-    real = element >= 0
-    e, b = element[real], block[real]
-    mine = x[e] < np.array(own)[which[e]]
-    count = np.bincount(b[mine], minlength=int(block[-1]) + 1)
-    hit = e[mine][count[b[mine]] >= 2]
+        last = mine[nxt[mine] < 0]  # the empty suffix of each string comes first
+        end_row[string[last]] = base_row + np.arange(len(last))
+        row_of[order] = base_row + len(last) + np.arange(len(order))
+        before.append(np.concatenate([sym[last], prev[order]]))
+        back.append(np.concatenate([last, step_back[order]]))
+        base_row += len(last) + len(order)
+    before, back = np.concatenate(before), np.concatenate(back)
+    back = np.where(back >= 0, row_of[back], -1)
+    if int(before.max(initial=0)) < 65536:
+        before = before.astype(np.uint16)
+    # own starts, followed from the place where their run ends
+    mine = np.flatnonzero(x < np.array(own)[which])
+    far = keep[mine] + run
+    inside = x[mine] + run < sizes[which[mine]]
+    begin = np.where(inside, row_of[spot[np.minimum(far, len(spot) - 1)]], end_row[string[mine]])
+    hit = mine[refine(before, back, begin, depth)]
     out = [np.zeros(o, bool) for o in own]
     order = np.argsort(which[hit], kind="stable")
     hit = hit[order]
