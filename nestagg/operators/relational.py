@@ -361,13 +361,14 @@ def _(spark, d):
     return _t(spark, d, "orders").groupingSets([["o_orderstatus"], ["o_orderpriority"], []], "o_orderstatus", "o_orderpriority").agg(F.count(F.lit(1)).cast("long").alias("n"), F.round(F.sum("o_totalprice"), 2).alias("total"))
 
 
-_WIN = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+def _win():
+    return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
 
 
 @each(
-    op_window_rank=(lambda: F.row_number().over(_WIN).cast("long"), "SELECT o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)::BIGINT AS v FROM orders"),
-    op_window_lag=(lambda: F.lag("o_orderkey").over(_WIN), "SELECT o_orderkey, lag(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS v FROM orders"),
-    op_window_running=(lambda: F.round(F.sum("o_totalprice").over(_WIN.rowsBetween(Window.unboundedPreceding, 0)), 2), "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING), 2) AS v FROM orders"),
+    op_window_rank=(lambda: F.row_number().over(_win()).cast("long"), "SELECT o_orderkey, row_number() OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey)::BIGINT AS v FROM orders"),
+    op_window_lag=(lambda: F.lag("o_orderkey").over(_win()), "SELECT o_orderkey, lag(o_orderkey) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey) AS v FROM orders"),
+    op_window_running=(lambda: F.round(F.sum("o_totalprice").over(_win().rowsBetween(Window.unboundedPreceding, 0)), 2), "SELECT o_orderkey, round(sum(o_totalprice) OVER (PARTITION BY o_custkey ORDER BY o_orderdate, o_orderkey ROWS UNBOUNDED PRECEDING), 2) AS v FROM orders"),
 )
 def _(spark, d, value):
     return _t(spark, d, "orders").select("o_orderkey", value().alias("v"))
