@@ -2,14 +2,16 @@
 
 ``hash``: a broadcast hash table where the view's size is within the bound, a
 shuffled one beyond.  ``sorted``: both sides sorted by key and merged, which
-spills safely at any size.  ``tree``: the view in key ranges, each range sorted
-(an ordered dictionary in pieces), then merged.  ``auto``: the engine's cost
+spills safely at any size.  ``tree``: an ordered dictionary of two levels,
+separators on top and leaves sorted by key below; both sides find their leaf by
+the separators and meet leaf by leaf, in order.  ``auto``: the engine's cost
 model with run-time statistics.
 """
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
+from pyspark.sql import functions as F
 
 KINDS = ("auto", "hash", "tree", "sorted")
 BROADCAST_BYTES = 32 << 20
@@ -37,8 +39,18 @@ def arrange(view: DataFrame, key: tuple[str, ...], kind: str = "auto", limit: in
         raise ValueError(f"layout {kind!r} is none of {KINDS}")
     if kind == "hash":
         return view.hint("broadcast" if fits_broadcast(view, limit) else "shuffle_hash")
-    if kind == "tree":
-        return view.repartitionByRange(*key).sortWithinPartitions(*key).hint("merge")
-    if kind == "sorted":
+    if kind in ("sorted", "tree"):
         return view.hint("merge")
     return view
+
+
+def separators(view: DataFrame, key: str, leaves: int = 64) -> list:
+    """At most ``leaves - 1`` keys that cut a view with one numeric key into leaves of about equal size."""
+    shares = [i / leaves for i in range(1, leaves)]
+    row = view.agg(F.percentile_approx(F.col(f"`{key}`"), shares).alias("s")).first()
+    return sorted(set(row["s"] or []))
+
+
+def leaf(key: Column, cuts: list) -> Column:
+    """The leaf that holds a key: how many separators are at or below it."""
+    return F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda c: c <= key)) if cuts else F.lit(0)

@@ -112,6 +112,10 @@ def view_of(n: Node, batch: list[B.Monomial], strategy: str, layout: str, kind:
 
     def attach(df, i, ch, v):
         on = [F.col(f"`k:{a}`") == F.col(f"`c{i}:k:{b}`") for a, b in zip(ch.parent_key, ch.key, strict=True)]
+        if layout == "tree" and len(ch.key) == 1 and dict(v.dtypes)[f"c{i}:k:{ch.key[0]}"] in ("int", "bigint", "double"):
+            cuts = L.separators(v, f"c{i}:k:{ch.key[0]}")
+            v = v.withColumn(f"c{i}:leaf", L.leaf(F.col(f"`c{i}:k:{ch.key[0]}`"), cuts))
+            on.insert(0, L.leaf(F.col(f"`k:{ch.parent_key[0]}`"), cuts) == F.col(f"`c{i}:leaf`"))
         v = L.arrange(v, tuple(f"`c{i}:k:{b}`" for b in ch.key), layout)
         return df.join(v, on)
 
