@@ -31,18 +31,17 @@ STRATEGIES = ("trie", "trie_explicit", "pushed", "pushed_unfused", "join")
 EXACT = "decimal(38,0)"
 
 
-def _power(c: Column, e: int) -> Column:
-    return reduce(lambda a, b: a * b, [c] * e)
+# Expressions are built as SQL text and parsed once each: a batch of hundreds of products would otherwise
+# cost the driver more round trips than the job takes.
 
 
-def _local(m: B.Monomial, cols: dict[str, Column], kind: str) -> Column | None:
-    parts = [_power(cols[v].cast(kind), e) for v, e in m]
-    return reduce(lambda a, b: a * b, parts) if parts else None
+def _local(m: B.Monomial, cols: dict[str, str], kind: str) -> str | None:
+    parts = [f"cast({cols[v]} as {kind})" for v, e in m for _ in range(e)]
+    return " * ".join(parts) if parts else None
 
 
-def _times(*parts: Column | None) -> Column:
-    some = [p for p in parts if p is not None]
-    return reduce(lambda a, b: a * b, some)
+def _times(*parts: str | None) -> str:
+    return " * ".join(p for p in parts if p is not None)
 
 
 def _names(shares: list[B.Monomial], tag: str) -> dict[B.Monomial, str]:
@@ -67,8 +66,8 @@ def _rows(n: Node, batch: list[B.Monomial], groups: dict[str, str], used: set[st
     return df.dropna(subset=[k.strip("`") for k in keys] + [f"f:{f}" for f in feats]) if keys or feats else df
 
 
-def _sum(c: Column, kind: str) -> Column:
-    return F.sum(c).cast(kind)
+def _sum(product: str, kind: str, name: str) -> Column:
+    return F.expr(f"cast(sum({product}) as {kind}) as `{name}`")
 
 
 def view_of(n: Node, batch: list[B.Monomial], strategy: str, layout: str, kind: str, groups: dict[str, str], order: list[str] | None = None, top: bool = False) -> tuple[DataFrame, dict[B.Monomial, str], list[str]]:
@@ -81,7 +80,7 @@ def view_of(n: Node, batch: list[B.Monomial], strategy: str, layout: str, kind:
     if order:
         children.sort(key=lambda c: order.index(c.name) if c.name in order else len(order))
     own_keys = [f"k:{c}" for c in n.key]
-    local = {f: F.col(f"`f:{f}`") for f in n.features if f in used}
+    local = {f: f"`f:{f}`" for f in n.features if f in used}
     #: features whose value is a join column of this node: they can wait for a later level
     resident = {f: e for f, e in n.features.items() if f in used and e in rows_columns(rows)}
     group_cols = [c for c in rows.columns if c.startswith("g:")]
@@ -93,14 +92,14 @@ def view_of(n: Node, batch: list[B.Monomial], strategy: str, layout: str, kind:
         due = {f for f in waiting_before if f not in waiting}
         done = done_before | due | child_vars
         target = _shares(batch, done)
-        cols = {f: F.col(f"`k:{resident[f]}`") if names_before is not None and f in resident else local[f] for f in due}
+        cols = {f: f"`k:{resident[f]}`" if names_before is not None and f in resident else local[f] for f in due}
         names = _names(target, tag)
-        base = F.col(MULT).cast(kind)
+        base = f"cast({MULT} as {kind})"
         aggs = []
         for m in target:
-            prev = base if names_before is None else F.col(names_before[B.restrict(m, done_before)])
-            part = _times(prev, _local(B.restrict(m, due), cols, kind), F.col(child_names[B.restrict(m, child_vars)]) if child is not None else None)
-            aggs.append(_sum(part, kind).alias(names[m]))
+            prev = base if names_before is None else names_before[B.restrict(m, done_before)]
+            part = _times(prev, _local(B.restrict(m, due), cols, kind), child_names[B.restrict(m, child_vars)] if child is not None else None)
+            aggs.append(_sum(part, kind, names[m]))
         out = df.groupBy(*[F.col(f"`{k}`") for k in keys]).agg(*aggs) if keys else df.agg(*aggs)
         return out, done, names, waiting
 
@@ -128,15 +127,15 @@ def view_of(n: Node, batch: list[B.Monomial], strategy: str, layout: str, kind:
             child_part.append((names, ch.subtree()))
             group_cols = [*group_cols, *gs]
         out_names = _names(shares, "v")
-        base = F.col(MULT).cast(kind)
+        base = f"cast({MULT} as {kind})"
         exprs = []
         for m in shares:
-            parts = [F.col(names[B.restrict(m, vs)]) for names, vs in child_part]
+            parts = [names[B.restrict(m, vs)] for names, vs in child_part]
             exprs.append((m, _times(base, _local(B.restrict(m, set(local)), local, kind), *parts)))
         keys = [*own_keys, *group_cols]
         if n.unique and not views and not group_cols and own_keys:
-            return df.select(*[F.col(f"`{k}`") for k in own_keys], *[e.cast(kind).alias(out_names[m]) for m, e in exprs]), out_names, group_cols
-        aggs = [_sum(e, kind).alias(out_names[m]) for m, e in exprs]
+            return df.select(*[F.col(f"`{k}`") for k in own_keys], *[F.expr(f"cast({e} as {kind}) as `{out_names[m]}`") for m, e in exprs]), out_names, group_cols
+        aggs = [_sum(e, kind, out_names[m]) for m, e in exprs]
         out = df.groupBy(*[F.col(f"`{k}`") for k in keys]).agg(*aggs) if keys else df.agg(*aggs)
         return out, out_names, group_cols
 
@@ -161,14 +160,14 @@ def rows_columns(df: DataFrame) -> set[str]:
 def over_join(query: FeatureQuery, batch: list[B.Monomial], kind: str = "double", group_by: tuple[str, ...] = ()) -> DataFrame:
     """The batch over the materialised join: the reference every strategy must equal."""
     q = query.joined()
-    cols = {v: F.col(v) for v in query.root.subtree()}
-    aggs = [_sum(_times(F.col(MULT).cast(kind), _local(m, cols, kind)), kind).alias(f"m{i}") for i, m in enumerate(batch)]
+    cols = {v: f"`{v}`" for v in query.root.subtree()}
+    aggs = [_sum(_times(f"cast({MULT} as {kind})", _local(m, cols, kind)), kind, f"m{i}") for i, m in enumerate(batch)]
     return q.groupBy(*group_by).agg(*aggs) if group_by else _zeros(q.agg(*aggs), kind)
 
 
 def _zeros(df: DataFrame, kind: str) -> DataFrame:
     """A sum over nothing is zero."""
-    return df.select(*[F.coalesce(F.col(c), F.lit(0).cast(kind)).alias(c) for c in df.columns])
+    return df.selectExpr(*[f"coalesce({c}, cast(0 as {kind})) as {c}" for c in df.columns])
 
 
 def execute(
@@ -187,11 +186,11 @@ def execute(
         return reduce(lambda a, b: a.crossJoin(b), one)  # one row each
     groups = {g: g for g in group_by}
     df, names, group_cols = view_of(query.root, batch, strategy, layout, kind, groups, order, top=True)
-    out = df.select(*[F.col(f"`g:{g}`").alias(g) for g in group_by], *[F.col(names[m]).alias(f"m{i}") for i, m in enumerate(batch)])
+    out = df.select(*[F.col(f"`g:{g}`").alias(g) for g in group_by], *[F.expr(f"{names[m]} as m{i}") for i, m in enumerate(batch)])
     return out if group_by else _zeros(out, kind)
 
 
 def to_long(df: DataFrame, batch: list[B.Monomial], keep: tuple[str, ...] = ()) -> DataFrame:
     """(monomial, value) rows of an executed batch."""
-    entries = F.array(*[F.struct(F.lit(B.name(m)).alias("monomial"), F.col(f"m{i}").cast("double").alias("value")) for i, m in enumerate(batch)])
-    return df.select(*keep, F.explode(entries).alias("e")).select(*keep, "e.monomial", "e.value")
+    cells = ", ".join(f"'{B.name(m)}', cast(m{i} as double)" for i, m in enumerate(batch))
+    return df.selectExpr(*[f"`{k}`" for k in keep], f"stack({len(batch)}, {cells}) as (monomial, value)")
