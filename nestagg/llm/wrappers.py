@@ -32,6 +32,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .scratch import Scratch
+
 _TOKEN = re.compile(
     r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<![^>]*>|<\?[^>]*>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^<>\"']|\"[^\"]*\"|'[^']*')*)/?>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)([^<>]*)>",
     re.S,
@@ -57,6 +59,8 @@ _ARTICLE_CUES = re.compile(r"(?:^|[\s_-])(?:article|post|entry|story|main)(?:[\s
 _BLANKS = re.compile(r"\s+")
 PARTS = 64
 SUPPORT = 3
+#: Bytes of all wrappers up to which every task gets them; beyond, pages meet them in a shuffled join.
+BROADCAST_BYTES = 32 << 20
 
 
 class Node:
@@ -456,9 +460,13 @@ def _shape(items: list) -> str:
     return "".join(f"{x[0]}{'+' if x[2] else ''}({_shape(x[5])})" for x in items)
 
 
-def extract_pages(pages: DataFrame, *, url_col: str = "url", html_col: str = "html") -> DataFrame:
-    """``pages`` with its main text in column ``text`` and its code points in ``n_chars``."""
-    wrappers = infer_wrappers(pages, url_col=url_col, html_col=html_col)
+def extract_pages(pages: DataFrame, *, url_col: str = "url", html_col: str = "html", broadcast_bytes: int = BROADCAST_BYTES) -> DataFrame:
+    """``pages`` with its main text in column ``text`` and its code points in ``n_chars``.
+
+    The wrappers are written once and measured: where they fit, the pages are not shuffled at all."""
+    wrappers = Scratch(pages.sparkSession).keep(infer_wrappers(pages, url_col=url_col, html_col=html_col), "wrappers")
+    held = wrappers.agg(F.sum(F.octet_length("host") + F.octet_length("wrapper"))).first()[0] or 0
+    wrappers = wrappers.hint("broadcast" if held <= broadcast_bytes else "merge")
     names = [c for c in pages.columns if c not in (html_col, "text", "n_chars")]
     rows = pages.withColumn("__host", host_of(F.col(url_col)))
     rows = rows.join(wrappers.select(F.col("host").alias("__host"), F.col("wrapper").alias("__wrapper")), "__host", "left")

@@ -65,6 +65,9 @@ def test_template_text_outside_a_region_goes(spark):
     got = {r.page_id: r.text for r in W.extract_pages(df).collect()}
     assert got[3] == "Story number 3 is here\n\nand goes on 21" and got[100] == "" and got[101] == "x" and got[102] == "same"
     assert W.extract_pages(df).count() == len(rows)
+    joined = W.extract_pages(df, broadcast_bytes=-1)
+    assert "SortMergeJoin" in joined._jdf.queryExecution().executedPlan().toString()
+    assert {r.page_id: r.text for r in joined.collect()} == got
     assert W.extract_pages(df.limit(0)).count() == 0
 
 
