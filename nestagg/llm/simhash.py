@@ -15,7 +15,9 @@ own, so no task holds more than two blocks and no pair of blocks is left out.
 Nulls and ties: a null or blank text has fingerprint zero and links like any
 other; equal fingerprints are one node, whose id is its smallest doc_id.  Rows
 with a null id take part in links but do not name a component unless all its ids
-are null.  An empty table gives an empty result.
+are null: such a component has a stand-in from 2**62 on.  What stays of a group
+is one row, also where its id repeats or is null.  An empty table gives an empty
+result.
 """
 
 from __future__ import annotations
@@ -27,6 +29,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .components import connected_components
 from .scratch import Scratch
@@ -92,6 +95,18 @@ def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, "doc_id long, fp long")
 
 
+def _with_fingerprint(rows: DataFrame, text_col: str, words: int) -> DataFrame:
+    """The rows with their fingerprint in ``__fp``."""
+    at = rows.columns.index(text_col)
+
+    def run(batches):
+        for b in batches:
+            fps = np.array([fingerprint(t, words) for t in b.column(at).to_pylist()], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(fps, pa.int64())], names=[*b.schema.names, "__fp"])
+
+    return rows.mapInArrow(run, T.StructType([*rows.schema.fields, T.StructField("__fp", T.LongType())]))
+
+
 def _linked_stars(fp: np.ndarray, node: np.ndarray, side: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
     """Star links (node, smallest node of its set) of the fingerprints that link; ``side`` keeps to pairs across two blocks."""
     n = len(fp)
@@ -213,7 +228,7 @@ def near_duplicate_components(docs: DataFrame, *, id_col: str = "doc_id", text_c
     """(doc_id, fp, component_id) for every row."""
     scratch = Scratch(docs.sparkSession)
     prints = scratch.keep(fingerprints(docs, id_col=id_col, text_col=text_col, words=words), "simhash-fp")
-    nodes = scratch.keep(prints.groupBy("fp").agg(F.coalesce(F.min("doc_id"), -F.abs(F.xxhash64("fp")) - 1).alias("node")), "simhash-nodes")
+    nodes = scratch.keep(prints.groupBy("fp").agg(F.coalesce(F.min("doc_id"), F.lit(1 << 62) + F.shiftrightunsigned(F.xxhash64("fp"), 2)).alias("node")), "simhash-nodes")
     links = near_links(nodes, scratch, posting_rows=posting_rows)
     comps = connected_components(links, scratch)
     of_print = nodes.join(comps, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
@@ -221,10 +236,24 @@ def near_duplicate_components(docs: DataFrame, *, id_col: str = "doc_id", text_c
 
 
 def keep_one_each(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE) -> DataFrame:
-    """The rows of ``docs`` whose id names their component: one document of each group stays."""
+    """One row of ``docs`` for each component: the one whose id names it.
+
+    Of rows that repeat an id, each fingerprint keeps one; of a component whose
+    ids are all null, one row stays.
+    """
     comps = near_duplicate_components(docs, id_col=id_col, text_col=text_col, words=words)
-    first = comps.where("doc_id = component_id").select(F.col("doc_id").alias("__id")).distinct()
-    return docs.join(first, docs[id_col] == first["__id"], "left_semi")
+    comps = Scratch(docs.sparkSession).keep(comps, "simhash-components")
+    named = comps.where("doc_id = component_id").groupBy(F.col("doc_id").alias("__id")).agg(F.count(F.lit(1)).alias("__rows"))
+    kept = docs.join(named.where("__rows = 1"), docs[id_col] == F.col("__id"), "left_semi")
+    repeated = named.where("__rows > 1")
+    if not repeated.isEmpty():
+        rows = docs.join(repeated, docs[id_col] == F.col("__id"), "left_semi")
+        kept = kept.unionAll(_with_fingerprint(rows, text_col, words).dropDuplicates([id_col, "__fp"]).drop("__fp"))
+    nameless = comps.where("doc_id is null").join(named, F.col("component_id") == F.col("__id"), "left_anti").groupBy("component_id").agg(F.min("fp").alias("__fp"))
+    if not nameless.isEmpty():
+        rows = _with_fingerprint(docs.where(docs[id_col].isNull()), text_col, words)
+        kept = kept.unionAll(rows.join(nameless.select("__fp"), "__fp", "left_semi").dropDuplicates(["__fp"]).select(*docs.columns))
+    return kept
 
 
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

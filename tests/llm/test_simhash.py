@@ -79,3 +79,30 @@ def test_query_rows_and_edges(spark):
     kept = {r.doc_id for r in simhash.keep_one_each(df).collect()}
     assert {1, 2}.issubset(kept) and 5 not in kept and 8 not in kept
     assert simhash.near_duplicate_components(df.limit(0)).count() == 0
+
+
+def test_one_row_of_each_group_stays(spark):
+    rnd = random.Random(6)
+    long = [" ".join(f"w{rnd.randrange(900)}" for _ in range(300)) for _ in range(5)]
+    rows = [(7, long[0], "a"), (7, long[0], "a"), (9, long[0], "b"), (None, long[0], "c")]  # a repeated row, a copy, a copy without an id
+    rows += [(None, long[1], "d"), (None, long[1], "d"), (None, long[2], "e"), (4, None, "f"), (5, "", "g"), (6, long[3], None)]
+    rows += [(8, long[3], "h"), (3, long[4], "i"), (3, long[4] + " and some more", "i")]
+    df = spark.createDataFrame([(*r, 1) for r in rows], "doc_id long, text string, lang string, fp int").repartition(4)
+    kept = simhash.keep_one_each(df)
+    assert kept.columns == df.columns
+    rows = kept.collect()
+    assert sorted((r.doc_id for r in rows if r.doc_id is not None and r.doc_id != 3)) == [4, 6, 7]
+    assert sorted(r.text for r in rows if r.doc_id is None) == sorted([long[1], long[2]])
+    assert {r.doc_id for r in rows} == {3, 4, 6, 7, None}
+
+
+def test_null_ids_do_not_name_a_component_with_others(spark):
+    words = [f"w{i}" for i in range(400)]
+    base = " ".join(words)
+    apart = {n: (simhash.fingerprint(base) ^ simhash.fingerprint(" ".join(words[:n]))).bit_count() for n in range(330, 400)}
+    near = " ".join(words[: next(n for n, bits in apart.items() if 0 < bits <= simhash.BITS_APART)])
+    df = spark.createDataFrame([(None, base), (12, near), (15, base + "\n")], "doc_id long, text string")
+    assert {r.component_id for r in simhash.near_duplicate_components(df).collect()} == {12}
+    df = spark.createDataFrame([(None, base), (12, near)], "doc_id long, text string")
+    assert {r.component_id for r in simhash.near_duplicate_components(df).collect()} == {12}
+    assert [r.doc_id for r in simhash.keep_one_each(df).collect()] == [12]
