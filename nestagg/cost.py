@@ -41,6 +41,34 @@ def plan_size(df: DataFrame) -> dict[str, int]:
     return {"nodes": text.count("\n"), "exchanges": len(re.findall(r"\bExchange\b|BroadcastExchange", text)), "joins": len(re.findall(r"Join\b", text)), "chars": len(text)}
 
 
+def shuffled(df: DataFrame) -> dict[str, int]:
+    """Runs a query and adds up what its exchanges wrote and what its scans read, from the engine's own counters."""
+    df.collect()
+    out = {"shuffle_bytes": 0, "shuffle_rows": 0, "scanned_rows": 0}
+    waiting, seen = [df._jdf.queryExecution().executedPlan()], set()
+    while waiting:
+        plan = waiting.pop()
+        kind, uid = plan.getClass().getSimpleName(), plan.id()
+        if uid in seen:
+            continue
+        seen.add(uid)
+        if kind == "AdaptiveSparkPlanExec":
+            waiting.append(plan.executedPlan())
+        elif kind.endswith("QueryStageExec"):
+            waiting.append(plan.plan())
+        elif kind == "ReusedExchangeExec":
+            continue
+        metric = lambda name: plan.metrics().apply(name).value() if plan.metrics().contains(name) else 0  # noqa: B023, E731
+        if kind == "ShuffleExchangeExec":
+            out["shuffle_bytes"] += metric("shuffleBytesWritten")
+            out["shuffle_rows"] += metric("shuffleRecordsWritten")
+        elif kind in ("FileSourceScanExec", "BatchScanExec"):
+            out["scanned_rows"] += metric("numOutputRows")
+        kids = plan.children()
+        waiting += [kids.apply(i) for i in range(kids.size())]
+    return out
+
+
 def view_sizes(query: FeatureQuery, batch: list[B.Monomial]) -> dict[str, tuple[int, int]]:
     """Rows and columns of each node's view, and of the join."""
     out = {}

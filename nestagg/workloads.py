@@ -330,6 +330,24 @@ def _sql_onehot() -> str:
     return f"WITH q AS (SELECT {cols} FROM {source}) " + " UNION ALL ".join(one(a, b) for a, b in (("ln", "ln"), ("ln", "c"), ("c", "c")))
 
 
+def _sql_normal_h5() -> str:
+    """Standardised variables turn the normal equations into correlations; three unknowns by determinants."""
+    fs = ("nc", "nw", "dr")
+    pairs = [(a, b) for i, a in enumerate((*fs, "y")) for b in (*fs, "y")[i + 1 :]]
+    r = lambda a, b: "1" if a == b else f"{a}_{b}" if (a, b) in pairs else f"{b}_{a}"
+
+    def det(columns):
+        m = [[r(f, c) for c in columns] for f in fs]
+        return "(" + " + ".join(f"{m[0][i]} * ({m[1][j]} * {m[2][k]} - {m[1][k]} * {m[2][j]})" for i, j, k in ((0, 1, 2), (1, 2, 0), (2, 0, 1))) + ")"
+
+    solved = " UNION ALL ".join(f"SELECT '{f}' AS param, round({det([*fs[:i], 'y', *fs[i + 1 :]])} / {det(fs)}, 6) AS value FROM c" for i, f in enumerate(fs))
+    return (
+        r"WITH w AS (SELECT doc_id, length(text) AS nc, string_split_regex(text, '[ \t\n\x0B\f\r]+') AS words FROM documents), "
+        "q AS (SELECT nc::DOUBLE AS nc, len(words)::DOUBLE AS nw, len(list_distinct(words))::DOUBLE / greatest(len(words), 1) AS dr, quality::DOUBLE AS y FROM labels JOIN w USING (doc_id)), "
+        f"c AS (SELECT {', '.join(f'corr({a}, {b}) AS {a}_{b}' for a, b in pairs)} FROM q) {solved}"
+    )
+
+
 def _correlation(spark, sf_dir):
     return features.correlation(feature_query(spark, sf_dir, "h0e")).select("f", "g", F.round("corr", 6).alias("corr"))
 
@@ -437,6 +455,7 @@ def oracle_sql() -> dict[str, str]:
         "linreg_bgd_h1": sql_linreg("h1", 0.3, 20),
         "linreg_normal_h0e": sql_linreg("h0e", 0.3, 400),
         "linreg_normal_h1": sql_linreg("h1", 0.3, 400),
+        "linreg_normal_h5": _sql_normal_h5(),
         "fm_predict_h0e": _sql_fm_predict(),
         "fm_bgd_h0e_r2": sql_fm("h0e", 2, 0.05, 5),
         "fm_bgd_h0e_r4": sql_fm("h0e", 4, 0.05, 5),
