@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from nestagg.llm import mixing, packing, pii, quality, simhash
+from nestagg.llm import alike, mixing, packing, pii, quality
 from nestagg.llm.scratch import Scratch
 
 
@@ -18,8 +18,8 @@ def quality_filter(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFra
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document of the smallest id of every near-duplicate group."""
-    return simhash.keep_one_each(docs)
+    """The document of the smallest id of every group linked at 0.8 or more on five-word shingles."""
+    return alike.keep_one_each(docs)
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
