@@ -14,7 +14,8 @@ each other; equal skeletons of pages are counted first and aligned once.
 Extraction walks a page along its host's wrapper, whose elements and slots have
 been sorted once: those inside menus, headers, footers, side bars, notices,
 adverts, forms, scripts, styles or reader comments are not the article; outside
-the article region, text that is template on the host's pages is not either.
+the article region, text that is template on the host's pages is not either
+(equal wherever it stands, on at least three pages of different content; headings stay).
 
 Nulls and ties: a null page is empty and gives an empty text; a null url is a
 host of its own; repeated rows are repeated pages; an empty table gives an empty
@@ -29,6 +30,7 @@ import json
 import re
 
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -57,6 +59,7 @@ _CUES = re.compile(
 )
 _ARTICLE_CUES = re.compile(r"(?:^|[\s_-])(?:article|post|entry|story|main)(?:[\s_-]?(?:body|content|text))?(?:$|[\s_-])|(?:^|[\s_-])content(?:$|[\s_-])", re.I)
 _BLANKS = re.compile(r"\s+")
+_HEADING = re.compile(r"h[1-6](?:\||$)")
 PARTS = 64
 SUPPORT = 3
 #: Bytes of all wrappers up to which every task gets them; beyond, pages meet them in a shuffled join.
@@ -146,7 +149,8 @@ def parse(page: str) -> Node:
 
 # --- wrappers -------------------------------------------------------------
 # A wrapper item is [label, pages, repeated, optional, text, items]: label is the tag with its cue, or "#";
-# text is None for a slot and a string for template text.
+# pages has the digests of up to SUPPORT different page contents (the smallest ones), so copies of a page count once;
+# text is None for a slot and a string for template text, or its digest where it is long.
 
 
 def _label(node: Node) -> str:
@@ -164,19 +168,40 @@ def _flat(kids: list[Node]) -> list[Node]:
     return out
 
 
-def skeleton(node: Node) -> list:
+def _as_template(text: str) -> str:
+    t = _BLANKS.sub(" ", text).strip()
+    return t if len(t) <= 200 else f"\0{len(t)}:{xxhash.xxh64_hexdigest(t)}"
+
+
+def _content(node: Node) -> int:
+    """A digest of the texts that no word list drops."""
+    texts: list[str] = []
+
+    def walk(n: Node, in_article: bool):
+        for k in n.kids:
+            if k.tag == "#":
+                texts.append(k.text)
+            elif not _dropped(k.tag, k.cue, in_article):
+                walk(k, in_article or k.tag in ("article", "main"))
+
+    walk(node, False)
+    return xxhash.xxh64_intdigest(_BLANKS.sub(" ", " ".join(texts)).strip()) >> 12
+
+
+def skeleton(node: Node, page: int | None = None) -> list:
     """The wrapper of one element alone; neighbours of one label fold into a repeated group."""
+    page = _content(node) if page is None else page
     items: list[list] = []
     for k in _flat(node.kids):
         if k.tag == "#":
-            t = _BLANKS.sub(" ", k.text).strip()
+            t = _as_template(k.text)
             if not t:
                 continue
-            one = ["#", 1, False, False, t if len(t) <= 200 else None, []]
+            one = ["#", [page], False, False, t, []]
         else:
-            one = [_label(k), 1, False, False, None, skeleton(k)]
+            one = [_label(k), [page], False, False, None, skeleton(k, page)]
         if items and items[-1][0] == one[0]:
-            items[-1] = _join(items[-1], one, repeat=True, one_page=True)
+            items[-1] = _join(items[-1], one, repeat=True)
         else:
             items.append(one)
     # a unit of two neighbours that repeats becomes one group as well
@@ -187,20 +212,20 @@ def _fold_pairs(items: list) -> list:
     i = 0
     while i + 3 < len(items):
         if items[i][0] == items[i + 2][0] and items[i + 1][0] == items[i + 3][0]:
-            a, b = _join(items[i], items[i + 2], repeat=True, one_page=True), _join(items[i + 1], items[i + 3], repeat=True, one_page=True)
+            a, b = _join(items[i], items[i + 2], repeat=True), _join(items[i + 1], items[i + 3], repeat=True)
             items[i : i + 4] = [a, b]
         else:
             i += 1
     return items
 
 
-def _join(a: list, b: list, *, repeat: bool = False, one_page: bool = False) -> list:
-    """One item that matches both; ``repeat`` where they are neighbours, ``one_page`` where they are of the same pages."""
-    pages = max(a[1], b[1]) if one_page else a[1] + b[1]
-    return [a[0], pages, a[2] or b[2] or repeat, a[3] or b[3], a[4] if a[4] == b[4] else None, align(a[5], b[5], one_page=one_page)]
+def _join(a: list, b: list, *, repeat: bool = False) -> list:
+    """One item that matches both; ``repeat`` where they are neighbours."""
+    pages = sorted({*a[1], *b[1]})[:SUPPORT]
+    return [a[0], pages, a[2] or b[2] or repeat, a[3] or b[3], a[4] if a[4] == b[4] else None, align(a[5], b[5])]
 
 
-def align(a: list, b: list, *, one_page: bool = False) -> list:
+def align(a: list, b: list) -> list:
     """One sequence of items that both sequences match: common items in order, the rest optional."""
     if not a or not b:
         return [[*x[:3], True, *x[4:]] for x in a or b]
@@ -208,7 +233,7 @@ def align(a: list, b: list, *, one_page: bool = False) -> list:
     if n * m > 40000:  # very long sequences: labels once each, in first order
         by = {}
         for x in [*a, *b]:
-            by[x[0]] = _join(by[x[0]], x, repeat=True, one_page=True) if x[0] in by else [*x[:3], True, *x[4:]]
+            by[x[0]] = _join(by[x[0]], x, repeat=True) if x[0] in by else [*x[:3], True, *x[4:]]
         return list(by.values())
     best = [[0] * (m + 1) for _ in range(n + 1)]
     for i in range(n - 1, -1, -1):
@@ -217,7 +242,7 @@ def align(a: list, b: list, *, one_page: bool = False) -> list:
     out, i, j = [], 0, 0
     while i < n and j < m:
         if a[i][0] == b[j][0]:
-            out.append(_join(a[i], b[j], one_page=one_page))
+            out.append(_join(a[i], b[j]))
             i, j = i + 1, j + 1
         elif best[i + 1][j] >= best[i][j + 1]:
             out.append([*a[i][:3], True, *a[i][4:]])
@@ -229,7 +254,7 @@ def align(a: list, b: list, *, one_page: bool = False) -> list:
     folded: list[list] = []
     for x in out:
         if folded and folded[-1][0] == x[0]:
-            folded[-1] = _join(folded[-1], x, repeat=True, one_page=True)
+            folded[-1] = _join(folded[-1], x, repeat=True)
         else:
             folded.append(x)
     return folded
@@ -288,7 +313,7 @@ class Plan:
     def _read(self, items: list, path: tuple, in_article: bool) -> None:
         for label, pages, _rep, _opt, text, inner in items:
             if label == "#":
-                if text is not None and pages >= SUPPORT and not in_article:
+                if text is not None and len(pages) >= SUPPORT and not in_article and not _HEADING.match(path[-1] if path else ""):
                     self.template[path] = text
                 continue
             tag, _, cue = label.partition("|")
@@ -360,7 +385,7 @@ def _blocks(node: Node, path: tuple, plan: Plan, in_article: bool) -> list[str]:
     def walk(n: Node, here: tuple):
         for k in n.kids:
             if k.tag == "#":
-                if not in_article and here in plan.template and plan.template[here] == _BLANKS.sub(" ", k.text).strip():
+                if not in_article and here in plan.template and plan.template[here] == _as_template(k.text):
                     continue  # template text of the host
                 line.append(k.text)
                 continue

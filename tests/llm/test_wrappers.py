@@ -78,3 +78,15 @@ def test_given_pages(spark):
         body = re.search(r"<article>(.*?)</article>", pages[r.page_id], re.S).group(1)
         parts = [re.sub(r"\s+", " ", html.unescape(re.sub(r"</?b>", "", x).replace("<br>", " "))).strip() for x in re.split(r"</?(?:p|h1)>", body)]
         assert r.text == "\n\n".join(x for x in parts if x) and r.n_chars == len(r.text)
+
+
+def merged_plan(pages):
+    return W.Plan(json.loads(W.merge([json.dumps(W.skeleton(W.parse(p))) for p in pages])))
+
+
+def test_copies_of_a_page_are_no_template():
+    page = "<div class=x><h1>Title</h1><p>Short text.</p></div>"
+    assert W.extract(page, plan=merged_plan([page] * 4)) == "Title\n\nShort text."
+    legal = "All rights stay with us and nobody else. " * 8
+    pages = [f"<div><p>Story {i} of many</p><h2>Sub</h2><div>{legal}</div></div>" for i in range(4)]
+    assert W.extract(pages[1], plan=merged_plan(pages)) == "Story 1 of many\n\nSub"
