@@ -13,9 +13,8 @@ each other; equal skeletons of pages are counted first and aligned once.
 
 Extraction walks a page along its host's wrapper, whose elements and slots have
 been sorted once: those inside menus, headers, footers, side bars, notices,
-adverts, forms, scripts, styles or reader comments are not the article; outside
-the article region, text that is template on the host's pages is not either
-(equal wherever it stands, on at least three pages of different content; headings stay).
+adverts, forms, scripts, styles or reader comments are not the article; text that is template on the host's pages is not either
+(equal wherever it stands, on at least three pages of different content; headings stay, and a page that has nothing else keeps it).
 
 Nulls and ties: a null page is empty and gives an empty text; a null url is a
 host of its own; repeated rows are repeated pages; an empty table gives an empty
@@ -313,7 +312,7 @@ class Plan:
     def _read(self, items: list, path: tuple, in_article: bool) -> None:
         for label, pages, _rep, _opt, text, inner in items:
             if label == "#":
-                if text is not None and len(pages) >= SUPPORT and not in_article and not _HEADING.match(path[-1] if path else ""):
+                if text is not None and len(pages) >= SUPPORT and not _HEADING.match(path[-1] if path else ""):
                     self.template[path] = text
                 continue
             tag, _, cue = label.partition("|")
@@ -371,8 +370,8 @@ def main_region(root: Node, plan: Plan) -> tuple[Node, tuple] | None:
     return best[3], best[4]
 
 
-def _blocks(node: Node, path: tuple, plan: Plan, in_article: bool) -> list[str]:
-    """Texts of the kept blocks under ``node`` in page order."""
+def _blocks(node: Node, path: tuple, plan: Plan, in_article: bool, with_template: bool = True) -> list[str]:
+    """Texts of the kept blocks under ``node`` in page order, ``with_template`` less those that the host repeats."""
     out: list[str] = []
     line: list[str] = []
 
@@ -385,7 +384,7 @@ def _blocks(node: Node, path: tuple, plan: Plan, in_article: bool) -> list[str]:
     def walk(n: Node, here: tuple):
         for k in n.kids:
             if k.tag == "#":
-                if not in_article and here in plan.template and plan.template[here] == _as_template(k.text):
+                if with_template and here in plan.template and plan.template[here] == _as_template(k.text):
                     continue  # template text of the host
                 line.append(k.text)
                 continue
@@ -413,8 +412,9 @@ def extract(page: str | None, wrapper: list | None = None, plan: Plan | None = N
     plan = plan or Plan(wrapper if wrapper is not None else skeleton(root))
     region = main_region(root, plan)
     if region is not None:
-        return "\n\n".join(_blocks(region[0], region[1], plan, True))
-    return "\n\n".join(_without_link_ends(root, _blocks(root, (), plan, False), plan))
+        blocks = _blocks(*region, plan, True) or _blocks(*region, plan, True, False)
+        return "\n\n".join(blocks)
+    return "\n\n".join(_without_link_ends(root, _blocks(root, (), plan, False) or _blocks(root, (), plan, False, False), plan))
 
 
 def _without_link_ends(root: Node, blocks: list[str], plan: Plan) -> list[str]:

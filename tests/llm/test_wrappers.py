@@ -90,3 +90,10 @@ def test_copies_of_a_page_are_no_template():
     legal = "All rights stay with us and nobody else. " * 8
     pages = [f"<div><p>Story {i} of many</p><h2>Sub</h2><div>{legal}</div></div>" for i in range(4)]
     assert W.extract(pages[1], plan=merged_plan(pages)) == "Story 1 of many\n\nSub"
+
+
+def test_template_text_inside_a_region_goes():
+    pages = [f"<article><h1>Head</h1><p>Story {i}</p><div class=zz>Join our list today</div><p>ends {i * 7}</p></article>" for i in range(4)]
+    assert W.extract(pages[2], plan=merged_plan(pages)) == "Head\n\nStory 2\n\nends 14"
+    same = [f"<article><p>One text</p></article><b>{i}</b>" for i in range(4)]
+    assert W.extract(same[0], plan=merged_plan(same)) == "One text"
