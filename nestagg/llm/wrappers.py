@@ -345,29 +345,50 @@ def _size(node: Node, path: tuple, plan: Plan) -> int:
     return total
 
 
-def main_region(root: Node, plan: Plan) -> tuple[Node, tuple] | None:
-    """The element that holds the article, of the best kind the wrapper has and this page fills."""
-    found: list[tuple[int, int, int, Node, tuple]] = []
-
-    def walk(node: Node, path: tuple, above: int):
+def main_regions(root: Node, plan: Plan) -> list[tuple[Node, tuple]]:
+    """The outermost elements of the best kind the wrapper has and this page fills, in page order, with their headings:
+    those right before one among its siblings, and those of a main or content element around one."""
+    found: list[tuple[int, Node, tuple, tuple]] = []
+    headings: list[tuple[Node, tuple, tuple]] = []
+
+    def walk(node: Node, path: tuple, above: int, around: tuple):
+        before: list[tuple[Node, tuple]] = []
         for k in node.kids:
             if k.tag == "#":
+                if k.text.strip():
+                    before.clear()
                 continue
             at = _step(path, k)
             if not _kept(plan, at, k, False):
                 continue
+            if _HEADING.match(k.tag):
+                before.append((k, at))
+                headings.append((k, at, around))
+                order[id(k)] = len(order)
+                continue
             kind = plan.regions.get(at)
-            if kind is not None and kind < above:
-                size = _size(k, at, plan)
-                if size:
-                    found.append((kind, -size, len(found), k, at))
-            walk(k, at, above if kind is None else min(kind, above))
-
-    walk(root, (), len(_REGION_KINDS))
+            inner = around
+            if kind is not None and kind < above and _size(k, at, plan):
+                order[id(k)] = len(order)
+                found.append((kind, k, at, around))
+                near.setdefault(id(k), [*before])
+                inner = (*around, id(k))
+            before.clear()
+            walk(k, at, above if kind is None else min(kind, above), inner)
+
+    order: dict[int, int] = {}
+    near: dict[int, list] = {}
+    walk(root, (), len(_REGION_KINDS), ())
     if not found:
-        return None
-    best = min(found, key=lambda x: x[:3])
-    return best[3], best[4]
+        return []
+    best = min(f[0] for f in found)
+    chosen = [f for f in found if f[0] == best]
+    inside = {id(f[1]) for f in chosen}
+    holders = {x for f in chosen for x in f[3]}
+    out = {id(f[1]): (f[1], f[2]) for f in chosen}
+    out |= {id(h): (h, at) for f in chosen for h, at in near[id(f[1])]}
+    out |= {id(h): (h, at) for h, at, around in headings if holders.intersection(around) and not inside.intersection(around)}
+    return [out[x] for x in sorted(out, key=order.__getitem__)]
 
 
 def _blocks(node: Node, path: tuple, plan: Plan, in_article: bool, with_template: bool = True) -> list[str]:
@@ -410,9 +431,12 @@ def extract(page: str | None, wrapper: list | None = None, plan: Plan | None = N
     """The main text of one page along its host's wrapper (or its own, where it is the host's only page)."""
     root = parse(page or "")
     plan = plan or Plan(wrapper if wrapper is not None else skeleton(root))
-    region = main_region(root, plan)
-    if region is not None:
-        blocks = _blocks(*region, plan, True) or _blocks(*region, plan, True, False)
+    regions = main_regions(root, plan)
+    if regions:
+        for with_template in (True, False):
+            blocks = [t for node, at in regions for t in _blocks(node, at, plan, True, with_template)]
+            if blocks:
+                break
         return "\n\n".join(blocks)
     return "\n\n".join(_without_link_ends(root, _blocks(root, (), plan, False) or _blocks(root, (), plan, False, False), plan))
 

@@ -97,3 +97,10 @@ def test_template_text_inside_a_region_goes():
     assert W.extract(pages[2], plan=merged_plan(pages)) == "Head\n\nStory 2\n\nends 14"
     same = [f"<article><p>One text</p></article><b>{i}</b>" for i in range(4)]
     assert W.extract(same[0], plan=merged_plan(same)) == "One text"
+
+
+def test_all_regions_and_their_headings_stay():
+    assert W.extract("<article><p>first one</p></article><p>x</p><article><p>second, longer one</p></article>") == "first one\n\nsecond, longer one"
+    assert W.extract("<main><h1>Title</h1><article><p>body</p></article></main>") == "Title\n\nbody"
+    assert W.extract("<div><div class=post-title>Title</div><div class=post-body><p>long body</p></div></div>") == "Title\n\nlong body"
+    assert W.extract("<body><h1>Title</h1><article><h2>Sub</h2>body</article></body>") == "Title\n\nSub\n\nbody"
