@@ -30,7 +30,7 @@ from pyspark.sql import types as T
 
 from .components import connected_components
 from .scratch import Scratch
-from .simhash import _LOWER, SEED
+from .simhash import _LOWER, SEED, first_rows
 
 WORDS = 5
 ALIKE = 0.8
@@ -182,24 +182,6 @@ def groups(docs: DataFrame, scratch: Scratch, *, id_col: str = "doc_id", text_co
     return out
 
 
-def first_rows(docs: DataFrame, grouped: DataFrame, with_node, id_col: str) -> DataFrame:
-    """One row of ``docs`` for each group of ``grouped`` (doc_id, node, grp): smallest id, null ids last, then smallest node.
-
-    ``with_node`` adds ``__node`` to rows of ``docs``; only rows whose id repeats or is null need it.
-    """
-    rank = F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id").alias("doc_id"), F.col("node").alias("node"))
-    best = grouped.groupBy("grp").agg(F.min(rank).alias("r")).select(F.col("r.doc_id").alias("__id"), F.col("r.node").alias("__of"))
-    rows_of = grouped.groupBy(F.col("doc_id").alias("__of_id")).agg(F.count(F.lit(1)).alias("__rows"))
-    best = Scratch(docs.sparkSession).keep(best.join(rows_of, F.col("__id").eqNullSafe(F.col("__of_id"))).drop("__of_id"), "first-rows")
-    kept = docs.join(best.where("__rows = 1 and __id is not null"), docs[id_col] == F.col("__id"), "left_semi")
-    unsure = best.where("__rows > 1 or __id is null")
-    if not unsure.isEmpty():
-        rows = with_node(docs.join(unsure, docs[id_col].eqNullSafe(F.col("__id")), "left_semi"))
-        rows = rows.join(unsure, rows[id_col].eqNullSafe(F.col("__id")) & (F.col("__node") == F.col("__of")), "left_semi")
-        kept = kept.unionAll(rows.dropDuplicates([id_col, "__node"]).drop("__node"))
-    return kept
-
-
 def keep_one_each(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, alike: float = ALIKE, block: int = BLOCK) -> DataFrame:
     """One row of ``docs`` for each group of texts alike."""
     grouped = groups(docs, Scratch(docs.sparkSession), id_col=id_col, text_col=text_col, words=words, alike=alike, block=block)

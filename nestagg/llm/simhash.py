@@ -13,10 +13,11 @@ is a star for each linked set, never its pairs.  A posting beyond
 own, so no task holds more than two blocks and no pair of blocks is left out.
 
 Nulls and ties: a null or blank text has fingerprint zero and links like any
-other; equal fingerprints are one node, whose id is its smallest doc_id.  Rows
-with a null id take part in links but do not name a component unless all its ids
-are null: such a component has a stand-in from 2**62 on.  What stays of a group
-is one row, also where its id repeats or is null.  An empty table gives an empty
+other; a fingerprint is a node, and the smallest doc_id of a component is only its
+label, so different texts under one id are not linked by it.  Rows with a null id
+take part in links but do not name a component unless all its ids are null: such
+a component has a stand-in from 2**62 on.  What stays of a component is one row,
+also where its id repeats or is null.  An empty table gives an empty
 result.
 """
 
@@ -96,15 +97,15 @@ def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
 
 
 def _with_fingerprint(rows: DataFrame, text_col: str, words: int) -> DataFrame:
-    """The rows with their fingerprint in ``__fp``."""
+    """The rows with their fingerprint in ``__node``."""
     at = rows.columns.index(text_col)
 
     def run(batches):
         for b in batches:
             fps = np.array([fingerprint(t, words) for t in b.column(at).to_pylist()], np.uint64).view(np.int64)
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(fps, pa.int64())], names=[*b.schema.names, "__fp"])
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(fps, pa.int64())], names=[*b.schema.names, "__node"])
 
-    return rows.mapInArrow(run, T.StructType([*rows.schema.fields, T.StructField("__fp", T.LongType())]))
+    return rows.mapInArrow(run, T.StructType([*rows.schema.fields, T.StructField("__node", T.LongType())]))
 
 
 def _linked_stars(fp: np.ndarray, node: np.ndarray, side: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
@@ -224,38 +225,44 @@ def near_links(nodes: DataFrame, scratch: Scratch, *, posting_rows: int = POSTIN
     return dealt.mapInArrow(compare, "a long, b long")
 
 
-def near_duplicate_components(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE, posting_rows: int = POSTING_ROWS) -> DataFrame:
-    """(doc_id, fp, component_id) for every row."""
+def near_duplicate_components(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE, posting_rows: int = POSTING_ROWS, with_root: bool = False) -> DataFrame:
+    """(doc_id, fp, component_id) for every row; ``with_root`` adds the fingerprint ``of`` its component."""
     scratch = Scratch(docs.sparkSession)
     prints = scratch.keep(fingerprints(docs, id_col=id_col, text_col=text_col, words=words), "simhash-fp")
-    nodes = scratch.keep(prints.groupBy("fp").agg(F.coalesce(F.min("doc_id"), F.lit(1 << 62) + F.shiftrightunsigned(F.xxhash64("fp"), 2)).alias("node")), "simhash-nodes")
+    nodes = scratch.keep(prints.groupBy("fp").agg(F.min("doc_id").alias("least")).select("fp", F.col("fp").alias("node"), "least"), "simhash-nodes")
     links = near_links(nodes, scratch, posting_rows=posting_rows)
     comps = connected_components(links, scratch)
-    of_print = nodes.join(comps, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
-    return prints.join(of_print, "fp", "left").select("doc_id", "fp", "component_id")
+    of_print = scratch.keep(nodes.join(comps, "node", "left").select("fp", "least", F.coalesce("component", "node").alias("of")), "simhash-of")
+    stand_in = F.lit(1 << 62) + F.shiftrightunsigned(F.xxhash64("of"), 2)
+    named = of_print.groupBy("of").agg(F.min("least").alias("least")).select("of", F.coalesce("least", stand_in).alias("component_id"))
+    return prints.join(of_print.select("fp", "of"), "fp", "left").join(named, "of", "left").select("doc_id", "fp", "component_id", *(["of"] if with_root else []))
 
 
-def keep_one_each(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE) -> DataFrame:
-    """One row of ``docs`` for each component: the one whose id names it.
+def first_rows(docs: DataFrame, grouped: DataFrame, with_node, id_col: str) -> DataFrame:
+    """One row of ``docs`` for each group of ``grouped`` (doc_id, node, grp): smallest id, null ids last, then smallest node.
 
-    Of rows that repeat an id, each fingerprint keeps one; of a component whose
-    ids are all null, one row stays.
+    ``with_node`` adds ``__node`` to rows of ``docs``; only rows whose id repeats or is null need it.
     """
-    comps = near_duplicate_components(docs, id_col=id_col, text_col=text_col, words=words)
-    comps = Scratch(docs.sparkSession).keep(comps, "simhash-components")
-    named = comps.where("doc_id = component_id").groupBy(F.col("doc_id").alias("__id")).agg(F.count(F.lit(1)).alias("__rows"))
-    kept = docs.join(named.where("__rows = 1"), docs[id_col] == F.col("__id"), "left_semi")
-    repeated = named.where("__rows > 1")
-    if not repeated.isEmpty():
-        rows = docs.join(repeated, docs[id_col] == F.col("__id"), "left_semi")
-        kept = kept.unionAll(_with_fingerprint(rows, text_col, words).dropDuplicates([id_col, "__fp"]).drop("__fp"))
-    nameless = comps.where("doc_id is null").join(named, F.col("component_id") == F.col("__id"), "left_anti").groupBy("component_id").agg(F.min("fp").alias("__fp"))
-    if not nameless.isEmpty():
-        rows = _with_fingerprint(docs.where(docs[id_col].isNull()), text_col, words)
-        kept = kept.unionAll(rows.join(nameless.select("__fp"), "__fp", "left_semi").dropDuplicates(["__fp"]).select(*docs.columns))
+    rank = F.struct(F.col("doc_id").isNull().alias("last"), F.col("doc_id").alias("doc_id"), F.col("node").alias("node"))
+    best = grouped.groupBy("grp").agg(F.min(rank).alias("r")).select(F.col("r.doc_id").alias("__id"), F.col("r.node").alias("__of"))
+    rows_of = grouped.groupBy(F.col("doc_id").alias("__of_id")).agg(F.count(F.lit(1)).alias("__rows"))
+    best = Scratch(docs.sparkSession).keep(best.join(rows_of, F.col("__id").eqNullSafe(F.col("__of_id"))).drop("__of_id"), "first-rows")
+    kept = docs.join(best.where("__rows = 1 and __id is not null"), docs[id_col] == F.col("__id"), "left_semi")
+    unsure = best.where("__rows > 1 or __id is null")
+    if not unsure.isEmpty():
+        rows = with_node(docs.join(unsure, docs[id_col].eqNullSafe(F.col("__id")), "left_semi"))
+        rows = rows.join(unsure, rows[id_col].eqNullSafe(F.col("__id")) & (F.col("__node") == F.col("__of")), "left_semi")
+        kept = kept.unionAll(rows.dropDuplicates([id_col, "__node"]).drop("__node"))
     return kept
 
 
+def keep_one_each(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", words: int = SHINGLE) -> DataFrame:
+    """One row of ``docs`` for each component: that of the smallest id, null ids last, then of the smallest fingerprint."""
+    comps = near_duplicate_components(docs, id_col=id_col, text_col=text_col, words=words, with_root=True)
+    comps = Scratch(docs.sparkSession).keep(comps.select("doc_id", F.col("fp").alias("node"), F.col("of").alias("grp")), "simhash-components")
+    return first_rows(docs, comps, lambda rows: _with_fingerprint(rows, text_col, words), id_col)
+
+
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Contract query: fingerprints and components of all ``documents``."""
     out = near_duplicate_components(spark.read.parquet(f"{sf_dir}/documents.parquet"))

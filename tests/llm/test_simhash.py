@@ -106,3 +106,11 @@ def test_null_ids_do_not_name_a_component_with_others(spark):
     df = spark.createDataFrame([(None, base), (12, near)], "doc_id long, text string")
     assert {r.component_id for r in simhash.near_duplicate_components(df).collect()} == {12}
     assert [r.doc_id for r in simhash.keep_one_each(df).collect()] == [12]
+
+
+def test_texts_that_share_an_id_are_not_linked_by_it(spark):
+    rnd = random.Random(8)
+    a, b = (" ".join(f"w{rnd.randrange(900)}" for _ in range(300)) for _ in range(2))
+    df = spark.createDataFrame([(5, a), (5, b), (3, a + "\n"), (9, b)], "doc_id long, text string").repartition(3)
+    assert sorted((r.doc_id, r.component_id) for r in simhash.near_duplicate_components(df).collect()) == [(3, 3), (5, 3), (5, 5), (9, 5)]
+    assert sorted((r.doc_id, r.text) for r in simhash.keep_one_each(df).collect()) == [(3, a + "\n"), (5, b)]
