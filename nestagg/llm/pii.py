@@ -22,6 +22,7 @@ from __future__ import annotations
 
 import json
 import random
+from collections.abc import Callable
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -33,10 +34,11 @@ KINDS = ("email", "ip", "card", "phone")
 TRAINING_ROWS = 6000
 PRECISION = 0.97
 
-# Strict patterns.  A look-behind keeps the scan linear on long runs; what matches is unchanged.
+# Strict patterns.  A look-behind keeps the scan linear on long runs, and an open-ended group never gives back what it
+# took (a group that may would hold a frame of the stack for each round); what matches is unchanged.
 _EMAIL_HEAD = r"(?:\G|(?<![A-Za-z0-9._%+-]))[A-Za-z0-9._%+-]++"
 BASE = {
-    "email": _EMAIL_HEAD + r"@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+",
+    "email": _EMAIL_HEAD + r"@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++",
     "ip": r"(?<![0-9])[0-9]++(?:\.[0-9]+)(?:\.[0-9]+)(?:\.[0-9]+)",
     "card": r"[0-9](?:[\x20-]?[0-9])++",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
@@ -58,23 +60,72 @@ _HINTS = {
 _ADVERSE = r"(?i)(?:isbn|version|order|invoice|serial|item|sku|page|vol|\bv|no\.|#|\$|€|£|id)[\x20:=.]*$"
 _DATE = r"^(?:[0-9]{4}[-/.][0-9]{1,2}[-/.][0-9]{1,2}|[0-9]{1,2}[-/.][0-9]{1,2}[-/.](?:[0-9]{4}|[0-9]{2})|[0-9]{4}\x20?-\x20?[0-9]{4})$"
 CONTEXT = 28
+#: Elements of a block of running values; code points of a piece of text.  Powers of two.
+BLOCK, PIECE = 128, 512
+
+
+def let(value: Column, body: Callable[[Column], Column]) -> Column:
+    """``body`` of a value that is computed once for the row: a name inside lambdas is otherwise computed for each element."""
+    return F.get(F.transform(F.array(value), body), F.lit(0))
+
+
+def running(items: Column, init: Column, combine: Callable[[Column, Column], Column]) -> Column:
+    """Inclusive running values of an int array.
+
+    Arrays grow by copying, so they grow in blocks; the blocks' last values are carried on.
+    """
+
+    def in_blocks(v):
+        many = F.shiftright(F.size(v) + (BLOCK - 1), BLOCK.bit_length() - 1)
+        parts = F.transform(F.filter(F.sequence(F.lit(0), many), lambda i: i < many), lambda i: F.slice(v, i * BLOCK + 1, F.lit(BLOCK)))
+        grow = lambda acc, x: F.concat(acc, F.array(combine(F.coalesce(F.get(acc, F.size(acc) - 1), init), x)))
+        inner = F.transform(parts, lambda p: F.aggregate(p, F.array().cast("array<int>"), grow))
+        return let(inner, lambda b: let(F.transform(b, lambda p: F.get(p, F.size(p) - 1)), lambda t: carried(b, t)))
+
+    def carried(blocks, tails):
+        before = lambda i: F.aggregate(F.slice(tails, F.lit(1), i), init, combine)
+        return F.flatten(F.transform(blocks, lambda p, i: let(before(i), lambda h: F.transform(p, lambda x: combine(h, x)))))
+
+    return let(items, in_blocks)
+
+
+def first_at_least(values: Column, x: Column) -> Column:
+    """How many of the ascending values lie below ``x``, by halving."""
+    zero = F.struct(F.lit(0).alias("lo"), F.size(values).alias("hi"))
+
+    def halve(acc, _):
+        mid = F.shiftright(acc["lo"] + acc["hi"], 1)
+        low = F.get(values, mid) < x
+        return F.when(acc["lo"] < acc["hi"], F.struct(F.when(low, mid + 1).otherwise(acc["lo"]).alias("lo"), F.when(low, acc["hi"]).otherwise(mid).alias("hi"))).otherwise(acc)
+
+    return F.aggregate(F.sequence(F.lit(0), F.ceil(F.log2(F.size(values) + 1)).cast("int")), zero, halve, lambda acc: acc["lo"])
+
+
+def text_pieces(text: Column) -> Column:
+    """The text in pieces of ``PIECE`` code points, so that a cut far inside does not count through all that is before it."""
+    return F.regexp_extract_all(text, F.lit(f"(?s).{{1,{PIECE}}}"), F.lit(0))
+
+
+def cut_out(pieces: Column, start: Column, end: Column) -> Column:
+    """Code points [start, end) of the text whose pieces these are."""
+    bits = PIECE.bit_length() - 1
+    first = F.shiftright(start, bits)
+    some = F.array_join(F.slice(pieces, first + 1, F.shiftright(end, bits) - first + 1), "")
+    return F.substring(some, start % PIECE + 1, end - start)
 
 
 def matches(text: Column, pattern: str, kind: str) -> Column:
     """array<struct<kind, start, end, s>> of the leftmost non-overlapping matches; code points, end exclusive."""
     found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     gaps = F.split(text, pattern, -1)
-    span = "array<struct<kind:string,start:int,end:int,s:string>>"
-    zero = F.struct(F.array().cast(span).alias("out"), F.lit(0).alias("at"))
+    pairs = F.filter(F.arrays_zip(gaps.alias("gap"), found.alias("hit")), lambda x: x["hit"].isNotNull())
 
-    def step(acc, x):
-        start = acc["at"] + F.length(x["gap"])
-        end = start + F.length(x["hit"])
-        one = F.struct(F.lit(kind).alias("kind"), start.alias("start"), end.alias("end"), x["hit"].alias("s"))
-        return F.struct(F.concat(acc["out"], F.array(one)).alias("out"), end.alias("at"))
+    def placed(p):
+        ends = running(F.transform(p, lambda x: F.length(x["gap"]) + F.length(x["hit"])), F.lit(0), lambda a, b: a + b)
+        one = lambda x, end: F.struct(F.lit(kind).alias("kind"), (end - F.length(x["hit"])).alias("start"), end.alias("end"), x["hit"].alias("s"))
+        return let(ends, lambda e: F.transform(p, lambda x, i: one(x, F.get(e, i))))
 
-    pairs = F.filter(F.arrays_zip(gaps.alias("gap"), found.alias("hit")), lambda x: x["hit"].isNotNull())
-    return F.aggregate(pairs, zero, step, lambda acc: acc["out"])
+    return let(pairs, placed)
 
 
 def digits(s: Column) -> Column:
@@ -136,12 +187,12 @@ def candidate_spans(text: Column) -> Column:
     return F.concat(*[F.when(guards[k], matches(text, LOOSE[k], k)).otherwise(_none()) for k in KINDS])
 
 
-def span_features(c: Column, text: Column) -> dict[str, Column]:
+def span_features(c: Column, pieces: Column) -> dict[str, Column]:
     """Format and context of one candidate; plain numbers."""
     s, kind = c["s"], c["kind"]
     num = digits(s)
-    before = F.substring(text, F.greatest(c["start"] - CONTEXT, F.lit(0)) + 1, F.least(c["start"], F.lit(CONTEXT)))
-    after = F.substring(text, c["end"] + 1, F.lit(3))
+    before = cut_out(pieces, F.greatest(c["start"] - CONTEXT, F.lit(0)), c["start"])
+    after = cut_out(pieces, c["end"], c["end"] + 3)
     flag = lambda x: F.coalesce(x.cast("int"), F.lit(0))
     hint = F.coalesce(*[F.when(kind == k, flag(before.rlike(_HINTS[k]))) for k in KINDS], F.lit(0))
     return {
@@ -314,7 +365,7 @@ def fitted(spark: SparkSession, rows: int = TRAINING_ROWS) -> Trees:
         data = json.dumps([{"text": t, "kind": k, "label": y} for t, k, y in training_texts(rows)])
         table = spark.range(1).select(F.explode(F.from_json(F.lit(data), "array<struct<text:string,kind:string,label:int>>")).alias("r")).select("r.*")
         table = table.withColumn("c", F.explode(candidate_spans(F.col("text")))).where("c.kind = kind")
-        feats = span_features(F.col("c"), F.col("text"))
+        feats = span_features(F.col("c"), text_pieces(F.col("text")))
         got = table.select("label", *[v.alias(k) for k, v in feats.items()]).collect()  # bounded by the training set
         names = list(feats)
         x = np.array([[float(r[k] if k != "label" else 0) for k in names] for r in got])
@@ -328,27 +379,73 @@ def find_spans(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text
     """Adds ``base_spans`` and ``all_spans`` (array<struct<kind,start,end,s>>) to (doc_id, text)."""
     trees = trees or fitted(docs.sparkSession)
     rows = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    return rows.select("doc_id", "text", *span_columns(F.col("text"), trees))
+    found = with_spans(rows, F.col("text"), trees)
+    return found.select("doc_id", "text", F.col(_own("base")).alias("base_spans"), F.col(_own("every")).alias("all_spans"))
 
 
-def span_columns(text: Column, trees: Trees) -> list[Column]:
-    base = base_spans(text)
-    rank = lambda k: F.coalesce(*[F.when(k == n, F.lit(i)) for i, n in enumerate(KINDS)])
-    cut = lambda k: F.coalesce(*[F.when(k == n, F.lit(float(trees.cuts[n]))) for n in KINDS])
+def _own(name: str) -> str:
+    return f"__pii_{name}"
+
+
+def _rank(kind: Column) -> Column:
+    return F.coalesce(*[F.when(kind == n, F.lit(i)) for i, n in enumerate(KINDS)])
+
+
+def _reach(spans: Column) -> Column:
+    """The furthest end so far, for spans in order of their start."""
+    return running(F.transform(spans, lambda c: c["end"]), F.lit(0), lambda a, b: F.greatest(a, b))
 
-    def scored(c):
-        return F.struct(c["kind"].alias("kind"), c["start"].alias("start"), c["end"].alias("end"), c["s"].alias("s"), trees.column(span_features(c, text)).alias("p"))
 
-    meets = lambda a, b: (a["start"] < b["end"]) & (b["start"] < a["end"])
-    # strict spans first: what they cover needs no score
-    free = F.filter(candidate_spans(text), lambda c: ~F.exists(base, lambda b: meets(c, b)))
-    good = F.filter(F.transform(free, scored), lambda c: c["p"] >= cut(c["kind"]))
-    beats = lambda a, b: (a["p"] > b["p"]) | ((a["p"] == b["p"]) & ((a["start"] < b["start"]) | ((a["start"] == b["start"]) & (rank(a["kind"]) < rank(b["kind"])))))
-    extra = F.filter(good, lambda c: ~F.exists(good, lambda o: meets(c, o) & beats(o, c)))
-    plain = F.transform(extra, lambda c: F.struct(c["kind"].alias("kind"), c["start"].alias("start"), c["end"].alias("end"), c["s"].alias("s")))
-    order = F.transform(F.concat(base, plain), lambda c: F.struct(rank(c["kind"]).alias("o"), c["start"].alias("start"), c["end"].alias("end"), c["kind"].alias("kind"), c["s"].alias("s")))
-    every = F.transform(F.array_sort(order), lambda c: F.struct(c["kind"].alias("kind"), c["start"].alias("start"), c["end"].alias("end"), c["s"].alias("s")))
-    return [base.alias("base_spans"), every.alias("all_spans")]
+def _meets(a: Column, b: Column) -> Column:
+    return (a["start"] < b["end"]) & (b["start"] < a["end"])
+
+
+def _beats(a: Column, b: Column) -> Column:
+    return (a["p"] > b["p"]) | ((a["p"] == b["p"]) & ((a["start"] < b["start"]) | ((a["start"] == b["start"]) & (a["rank"] < b["rank"]))))
+
+
+def with_spans(rows: DataFrame, text: Column, trees: Trees) -> DataFrame:
+    """``rows`` with the strict spans and, with them, all that the trees select; each by kind as listed, then start.
+
+    What overlaps what is found by halving in spans sorted by start, so the work
+    grows with the spans and not with their square.  Each step is a column, and
+    reads earlier ones through ``let``: merged with them, it still computes them once.
+    """
+    cut = lambda k: F.coalesce(*[F.when(k == n, F.lit(float(trees.cuts[n]))) for n in KINDS])
+    plain = lambda c: F.struct(c["kind"].alias("kind"), c["start"].alias("start"), c["end"].alias("end"), c["s"].alias("s"))
+    held = lambda name, body: let(F.col(_own(name)), body)
+
+    def scored(c, pieces):
+        feats = span_features(c, pieces)
+        p = let(F.struct(*[v.alias(n) for n, v in feats.items()]), lambda f: trees.column({n: f[n] for n in feats}))
+        return F.struct(c["start"].alias("start"), _rank(c["kind"]).alias("rank"), c["end"].alias("end"), c["kind"].alias("kind"), c["s"].alias("s"), p.alias("p"))
+
+    # strict spans first: what they meet needs no score
+    apart = lambda c, starts, reach: F.coalesce(F.get(reach, first_at_least(starts, c["end"]) - 1), F.lit(0)) <= c["start"]
+    in_order = lambda b: F.array_sort(F.transform(b, lambda x: F.struct(x["start"].alias("start"), x["end"].alias("end"))))
+    # of candidates that overlap, the one of the highest score stays, then the earliest
+    nearby = lambda c, good, starts, lo: F.slice(good, lo + 1, F.greatest(first_at_least(starts, c["end"]) - lo, F.lit(0)))
+    wins = lambda c, good, starts, reach: ~let(first_at_least(reach, c["start"] + 1), lambda lo: F.exists(nearby(c, good, starts, lo), lambda o: _meets(c, o) & _beats(o, c)))
+    ordered = lambda e: F.transform(F.array_sort(F.transform(e, lambda c: F.struct(_rank(c["kind"]).alias("o"), c["start"].alias("start"), c["end"].alias("end"), c["kind"].alias("kind"), c["s"].alias("s")))), plain)
+    starts_of = lambda name: held(name, lambda o: F.transform(o, lambda c: c["start"]))
+    steps = {
+        "base": base_spans(text),
+        "candidates": candidate_spans(text),
+        "strict": held("base", in_order),
+        "strict_starts": starts_of("strict"),
+        "strict_reach": held("strict", _reach),
+        "free": held("strict_starts", lambda s: held("strict_reach", lambda r: held("candidates", lambda cs: F.filter(cs, lambda c: apart(c, s, r))))),
+        "pieces": F.when(F.size(_own("free")) > 0, text_pieces(text)).otherwise(F.array().cast("array<string>")),
+        "scored": held("pieces", lambda p: held("free", lambda cs: F.transform(cs, lambda c: scored(c, p)))),
+        "good": held("scored", lambda cs: F.array_sort(F.filter(cs, lambda c: c["p"] >= cut(c["kind"])))),
+        "good_starts": starts_of("good"),
+        "good_reach": held("good", _reach),
+        "won": held("good_starts", lambda s: held("good_reach", lambda r: held("good", lambda g: F.filter(g, lambda c: wins(c, g, s, r))))),
+        "every": held("won", lambda w: held("base", lambda b: ordered(F.concat(b, F.transform(w, plain))))),
+    }
+    for name, value in steps.items():
+        rows = rows.withColumn(_own(name), value)
+    return rows.drop(*[_own(name) for name in steps if name not in ("base", "every")])
 
 
 def span_text(spans: Column) -> Column:
@@ -359,18 +456,16 @@ def redact(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", t
     """``docs`` with every selected span of its text replaced by its kind in brackets; spans that touch the same characters become one."""
     trees = trees or fitted(docs.sparkSession)
     text = F.coalesce(F.col(text_col).cast("string"), F.lit(""))
-    spans = span_columns(text, trees)[1]
-    by_start = F.array_sort(F.transform(F.col("__spans"), lambda c: F.struct(c["start"].alias("start"), (-c["end"]).alias("back"), c["kind"].alias("kind"))))
-    zero = F.struct(F.lit("").alias("out"), F.lit(0).alias("at"))
-
-    def step(acc, c):
-        put = F.concat(acc["out"], F.substring(text, acc["at"] + 1, c["start"] - acc["at"]), F.lit("["), F.upper(c["kind"]), F.lit("]"))
-        inside = c["start"] < acc["at"]
-        return F.struct(F.when(inside, acc["out"]).otherwise(put).alias("out"), F.greatest(acc["at"], -c["back"]).alias("at"))
-
-    done = F.aggregate(by_start, zero, step, lambda a: F.concat(a["out"], F.substring(text, a["at"] + 1, F.length(text))))
-    out = docs.withColumn("__spans", spans)
-    return out.withColumn(text_col, F.when(F.size("__spans") > 0, done).otherwise(F.col(text_col))).drop("__spans")
+    held = lambda name, body: let(F.col(_own(name)), body)
+    by_start = lambda e: F.array_sort(F.transform(e, lambda c: F.struct(c["start"].alias("start"), (-c["end"]).alias("back"), c["end"].alias("end"), c["kind"].alias("kind"))))
+    done = lambda reach, i: F.coalesce(F.get(reach, i - 1), F.lit(0))
+    mark = lambda c: F.concat(F.lit("["), F.upper(c["kind"]), F.lit("]"))
+    part = lambda c, i, reach, p: F.when(c["start"] < done(reach, i), "").otherwise(F.concat(cut_out(p, done(reach, i), c["start"]), mark(c)))
+    joined = lambda o, reach, p: F.concat(F.array_join(F.transform(o, lambda c, i: part(c, i, reach, p)), ""), cut_out(p, done(reach, F.size(o)), F.length(text)))
+    rows = with_spans(docs, text, trees)
+    rows = rows.withColumn(_own("order"), held("every", by_start)).withColumn(_own("ends"), held("order", _reach))
+    clean = held("order", lambda o: F.when(F.size(o) > 0, held("ends", lambda reach: let(text_pieces(text), lambda p: joined(o, reach, p)))))
+    return rows.withColumn(text_col, F.coalesce(clean, F.col(text_col))).select(*docs.columns)
 
 
 def op5_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -51,6 +51,47 @@ def test_strict_spans_match_brute_force(spark):
     assert got == {i: joined(brute(t)) for i, t in enumerate(texts)}
 
 
+#: Long texts and how many strict spans they hold.
+HOSTILE = {
+    "labels": ("a@b" + ".c" * 500_000, 1),
+    "local part": ("a" * 1_000_000 + "@b.cd", 1),
+    "at signs": ("a@" * 300_000, 0),
+    "dots": ("1." * 400_000, 100_000),
+    "digits": ("7" * 1_000_000, 0),
+    "plus signs": ("+1" * 400_000 + "(" * 200_000, 0),
+    "groups": ("+1 2" + " 3" * 300_000, 0),
+    "spelled": ("me at home dot " * 30_000, 0),
+    "colons": ("a:b" * 300_000, 0),
+    "wide": ("😀" * 250_000 + " me@you.org +1 535 555 5412", 2),
+}
+
+
+@pytest.mark.parametrize("name", HOSTILE)
+def test_long_hostile_texts(spark, name):
+    text, n = HOSTILE[name]
+    row = P.find_spans(spark.createDataFrame([(1, text)], "doc_id long, text string")).first()
+    assert len(row.base_spans) == n
+    assert all(text[s.start : s.end] == s.s for s in row.all_spans)
+
+
+def test_time_is_linear_in_the_spans(spark):
+    import time
+
+    def took(n):
+        text = " ".join(f"or call ({i % 900 + 100}) {i % 900 + 100}-{i % 9000 + 1000}, +49 30 {i % 9000 + 1000} 5678" for i in range(n // 2))
+        df = spark.createDataFrame([(1, text)], "doc_id long, text string")
+        began = time.time()
+        row = P.find_spans(df).first()
+        assert len(row.all_spans) == n // 2 * 2 and len(row.base_spans) == n // 2
+        out = P.redact(df).first().text
+        assert out.count("[PHONE]") == len(row.all_spans) and "535" not in out.replace("[PHONE]", "")[:50]
+        return time.time() - began
+
+    took(100)
+    few, many = took(1000), took(10000)
+    assert many < 15 * max(few, 0.5)
+
+
 def test_digests_on_the_tables(spark):
     d = "/root/testdata/sf0.01"
     texts = {r.doc_id: r.text for r in spark.read.parquet(f"{d}/documents.parquet").collect()}
@@ -78,7 +119,7 @@ def test_expression_equals_the_trees(spark):
     from pyspark.sql import functions as F
 
     c = rows.withColumn("c", F.explode(P.candidate_spans(F.col("text"))))
-    feats = P.span_features(F.col("c"), F.col("text"))
+    feats = P.span_features(F.col("c"), P.text_pieces(F.col("text")))
     import numpy as np
 
     got = c.select(trees.column(feats).alias("p"), *[v.alias(k) for k, v in feats.items()]).collect()
