@@ -1,12 +1,16 @@
 """Media columns: payloads in archive files behind a custom data source.
 
-Archives are directories of ``*.mar`` files.  A member is a sync mark, a small
-checked header (id, raw length, stored length) and the stored bytes.  The
-``media_archive`` source plans byte ranges over those files from their sizes
-alone: a range owns the members whose sync mark starts in it, so a file of any
-size is read by many tasks and no index is gathered on the driver.  Batches of
-payloads go through Arrow.  A member that fails its check is read again by its
-own offset, on a fresh handle, without disturbing its neighbours.  The writer
+Archives are directories of ``*.mar`` files.  A member is a mark, a small
+checked header (id, raw length, stored length) and the stored bytes.  Behind the
+members a file lists their offsets in checked pages, and ends in a checked
+trailer with their number.  The ``media_archive`` source plans byte ranges over
+those files from their sizes alone: a range owns the members that start in it,
+and looks them up by halving over the pages, so a file of any size is read by
+many tasks and no index is gathered on the driver.  Batches of payloads go
+through Arrow.  A member, page or trailer that fails its check is read again by
+its own offset, on a fresh handle, without disturbing its neighbours; if it
+still fails, the read raises.  Every byte of a file is under a check and every
+listed member is returned, so damage never loses a row in silence.  The writer
 writes under a hidden name and renames on commit, so a failed task leaves
 nothing that a reader would see.
 
@@ -38,6 +42,10 @@ SYNC = bytes.fromhex("9e6d41521a0af3c87b05d2e14f98b6a1")
 _HEAD = "<qBIII"  # id, id is there, raw length, stored length, checksum of the stored bytes
 _HEAD_SIZE = struct.calcsize(_HEAD)
 HEAD_BYTES = len(SYNC) + _HEAD_SIZE + 4
+#: Offsets of one page of the list, which ends in a checksum; the trailer has the list's place, the members and a checksum.
+PAGE = 1024
+_TAIL = "<QQ"
+TAIL_BYTES = struct.calcsize(_TAIL) + 4 + len(SYNC)
 BATCH_BYTES = 8 << 20
 SPLIT_BYTES = 16 << 20
 TRIES = 3
@@ -105,25 +113,93 @@ def parse_head(block: bytes) -> tuple[int | None, int, int, int] | None:
     return (row_id if there else None), raw_len, n, crc
 
 
-def read_member(store, path: str, offset: int, tries: int = TRIES) -> tuple[int | None, int, bytes]:
-    """One member by its offset, read again on a fresh handle when it fails its checks."""
+def _again(store, path: str, what: str, offset: int, size: int, check, tries: int = TRIES):
+    """``check`` of bytes read on a fresh handle, again until they pass (it gives None where they do not)."""
     why: Exception | None = None
     for _ in range(tries):
         try:
             with store.open_input_file(path) as f:
                 f.seek(offset)
-                head = parse_head(f.read(HEAD_BYTES))
-                if head is None:
-                    raise OSError(f"no member at {offset} of {path}")
-                body = f.read(head[2])
-            if len(body) != head[2] or zlib.crc32(body) != head[3]:
-                raise OSError(f"member at {offset} of {path} fails its checksum")
-            return head[0], head[1], body
+                got = check(f.read(size))
+            if got is not None:
+                return got
+            why = OSError(f"{what} at {offset} of {path} fails its check")
         except OSError as e:
             why = e
     raise why
 
 
+def parse_member(block: bytes) -> tuple[int | None, int, bytes] | None:
+    """(id, raw length, stored bytes) of a whole member, or None where it fails its checks."""
+    head = parse_head(block[:HEAD_BYTES])
+    if head is None or head[2] != len(block) - HEAD_BYTES or zlib.crc32(block[HEAD_BYTES:]) != head[3]:
+        return None
+    return head[0], head[1], block[HEAD_BYTES:]
+
+
+def read_member(store, path: str, offset: int, size: int, tries: int = TRIES) -> tuple[int | None, int, bytes]:
+    """One member by its offset, read again on a fresh handle when it fails its checks."""
+    return _again(store, path, "member", offset, size, parse_member, tries)
+
+
+def list_bytes(offsets: list[int], at: int) -> bytes:
+    """The list of members that begins at ``at``, and the trailer."""
+    out = []
+    for lo in range(0, len(offsets), PAGE):
+        page = np.array(offsets[lo : lo + PAGE], "<u8").tobytes()
+        out.append(page + struct.pack("<I", zlib.crc32(page)))
+    tail = struct.pack(_TAIL, at, len(offsets))
+    return b"".join([*out, tail, struct.pack("<I", zlib.crc32(tail)), SYNC])
+
+
+class MemberList:
+    """The offsets of one file's members, read by page."""
+
+    def __init__(self, store, path: str):
+        self.store, self.path = store, path
+        self.size = store.get_file_info(path).size
+        if self.size < TAIL_BYTES:
+            raise OSError(f"{path} is cut short")
+        self.at, self.n = _again(store, path, "trailer", self.size - TAIL_BYTES, TAIL_BYTES, self._tail)
+        self.pages: dict[int, np.ndarray] = {}
+
+    def _tail(self, block: bytes):
+        k = struct.calcsize(_TAIL)
+        if len(block) != TAIL_BYTES or block[k + 4 :] != SYNC or zlib.crc32(block[:k]) != struct.unpack_from("<I", block, k)[0]:
+            return None
+        at, n = struct.unpack(_TAIL, block[:k])
+        return (at, n) if at + n * 8 + -(-n // PAGE) * 4 + TAIL_BYTES == self.size else None
+
+    def page(self, k: int) -> np.ndarray:
+        if k not in self.pages:
+            n = min(PAGE, self.n - k * PAGE)
+
+            def check(block):
+                ok = len(block) == 8 * n + 4 and zlib.crc32(block[:-4]) == struct.unpack("<I", block[-4:])[0]
+                return np.frombuffer(block[:-4], "<u8").astype(np.int64) if ok else None
+
+            self.pages[k] = _again(self.store, self.path, "page", self.at + k * (8 * PAGE + 4), 8 * n + 4, check)
+        return self.pages[k]
+
+    def between(self, lo: int, hi: int):
+        """(offset, size) of the members that start in [lo, hi), in order."""
+        a, b = 0, -(-self.n // PAGE)
+        while a < b:  # the first page whose last member starts at lo or later
+            mid = (a + b) // 2
+            a, b = (mid + 1, b) if self.page(mid)[-1] < lo else (a, mid)
+        before = None
+        for k in range(a, -(-self.n // PAGE)):
+            for off in self.page(k).tolist():
+                if before is not None:
+                    yield before, off - before
+                before = off if lo <= off < hi else None
+                if off >= hi:
+                    return
+            self.pages.pop(k - 1, None)
+        if before is not None:
+            yield before, self.at - before
+
+
 class Ranges(InputPartition):
     def __init__(self, parts: list[tuple[str, int, int]]):
         self.parts = parts
@@ -151,28 +227,28 @@ class ArchiveReader(DataSourceReader):
         return [*out, *([Ranges(now)] if now else [])] or [Ranges([])]
 
     def members(self, store, path: str, lo: int, hi: int):
-        with store.open_input_file(path) as f:
-            end = f.size()
-            f.seek(lo)
-            block, base = f.read(hi - lo + len(SYNC) - 1), lo
-            at = block.find(SYNC)
-            while at >= 0 and base + at < hi:
-                need = at + HEAD_BYTES
-                if need > len(block):
-                    block += f.read(need - len(block))
-                head = parse_head(block[at:need])
-                if head is None and block[at : at + len(SYNC)] == SYNC and base + at + HEAD_BYTES <= end:
-                    at = block.find(SYNC, at + 1)  # a mark inside stored bytes
-                    continue
-                if head is None:
-                    return
-                if need + head[2] > len(block):
-                    block += f.read(need + head[2] - len(block))
-                body = block[need : need + head[2]]
-                if len(body) != head[2] or zlib.crc32(body) != head[3]:
-                    _, _, body = read_member(store, path, base + at)
-                yield base + at, head[0], head[1], body
-                at = block.find(SYNC, need + head[2])
+        """(offset, id, raw length, stored bytes) of the members of a range, read in blocks of neighbours."""
+        run: list[tuple[int, int]] = []
+
+        def of(run):
+            start = run[0][0]
+            try:
+                with store.open_input_file(path) as f:
+                    f.seek(start)
+                    block = f.read(run[-1][0] + run[-1][1] - start)
+            except OSError:  # every member is then read on its own
+                block = b""
+            for off, size in run:
+                got = parse_member(block[off - start : off - start + size]) or read_member(store, path, off, size)
+                yield off, *got
+
+        for off, size in MemberList(store, path).between(lo, hi):
+            if run and off + size - run[0][0] > BATCH_BYTES:
+                yield from of(run)
+                run = []
+            run.append((off, size))
+        if run:
+            yield from of(run)
 
     def read(self, partition):
         store, _ = _store(self.uri)
@@ -213,10 +289,13 @@ class ArchiveWriter(DataSourceArrowWriter):
         name = uuid.uuid4().hex
         hidden, final = f"{root}/_{name}.tmp", f"{root}/{name}.mar"
         with store.open_output_stream(hidden) as f:
+            offsets, at = [], 0
             for batch in iterator:
                 ids, raw, media = batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)
                 for i, n, m in zip(ids, raw, media, strict=True):
-                    f.write(member_bytes(i, n, m.as_py()))
+                    offsets.append(at)
+                    at += f.write(block := member_bytes(i, n, m.as_py())) or len(block)
+            f.write(list_bytes(offsets, at))
         return Written([(hidden, final)])
 
     def commit(self, messages):

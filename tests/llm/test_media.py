@@ -36,17 +36,88 @@ def test_every_member_once_for_any_split(spark, tmp_path, split):
     assert sorted((str(r.doc_id), r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) for r in got) == want
 
 
-def test_corrupt_member_is_reported_and_others_stay_readable(tmp_path):
-    good = [M.member_bytes(i, 5, bytes([i]) * 50) for i in range(3)]
+def archive(n):
+    """Bytes of a file of n members, and their offsets."""
+    blocks, offsets, at = [], [], 0
+    for i in range(n):
+        offsets.append(at)
+        blocks.append(M.member_bytes(i, 5, bytes([i % 251]) * (i % 7)))
+        at += len(blocks[-1])
+    return b"".join(blocks) + M.list_bytes(offsets, at), offsets
+
+
+def read_all(path, split):
+    reader = M.ArchiveReader({"path": f"file://{path}", "splitBytes": str(split)})
+    return [i for part in reader.partitions() for batch in reader.read(part) for i in batch.column(2).to_pylist()]
+
+
+def test_any_flipped_bit_raises_and_others_stay_readable(tmp_path, monkeypatch):
+    whole, offsets = archive(4)
     p = tmp_path / "x.mar"
-    bad = bytearray(b"".join(good))
-    bad[len(good[0]) + M.HEAD_BYTES + 3] ^= 255
+    for bit in range(len(whole) * 8):
+        bad = bytearray(whole)
+        bad[bit // 8] ^= 1 << bit % 8
+        p.write_bytes(bytes(bad))
+        with pytest.raises(OSError):
+            read_all(tmp_path, 1 << 20)
+    bad = bytearray(whole)
+    bad[offsets[1] + M.HEAD_BYTES - 2] ^= 8
     p.write_bytes(bytes(bad))
     store, _ = M._store(f"file://{tmp_path}")
-    assert M.read_member(store, str(p), 0)[2] == bytes(50)
-    assert M.read_member(store, str(p), 2 * len(good[0]))[0] == 2
-    with pytest.raises(OSError):
-        M.read_member(store, str(p), len(good[0]))
+    ends = [*offsets[1:], M.MemberList(store, str(p)).at]
+    assert [M.read_member(store, str(p), offsets[i], ends[i] - offsets[i])[0] for i in (0, 2, 3)] == [0, 2, 3]
+    for cut in range(len(whole)):
+        p.write_bytes(whole[:cut])
+        if cut:
+            with pytest.raises(OSError):
+                read_all(tmp_path, 1 << 20)
+
+
+@pytest.mark.parametrize("n,split", [(5000, 1000), (5000, 1 << 20), (2048, 77777), (1, 10)])
+def test_members_of_many_pages(tmp_path, n, split):
+    (tmp_path / "x.mar").write_bytes(archive(n)[0])
+    assert read_all(tmp_path, split) == list(range(n))
+
+
+def test_a_member_misread_once_is_read_again(tmp_path):
+    whole, offsets = archive(3)
+    (tmp_path / "x.mar").write_bytes(whole)
+    good, _ = M._store(f"file://{tmp_path}")
+
+    class Flaky:
+        """The first block of members comes with a header bit flipped."""
+
+        spoiled = 0
+
+        def __getattr__(self, name):
+            return getattr(good, name)
+
+        def open_input_file(self, path):
+            f, outer = good.open_input_file(path), self
+
+            class File:
+                def __enter__(self):
+                    return self
+
+                def __exit__(self, *_):
+                    f.close()
+
+                def seek(self, x):
+                    f.seek(x)
+
+                def read(self, n):
+                    got = bytearray(f.read(n))
+                    if n > M.HEAD_BYTES * 2 and not outer.spoiled:
+                        outer.spoiled = 1
+                        got[offsets[1] + 20] ^= 1
+                    return bytes(got)
+
+            return File()
+
+    flaky = Flaky()
+    reader = M.ArchiveReader({"path": f"file://{tmp_path}"})
+    got = [x[1] for x in reader.members(flaky, str(tmp_path / "x.mar"), 0, len(whole))]
+    assert got == [0, 1, 2] and flaky.spoiled
 
 
 def test_failed_writes_leave_nothing(tmp_path):
