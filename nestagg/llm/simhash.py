@@ -5,10 +5,14 @@ agree in at least four byte positions, so that many shared positional bytes is
 the guaranteed minimum of a pair.  Postings of a single positional byte would
 hold a 256th of the corpus each; instead the index keys on triples of positions,
 chosen so that any four positions contain one of the triples (20 triples do, the
-least possible).  A pair with enough matches thus meets in at least one posting.
-Inside a posting, pairs are compared in numpy: the tally of equal byte positions
-first, the bit distance for those that reach the minimum.  What leaves a posting
-is a star for each linked set, never its pairs.  A posting beyond
+least possible).  A pair with enough matches thus meets in a posting that stands
+for three of them.
+
+A posting is indexed again by each further position: a pair is formed only where
+it shares a fourth byte, which cuts the pairs of a posting by a factor of some
+fifty.  Shared positional bytes are tallied for these pairs, those below the
+minimum go, and only what is left is verified by its bit distance.  What leaves a
+posting is a star for each linked set, never its pairs.  A posting beyond
 ``POSTING_ROWS`` is cut into blocks, and pairs of blocks go to tasks of their
 own, so no task holds more than two blocks and no pair of blocks is left out.
 
@@ -108,6 +112,45 @@ def _with_fingerprint(rows: DataFrame, text_col: str, words: int) -> DataFrame:
     return rows.mapInArrow(run, T.StructType([*rows.schema.fields, T.StructField("__node", T.LongType())]))
 
 
+_LOW, _HIGH = np.uint64(0x7F7F7F7F7F7F7F7F), np.uint64(0x8080808080808080)
+#: Rows up to which a posting's pairs are tallied as one table.
+TABLE_ROWS = 256
+
+
+def shared_bytes(x: np.ndarray) -> np.ndarray:
+    """How many of the eight positional bytes two fingerprints share, from their exclusive or."""
+    return 8 - np.bitwise_count((((x & _LOW) + _LOW) | x) & _HIGH)
+
+
+def _counted_pairs(fp: np.ndarray, side: np.ndarray | None):
+    """Pairs (i, j) that reach the minimum of shared positional bytes, in chunks; a pair may come more than once."""
+    n = len(fp)
+    if n <= TABLE_ROWS:
+        enough = np.triu(shared_bytes(fp[:, None] ^ fp[None, :]) >= MIN_MATCHES, 1)
+        if side is not None:
+            enough &= side[:, None] != side[None, :]
+        yield np.nonzero(enough)
+        return
+    by = fp.view(np.uint8).reshape(-1, 8)
+    alike = (by == by[0]).all(axis=0)
+    # where all rows share the minimum already, one list of all of them does
+    lists = [np.zeros(n, np.uint8)] if alike.sum() >= MIN_MATCHES else [by[:, p] for p in np.flatnonzero(~alike)]
+    for b in lists:
+        order = np.argsort(b, kind="stable")
+        b, f = b[order], fp[order]
+        for d in range(1, n):
+            at = np.flatnonzero(b[d:] == b[:-d])
+            if not len(at):
+                break
+            at = at[shared_bytes(f[at] ^ f[at + d]) >= MIN_MATCHES]
+            i, j = order[at], order[at + d]
+            if side is not None:
+                across = side[i] != side[j]
+                i, j = i[across], j[across]
+            if len(i):
+                yield i, j
+
+
 def _linked_stars(fp: np.ndarray, node: np.ndarray, side: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
     """Star links (node, smallest node of its set) of the fingerprints that link; ``side`` keeps to pairs across two blocks."""
     n = len(fp)
@@ -119,40 +162,24 @@ def _linked_stars(fp: np.ndarray, node: np.ndarray, side: np.ndarray | None) ->
             i = label[i]
         return i
 
-    step = max(1, (1 << 21) // max(n, 1))
-    for lo in range(0, n, step):
-        rows = np.arange(lo, min(lo + step, n))
-        x = fp[rows, None] ^ fp[None, :]
-        near = np.bitwise_count(x) <= BITS_APART
-        near &= np.arange(n)[None, :] > rows[:, None]
-        if side is not None:
-            near &= side[rows, None] != side[None, :]
-        i, j = np.nonzero(near)
+    for i, j in _counted_pairs(fp, side):
+        near = np.bitwise_count(fp[i] ^ fp[j]) <= BITS_APART
+        i, j = i[near], j[near]
         if not len(i):
             continue
-        equal = (x[i, j].view(np.uint8).reshape(-1, 8) == 0).sum(axis=1)
-        enough = equal >= MIN_MATCHES
-        i, j = rows[i[enough]], j[enough]
-        while len(i):
-            flat = label.copy()
-            while True:
-                up = flat[flat]
-                if (up == flat).all():
-                    break
-                flat = up
-            label[:] = flat
-            differ = label[i] != label[j]
-            i, j = i[differ], j[differ]
-            # one link for each pair of sets and pass
-            if len(i):
-                pair = np.unique(np.stack([np.minimum(label[i], label[j]), np.maximum(label[i], label[j])], 1), axis=0)
-                for a, b in pair.tolist():
-                    ra, rb = root(a), root(b)
-                    if ra != rb:
-                        label[max(ra, rb)] = min(ra, rb)
-                i, j = i[:0], j[:0]
-    for i in range(n):
-        label[i] = root(i)
+        while (label[label] != label).any():
+            label[:] = label[label]
+        differ = label[i] != label[j]
+        if not differ.any():
+            continue
+        # one link for each pair of sets
+        pair = np.unique(np.sort(np.stack([label[i[differ]], label[j[differ]]], 1), axis=1), axis=0)
+        for a, b in pair.tolist():
+            ra, rb = root(a), root(b)
+            if ra != rb:
+                label[max(ra, rb)] = min(ra, rb)
+    while (label[label] != label).any():
+        label[:] = label[label]
     least = np.full(n, np.iinfo(np.int64).max)
     np.minimum.at(least, label, node)
     star = least[label]
@@ -200,7 +227,9 @@ def near_links(nodes: DataFrame, scratch: Scratch, *, posting_rows: int = POSTIN
             two = edge[:-1][sizes == 2]
             if len(two):
                 x = fp[two] ^ fp[two + 1]
-                near = (np.bitwise_count(x) <= BITS_APART) & ((x.view(np.uint8).reshape(-1, 8) == 0).sum(axis=1) >= MIN_MATCHES)
+                enough = shared_bytes(x) >= MIN_MATCHES
+                two, x = two[enough], x[enough]
+                near = np.bitwise_count(x) <= BITS_APART
                 out_a.append(node[two[near]])
                 out_b.append(node[two[near] + 1])
             a, b = (np.concatenate(out_a), np.concatenate(out_b)) if out_a else (np.zeros(0, np.int64),) * 2

@@ -114,3 +114,38 @@ def test_texts_that_share_an_id_are_not_linked_by_it(spark):
     df = spark.createDataFrame([(5, a), (5, b), (3, a + "\n"), (9, b)], "doc_id long, text string").repartition(3)
     assert sorted((r.doc_id, r.component_id) for r in simhash.near_duplicate_components(df).collect()) == [(3, 3), (5, 3), (5, 5), (9, 5)]
     assert sorted((r.doc_id, r.text) for r in simhash.keep_one_each(df).collect()) == [(3, a + "\n"), (5, b)]
+
+
+def test_tally_and_links_of_a_posting_against_all_pairs():
+    rng = np.random.default_rng(4)
+    for n, same in ((2, 3), (100, 3), (700, 3), (700, 5), (900, 8), (1500, 2)):
+        by = rng.integers(0, 256, (n, 8)).astype(np.uint8)
+        by[:, :same] = by[0, :same]
+        near = rng.integers(0, n, n // 2)  # some differ by a few bits from another
+        by[: n // 2] = by[near]
+        for _ in range(3):
+            by[np.arange(n), rng.integers(0, 8, n)] ^= (1 << rng.integers(0, 8, n)).astype(np.uint8)
+        fp = np.unique(by.view(np.uint64).ravel())
+        m = len(fp)
+        x = fp[:, None] ^ fp[None, :]
+        tally = (x[..., None].view(np.uint8).reshape(m, m, 8) == 0).sum(axis=2)
+        assert (simhash.shared_bytes(x) == tally).all()
+        for side in (None, rng.integers(0, 2, m)):
+            want = {(i, j) for i, j in zip(*np.nonzero(np.triu(tally >= simhash.MIN_MATCHES, 1)), strict=True) if side is None or side[i] != side[j]}
+            got = {(min(i, j), max(i, j)) for a, b in simhash._counted_pairs(fp, side) for i, j in zip(a.tolist(), b.tolist(), strict=True)}
+            assert got == want
+            a, b = simhash._linked_stars(fp, np.arange(m), side)
+            up = list(range(m))
+
+            def find(i):
+                while up[i] != i:
+                    i = up[i]
+                return i
+
+            for i, j in zip(*np.nonzero(np.triu(np.bitwise_count(x) <= simhash.BITS_APART, 1)), strict=True):
+                if side is None or side[i] != side[j]:
+                    ri, rj = find(i), find(j)
+                    up[max(ri, rj)] = min(ri, rj)
+            star = np.arange(m)
+            star[a] = b
+            assert star.tolist() == [find(i) for i in range(m)]
