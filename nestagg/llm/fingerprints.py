@@ -13,13 +13,16 @@ SQL function; only texts outside ASCII need it.
 The likeness of two fingerprints is 1 when they are equal and 0 otherwise: an
 exact digest knows no nearness.
 
-Next document: documents are dealt to ranges of ids, a window in a range gives
-each its follower, and only each range's last document looks up the head of the
-next range that has documents; no window spans all rows.
+Next document: a document is known by a digest of its id and text.  Only these
+keys are ordered, by range, whatever the ids are; a window inside each range
+gives a key its follower, and only each range's last key looks up the head of
+the next range.  The follower's key then fetches the few code points that an
+edit needs, so whole texts cross the network once.
 
 Nulls and ties: a null text is empty; null ids come first in the order; rows
-that repeat an id are ordered by their text.  An empty table gives an empty
-result; a single document follows itself.
+that repeat an id are ordered by their key; rows that repeat id and text count
+as one document in the order and get equal results.  An empty table gives an
+empty result; a single document follows itself.
 """
 
 from __future__ import annotations
@@ -29,9 +32,9 @@ from pyspark.sql import functions as F
 
 from .scratch import Scratch
 
-#: Ids of one range, and ranges of one block of ranges.
-RANGE_IDS = 64
-BLOCK_RANGES = 4096
+#: Bytes of keys up to which every task gets them; beyond, documents meet them in a merge join.
+BROADCAST_BYTES = 32 << 20
+KEY_BYTES = 32
 _COMPOSE = "com.ibm.icu.text.Normalizer"
 
 
@@ -76,65 +79,77 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when(a == b, F.lit(1.0)).otherwise(F.lit(0.0))
 
 
-def _range_of(row_id: Column) -> Column:
-    return F.coalesce(F.floor(row_id / RANGE_IDS), F.lit(-(1 << 58))).cast("long")
-
-
-def _next_range(ranges: DataFrame) -> DataFrame:
-    """(r, nxt): the next range that has documents; the last range's is the first.
-
-    Ranges are ordered inside blocks of ranges; one row for each block orders the blocks.
-    """
-    blocked = ranges.withColumn("k", F.floor(F.col("r") / BLOCK_RANGES))
-    inside = Window.partitionBy("k").orderBy("r")
-    blocks = blocked.groupBy("k").agg(F.min("r").alias("head"))
-    order = Window.orderBy("k")
-    everything = order.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    blocks = blocks.select("k", F.coalesce(F.lead("head").over(order), F.first("head").over(everything)).alias("after"))
-    return blocked.withColumn("nxt", F.lead("r").over(inside)).join(blocks, "k").select("r", F.coalesce("nxt", "after").alias("nxt"))
-
-
-def with_next(docs: DataFrame, *, flags: DataFrame | None = None) -> DataFrame:
-    """Rows of (doc_id, text) with ``follower``, the text of the next document by id.
-
-    ``flags`` (r, doc_id, flag) rows ride along in the same exchange; a document
-    whose id is flagged gets ``flagged`` true.
-    """
-    rows = docs.select(_range_of(F.col("doc_id")).alias("r"), "doc_id", "text", F.lit(False).alias("note"))
-    if flags is not None:
-        rows = rows.unionByName(flags.select("r", "doc_id", F.lit(None).cast("string").alias("text"), F.lit(True).alias("note")))
-    order = Window.partitionBy("r").orderBy(F.col("note").desc(), F.col("doc_id").asc_nulls_first(), "text")
-    whole = Window.partitionBy("r")
-    seen = rows.select(
-        "r", "doc_id", "text", "note",
-        F.lead("text").over(order).alias("follower"),
-        F.sum(F.when(~F.col("note"), 1).otherwise(0)).over(order).alias("place"),
-        F.collect_set(F.when(F.col("note"), F.col("doc_id"))).over(whole).alias("marks"),
-    ).where("not note")
-    seen = seen.select("r", "doc_id", "text", "follower", "place", F.array_contains("marks", F.col("doc_id")).alias("flagged"))
-    inner = seen.where("follower is not null").select("doc_id", "text", "follower", "flagged")
-    ranges = docs.select(_range_of(F.col("doc_id")).alias("r")).distinct()
-    heads = seen.where("place = 1").select(F.col("r").alias("nxt"), F.col("text").alias("follower"))
-    lasts = seen.where("follower is null").select("r", "doc_id", "text", "flagged").join(_next_range(ranges), "r")
-    return inner.unionByName(lasts.join(heads, "nxt").select("doc_id", "text", "follower", "flagged"))
+def _row_key(doc_id: Column, text: Column) -> Column:
+    return F.unhex(F.sha2(F.concat(F.coalesce(doc_id.cast("string"), F.lit("")), F.lit("|"), text).cast("binary"), 256))
+
+
+def with_next(keys: DataFrame, scratch: Scratch) -> DataFrame:
+    """Distinct rows of (doc_id, key, ...) with ``next_key``, the key of the next document; the last one's is the first."""
+    ranged = keys.repartitionByRange(F.col("doc_id").asc_nulls_first(), F.col("key")).withColumn("r", F.spark_partition_id())
+    ranged = scratch.keep(ranged, "key-ranges")
+    order = [F.col("doc_id").asc_nulls_first(), F.col("key")]
+    # one row for each range
+    heads = ranged.groupBy("r").agg(F.min(F.struct(F.col("doc_id").isNotNull(), "doc_id", "key")).alias("head")).select("r", F.col("head.key").alias("head"))
+    ranges = Window.orderBy("r")
+    everything = ranges.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    after = heads.select("r", F.coalesce(F.lead("head").over(ranges), F.first("head").over(everything)).alias("after"))
+    led = ranged.withColumn("next_key", F.lead("key").over(Window.partitionBy("r").orderBy(*order)))
+    return led.join(F.broadcast(after), "r").withColumn("next_key", F.coalesce("next_key", "after")).drop("r", "after")
+
+
+def _edit(text: Column, head: Column) -> Column:
+    """The text with its last quarter replaced by ``head``."""
+    return F.concat(F.substring(text, F.lit(1), F.char_length(text) - F.floor(F.char_length(text) / 4).cast("int")), head)
+
+
+def _only(docs: DataFrame, keys: DataFrame) -> DataFrame:
+    """The (key, text) rows of some keys, one for each."""
+    held = keys.count() * KEY_BYTES
+    return docs.join(keys.hint("broadcast" if held <= BROADCAST_BYTES else "merge"), "key", "left_semi").dropDuplicates(["key"])
+
+
+def _compared(docs: DataFrame, rows: DataFrame, scratch: Scratch) -> DataFrame:
+    """``collisions`` of all forms, own and edited, whose hash occurs more than once."""
+    own = rows.select("key", F.lit(None).cast("binary").alias("next_key"), F.lit(None).cast("int").alias("need"), F.col("h_own").alias("hash"))
+    # an edit that leaves the text as it was has the form that is compared as its own
+    edited = rows.where("not unchanged").select("key", "next_key", "need", F.col("h_changed").alias("hash"))
+    every = own.unionAll(edited)
+    again = every.groupBy("hash").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("hash")
+    flagged = scratch.keep(every.join(again, "hash", "left_semi").distinct(), "print-flagged")
+    keys = flagged.select("key").unionAll(flagged.where("next_key is not null").select("next_key")).distinct()
+    texts = scratch.keep(_only(docs, scratch.keep(keys, "print-keys")), "print-texts")
+    follower = texts.select(F.col("key").alias("next_key"), F.col("text").alias("follower"))
+    pairs = flagged.join(texts, "key").join(follower, "next_key", "left")
+    edit = F.when(F.col("next_key").isNull(), F.col("text")).otherwise(_edit(F.col("text"), F.substring("follower", F.lit(1), F.col("need"))))
+    odd = scratch.keep(collisions(pairs.select("hash", canonical(edit).alias("form"))), "print-collisions")
+    scratch.drop("print-flagged", "print-keys", "print-texts")
+    return odd
 
 
 def edited_texts(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Per document: doc_id, n_chars, edited_sha256, fingerprint, edited_fingerprint, near_edited, near_next."""
     scratch = Scratch(docs.sparkSession)
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
-    # ids whose form's hash occurs more than once: only those forms are compared
-    prints = docs.select("doc_id", canonical(F.col("text")).alias("form")).select("doc_id", wide_hash(F.col("form")).alias("hash"))
-    prints = scratch.keep(prints, "print-hashes")
-    again = prints.groupBy("hash").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("hash")
-    flags = prints.join(again, "hash", "left_semi").select(_range_of(F.col("doc_id")).alias("r"), "doc_id").distinct()
-    rows = with_next(docs, flags=flags)
-    compared = rows.where("flagged").select(canonical(F.col("text")).alias("form")).select(wide_hash(F.col("form")).alias("hash"), "form")
-    odd = scratch.keep(collisions(compared), "print-collisions")
-    edit = F.concat(F.expr("substring(text, 1, char_length(text) - cast(floor(char_length(text) / 4) as int))"), F.expr("substring(follower, 1, cast(floor(char_length(text) / 4) as int))"))
-    forms = rows.select("doc_id", F.char_length("text").cast("long").alias("n_chars"), edit.alias("edited"), canonical(F.col("text")).alias("own"), canonical(F.col("follower")).alias("after"))
-    forms = forms.withColumn("changed", canonical(F.col("edited")))
-    out = forms.select("doc_id", "n_chars", F.sha2(F.col("edited").cast("binary"), 256).alias("edited_sha256"), *[c for k in ("own", "after", "changed") for c in (wide_hash(F.col(k)).alias(f"h_{k}"), F.sha2(F.col(k).cast("binary"), 256).alias(f"s_{k}"))])
+    docs = docs.withColumn("key", _row_key(F.col("doc_id"), F.col("text")))
+    digest = lambda c: F.sha2(F.col(c).cast("binary"), 256)
+    prints = docs.withColumn("form", canonical(F.col("text"))).select("doc_id", "key", F.char_length("text").alias("n"), wide_hash(F.col("form")).alias("h_own"), digest("form").alias("s_own"))
+    keys = scratch.keep(with_next(scratch.keep(prints.distinct(), "print-hashes"), scratch), "print-next")
+    scratch.drop("print-hashes", "key-ranges")
+    after = keys.select(F.col("key").alias("next_key"), F.col("h_own").alias("h_after"), F.col("s_own").alias("s_after"))
+    asked = keys.join(after, "next_key").withColumn("need", F.floor(F.col("n") / 4).cast("int"))
+    texts = docs.select("key", "text")
+    # the follower's first code points, on their way to the document before it
+    heads = texts.join(asked.select("next_key", F.struct("key", "doc_id", "n", "need", "next_key", "h_own", "s_own", "h_after", "s_after").alias("to")), F.col("key") == F.col("next_key"))
+    heads = heads.select("to.*", F.substring("text", F.lit(1), F.col("to.need")).alias("head")).dropDuplicates(["key"])
+    both = texts.join(heads, "key").withColumn("edited", _edit(F.col("text"), F.col("head"))).withColumn("changed", canonical(F.col("edited")))
+    rows = both.select(
+        "key", "doc_id", F.col("n").cast("long").alias("n_chars"), "need", "next_key", digest("edited").alias("edited_sha256"), "h_own", "s_own", "h_after", "s_after",
+        wide_hash(F.col("changed")).alias("h_changed"), digest("changed").alias("s_changed"), (F.col("edited") == F.col("text")).alias("unchanged"),
+    )
+    rows = scratch.keep(rows, "print-rows")
+    scratch.drop("print-next")
+    odd = _compared(texts, rows, scratch)
+    out = rows
     for k in ("own", "after", "changed"):
         o = odd.select(F.col("hash").alias(f"h_{k}"), F.col("form_sha256").alias(f"s_{k}"), F.col("ordinal").alias(f"o_{k}"))
         out = out.join(o, [f"h_{k}", f"s_{k}"], "left").withColumn(f"f_{k}", _suffixed(F.col(f"h_{k}"), F.col(f"o_{k}")))

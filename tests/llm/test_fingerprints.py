@@ -19,11 +19,14 @@ def form(t):
 
 
 def brute(docs):
-    order = sorted(docs, key=lambda d: (d[0] is not None, d[0] or 0, d[1] or ""))
+    key = lambda d: hashlib.sha256(f"{'' if d[0] is None else d[0]}|{d[1] or ''}".encode()).digest()
+    rank = lambda d: (d[0] is not None, d[0] or 0, key(d))
+    order = sorted({key(d): d for d in docs}.values(), key=rank)
+    place = {key(d): k for k, d in enumerate(order)}
     out = []
-    for k, (i, t) in enumerate(order):
-        t = t or ""
-        nxt = order[(k + 1) % len(order)][1] or ""
+    for d in docs:
+        i, t = d[0], d[1] or ""
+        nxt = order[(place[key(d)] + 1) % len(order)][1] or ""
         q = len(t) // 4
         e = t[: len(t) - q] + nxt[:q]
         out.append((str(i), len(t), hashlib.sha256(e.encode()).hexdigest(), float(form(t) == form(e)), float(form(t) == form(nxt))))
@@ -40,6 +43,35 @@ def test_edits_and_order(spark, gap):
     assert got == brute(docs)
 
 
+def test_many_rows_of_one_and_of_no_id(spark):
+    docs = [(None, f"text {i % 40} {'z' * (i % 7)}") for i in range(200)] + [(5, "same text here")] * 60 + [(5, f"other {i}") for i in range(30)] + [(6, None), (6, "")]
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(3)
+    got = sorted((str(r.doc_id), r.n_chars, r.edited_sha256, r.near_edited, r.near_next) for r in P.edited_texts(df).collect())
+    assert got == brute(docs)
+
+
+def test_equal_hashes_of_own_and_edited_forms_are_told_apart(spark, monkeypatch):
+    monkeypatch.setattr(P, "wide_hash", lambda c: F.substring(F.md5(c.cast("binary")), 1, 1))
+    rnd = random.Random(8)
+    docs = [(i, "".join(rnd.choice("ab ") for _ in range(rnd.randrange(9)))) for i in range(120)]
+    rows = {r.doc_id: r for r in P.edited_texts(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    prints = {}
+    for k, (i, t) in enumerate(docs):
+        e = t[: len(t) - len(t) // 4] + docs[(k + 1) % len(docs)][1][: len(t) // 4]
+        prints.setdefault(rows[i].fingerprint, set()).add(form(t))
+        prints.setdefault(rows[i].edited_fingerprint, set()).add(form(e))
+    forms = {f for x in prints.values() for f in x}
+    assert all(len(x) == 1 for x in prints.values()) and len(forms) == len(prints) > 16
+
+
+@pytest.mark.parametrize("limit", [0, P.BROADCAST_BYTES])
+def test_keys_broadcast_or_not(spark, monkeypatch, limit):
+    monkeypatch.setattr(P, "BROADCAST_BYTES", limit)
+    docs = [(i, "copy of one" if i % 3 else f"own {i}") for i in range(60)]
+    got = sorted((str(r.doc_id), r.n_chars, r.edited_sha256, r.near_edited, r.near_next) for r in P.edited_texts(spark.createDataFrame(docs, "doc_id long, text string")).collect())
+    assert got == brute(docs)
+
+
 def test_canonical_forms(spark):
     texts = ["", "  A\tb\n\nC ", "éa", "éa", "ÉA", "ﬁn", "fin", "Ａ１", "a1", "Straße", "STRASSE", "x y", "x y", "Ⅷ", "viii", "가", "가"]
     df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
