@@ -5,14 +5,16 @@ residue, so for any two positions there is a shift below v that puts both on the
 cover.  Two equal runs of 50 words therefore contain, at the same shift, an
 anchor of 50 - v + 1 words that starts on a cover position of *both* documents:
 only those positions are hashed (6 of 31 here).  Anchors that occur in two or
-more documents are then extended: every window that holds such an anchor is
-hashed whole, and a window goes when its hash also starts in a document with a
-smaller id.
+more documents are then extended: every window that holds such an anchor gets a
+128-bit cryptographic digest of its words, and goes when that digest also starts
+in a document with a smaller id.  Anchors only propose, so their 64-bit hashes
+need no check; what removes words is the digest.
 
-Both look-ups are an aggregate (combined before the shuffle) joined back by hash,
-so a passage shared by a third of all documents is split by the engine's skew
-handling and pairs of documents are never formed.  Documents that equal an
-earlier one as a whole are settled by their digest alone.
+Both look-ups are an aggregate (combined before the shuffle), written and joined
+back by hash, so that both sides of the join are plain exchanges: a passage
+shared by a third of all documents is split by the engine's skew handling and
+pairs of documents are never formed.  Documents that equal an earlier one as a
+whole are settled by their digest alone.
 
 Nulls and ties: a null text has no words; a null id counts as smaller than every
 other and is returned as null; rows that repeat id and text get the same result;
@@ -62,7 +64,20 @@ def _anchor_rows(width: int):
 
 
 def _window_rows(width: int):
-    """Hashes of the windows that hold a shared anchor; input (id, dg, text, anchors)."""
+    """Digests of the windows that hold a shared anchor; input (id, dg, text, anchors)."""
+
+    def digests(buf, s, e, first, at, owner):
+        out, now = [], -1
+        for p, d in zip(at.tolist(), owner.tolist(), strict=True):
+            if d != now:
+                now, lo = d, first[d]
+                a, b = s[lo : first[d + 1]], e[lo : first[d + 1]]
+                line = b" ".join(buf[x:y].tobytes() for x, y in zip(a.tolist(), b.tolist(), strict=True))
+                ends = np.cumsum(b - a + 1)
+                begins = (ends - (b - a + 1)).tolist()
+                ends = (ends - 1).tolist()
+            out.append(hashlib.blake2b(line[begins[p - lo] : ends[p - lo + width - 1]], digest_size=16).digest())
+        return np.frombuffer(b"".join(out), np.int64).reshape(-1, 2)
 
     def run(batches):
         for batch in batches:
@@ -70,7 +85,6 @@ def _window_rows(width: int):
             for lo, hi, buf, offs in pieces(batch.column(2)):
                 s, e, first = word_bounds(buf, offs)
                 n = np.diff(first)
-                h = span_hashes(buf, s, e)
                 part = lists.slice(lo, hi - lo)
                 pos = part.flatten().to_numpy(zero_copy_only=False).astype(np.int64)
                 size = part.value_lengths().fill_null(0).to_numpy(zero_copy_only=False).astype(np.int64)
@@ -84,9 +98,10 @@ def _window_rows(width: int):
                 np.add.at(mark, first[:-1][d[ok]] + b[ok], -1)
                 at = np.flatnonzero(np.cumsum(mark[:-1]) > 0)
                 owner = np.searchsorted(first, at, "right") - 1
+                h = digests(buf, s, e, first, at, owner)
                 yield pa.RecordBatch.from_arrays(
-                    [pa.array(window_hashes(h, width, at).view(np.int64)), batch.column(0).take(pa.array(lo + owner)), batch.column(1).take(pa.array(lo + owner)), pa.array((at - first[owner]).astype(np.int32))],
-                    names=["h", "id", "dg", "pos"],
+                    [pa.array(h[:, 0]), pa.array(h[:, 1]), batch.column(0).take(pa.array(lo + owner)), batch.column(1).take(pa.array(lo + owner)), pa.array((at - first[owner]).astype(np.int32))],
+                    names=["h", "g", "id", "dg", "pos"],
                 )
 
     return run
@@ -137,19 +152,22 @@ def repeated_passages(docs: DataFrame, *, id_col: str = "doc_id", text_col: str
     prints = rows.groupBy("dg", F.md5(F.col("text").cast("binary")).alias("m")).agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high")
     prints = scratch.keep(prints.groupBy("dg").agg(F.max("low").alias("low"), F.count(F.lit(1)).alias("n")).where("n = 1").drop("n"), "sub-copies")
     anchors = rows.select("id", "dg", "text").mapInArrow(_anchor_rows(width), "h long, id long, dg long, pos int")
+    # no anchors of copies that go whole
+    anchors = anchors.join(prints, "dg", "left").where("low is null or id <= low").drop("low")
+    anchors = scratch.keep(anchors, "sub-anchors")
     # texts that differ under one id are documents of that id: no smaller id, nothing goes
-    shared = anchors.groupBy("h").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high").select("h")
-    held = anchors.join(shared, "h", "left_semi").groupBy("id", "dg").agg(F.collect_list("pos").alias("anchors"))
-    held = held.join(prints, "dg", "left").where("low is null or id <= low").drop("low")
-    held = scratch.keep(held, "sub-anchors")
-    texts = rows.join(held.hint("shuffle_hash"), ["id", "dg"]).select("id", "dg", "text", "anchors")
-    windows = scratch.keep(texts.mapInArrow(_window_rows(width), "h long, id long, dg long, pos int"), "sub-windows")
-    scratch.drop("sub-anchors")
-    least = windows.groupBy("h").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high").drop("high")
-    starts = windows.join(least, "h").where("id > low").select("id", "dg", "pos").distinct().groupBy("id", "dg").agg(F.collect_list("pos").alias("starts"))
+    shared = scratch.keep(anchors.groupBy("h").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high").select("h"), "sub-shared")
+    held = scratch.keep(anchors.join(shared, "h", "left_semi").groupBy("id", "dg").agg(F.collect_list("pos").alias("anchors")), "sub-held")
+    scratch.drop("sub-anchors", "sub-shared")
+    texts = rows.join(held, ["id", "dg"]).select("id", "dg", "text", "anchors")
+    windows = scratch.keep(texts.mapInArrow(_window_rows(width), "h long, g long, id long, dg long, pos int"), "sub-windows")
+    scratch.drop("sub-held")
+    least = windows.groupBy("h", "g").agg(F.min("id").alias("low"), F.max("id").alias("high")).where("low < high").drop("high")
+    least = scratch.keep(least, "sub-least")
+    starts = windows.join(least, ["h", "g"]).where("id > low").select("id", "dg", "pos").distinct().groupBy("id", "dg").agg(F.collect_list("pos").alias("starts"))
     starts = scratch.keep(starts, "sub-starts")
-    scratch.drop("sub-windows")
-    final = rows.join(starts.hint("shuffle_hash"), ["id", "dg"], "left").join(prints, "dg", "left")
+    scratch.drop("sub-windows", "sub-least")
+    final = rows.join(starts, ["id", "dg"], "left").join(prints, "dg", "left")
     final = final.select("id", "text", F.coalesce(F.col("id") > F.col("low"), F.lit(False)).alias("whole"), "starts")
     out = final.mapInArrow(_cut_rows(width), "id long, n_words long, n_removed long, kept_sha256 string, spans array<int>")
     return out.withColumn("doc_id", F.when(F.col("id") != NULL_ID, F.col("id"))).select("doc_id", "n_words", "n_removed", "kept_sha256", "spans")
