@@ -1,11 +1,14 @@
 """Shared scratch tables: the lineage cuts of the iterative and multi-pass operators.
 
-Everything goes to the folder the cluster names in ``spark.checkpoint.dir``;
-only where that is unset (tests, a laptop) is a folder of our own set.
+Everything goes to the folder the cluster names in ``spark.checkpoint.dir``.
+Only a session whose executors are threads of the driver (tests, a laptop) gets
+a folder of our own where none is set; on a cluster that is an error, since
+executors would each write to a disk of their own.
 """
 
 from __future__ import annotations
 
+import re
 import tempfile
 import uuid
 
@@ -19,6 +22,8 @@ def shared_dir(spark: SparkSession) -> str:
         held = spark.sparkContext._jsc.sc().getCheckpointDir()
         if held.isDefined():
             named = held.get()
+        elif not re.fullmatch(r"local(\[[^]]*\])?", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         else:
             named = "file://" + tempfile.mkdtemp(prefix="nestagg-shared-")
             spark.sparkContext.setCheckpointDir(named)
