@@ -14,7 +14,6 @@ from ..plans import batch as B
 from ..plans import views as V
 from ..sources.catalog import MULT, FeatureQuery
 from . import fm
-from . import params as P
 from .features import scaling_of, standardize
 
 
@@ -61,48 +60,66 @@ def numpy_bgd(rows, features: tuple[str, ...], label: str, w_lin, w_fac, *, lear
     return w_lin, w_fac
 
 
-def _gradients(q: DataFrame, features, label, w_lin, w_fac, which: str, labelled: bool) -> np.ndarray:
-    """One scan: the sums of one update, with the linear-in-rank form of the prediction."""
-    model = fm.Model(tuple(features), w_lin, w_fac)
-    x = {f: F.col(f).cast("double") for f in features}
-    e = fm.prediction(model, x) - (F.col(label).cast("double") if labelled else F.lit(0.0))
-    r = w_fac.shape[1]
-    df = q.withColumn("e", F.col(MULT) * e)
-    if which == "lin":
-        aggs = [F.sum(F.col("e") * x[f]) for f in features]
+def _scan(q: DataFrame, model: fm.Model, labelled: bool, update: str, printed: bool = False) -> tuple[float, np.ndarray]:
+    """(count, sums) of one scan: the ``linear`` or ``factors`` update, or half the squared residuals (``loss``).
+
+    Predictions have the form that is linear in features times rank; features without pairs have factors of zero.
+    """
+    x = {f: F.col(f).cast("double") for f in model.features}
+    fac, r = model.w_fac, model.w_fac.shape[1]
+    error = fm.prediction(model, x) - (F.col(model.label).cast("double") if labelled else F.lit(0.0))
+    df = q.withColumn("e", error)
+    e = F.col(MULT) * F.col("e")
+    if update == "loss":
+        aggs = [F.sum(e * F.col("e") / 2)]
+    elif update == "linear":
+        aggs = [F.sum(e * x[f]) for f in model.features]
+    elif printed:  # every latent dimension gets the same step, without the other feature's factor
+        paired = [f for i, f in enumerate(model.features) if fac[i].any()]
+        df = df.withColumn("all", sum((x[f] for f in paired), F.lit(0.0)))
+        aggs = [F.sum(e * x[f] * (F.col("all") - x[f])) if f in paired else F.sum(F.lit(0.0)) for f in model.features for _ in range(r)]
     else:
-        df = df.select("*", *[sum((F.lit(float(w_fac[i, k])) * x[f] for i, f in enumerate(features)), F.lit(0.0)).alias(f"s{k}") for k in range(r)])
-        aggs = [F.sum(F.col("e") * x[f] * (F.col(f"s{k}") - F.lit(float(w_fac[i, k])) * x[f])) for i, f in enumerate(features) for k in range(r)]
+        df = df.select("*", *[sum((F.lit(float(fac[i, k])) * x[f] for i, f in enumerate(model.features)), F.lit(0.0)).alias(f"s{k}") for k in range(r)])
+        aggs = [F.sum(e * x[f] * (F.col(f"s{k}") - F.lit(float(fac[i, k])) * x[f])) for i, f in enumerate(model.features) for k in range(r)]
     row = df.agg(F.sum(MULT).alias("n"), *[a.alias(f"a{i}") for i, a in enumerate(aggs)]).first()
-    n = float(row["n"] or 1)
-    return np.array([float(row[f"a{i}"] or 0) for i in range(len(aggs))]) / n
+    return float(row["n"] or 0), np.array([float(row[f"a{i}"] or 0) for i in range(len(aggs))])
 
 
 def iterate_over_join(
-    query: FeatureQuery, *, rank: int = 4, scale: bool = True, init: str = "hash", given=None, seed: int = 1, learning_rate: float = 0.1, max_iter: int = 10, l2: float = 0.0, cache: bool = False,
-    update_order: str = "sequential", no_pairs: tuple[str, ...] = (), target: str | None = "label", **_,
+    query: FeatureQuery, *, rank: int = 4, scale: bool = True, init: str = "hash", given=None, seed: int = 1, learning_rate: float = 0.1, max_iter: int = 100, tol: float | None = None, l2: float = 0.0,
+    normalize: str = "count", update_order: str = "sequential", omega_gradient: str = "exact", keep_history: bool = False, no_pairs: tuple[str, ...] = (), target: str | None = "label", cache: bool = False,
 ) -> fm.Model:
     """The program before any rewriting: the join is scanned in every iteration (twice where the second update sees
-    the first one's result).  State is a few numbers on the driver."""
+    the first one's result).  State is a few numbers on the driver.  Options and their defaults are ``fm.descend``'s."""
+    fm.check_options(update_order, omega_gradient, normalize)
     scaling = None
     if scale:
         query, scaling = standardize(query, scaling_of(query))
-    if no_pairs:
-        raise ValueError("features without pairs need the moment strategy")
     q = query.joined()
     if cache:
         q = q.persist()
-    w_lin, w_fac = P.init(len(query.features), rank, init, seed, given)
+    w_lin, w_fac = fm.start(query.features, rank, init, seed, given, no_pairs)
+    free = np.array([f not in no_pairs for f in query.features], float)[:, None]
     labelled = target is not None and query.label is not None
-    for _i in range(max_iter):
-        new = w_lin - learning_rate * (_gradients(q, query.features, query.label, w_lin, w_fac, "lin", labelled) + l2 * w_lin)
+    model = lambda a, b: fm.Model(query.features, a, b, None, query.label)
+    share = lambda n: 1 / max(n, 1) if normalize == "count" else 1.0
+    history, done = [], 0
+    for done in range(1, max_iter + 1):  # noqa: B007
+        n, g = _scan(q, model(w_lin, w_fac), labelled, "linear")
+        new_lin, new_fac = w_lin - learning_rate * (g * share(n) + l2 * w_lin), w_fac
         if rank:
-            g = _gradients(q, query.features, query.label, new if update_order == "sequential" else w_lin, w_fac, "fac", labelled)
-            w_fac = w_fac - learning_rate * (g.reshape(w_fac.shape) + l2 * w_fac)
-        w_lin = new
+            n, g = _scan(q, model(new_lin if update_order == "sequential" else w_lin, w_fac), labelled, "factors", omega_gradient == "as_printed")
+            new_fac = w_fac - learning_rate * (g.reshape(w_fac.shape) * share(n) * free + l2 * w_fac)
+        change = max(np.abs(new_lin - w_lin).max(initial=0), np.abs(new_fac - w_fac).max(initial=0))
+        w_lin, w_fac = new_lin, new_fac
+        if keep_history:
+            n, g = _scan(q, model(w_lin, w_fac), True, "loss")
+            history.append(float(g[0] * share(n)))
+        if tol is not None and change < tol:
+            break
     if cache:
         q.unpersist()
-    return fm.Model(query.features, w_lin, w_fac, scaling, query.label, [], max_iter)
+    return fm.Model(query.features, w_lin, w_fac, scaling, query.label, history, done)
 
 
 def mllib_linreg(query: FeatureQuery, fit_intercept: bool = False):
@@ -114,15 +131,43 @@ def mllib_linreg(query: FeatureQuery, fit_intercept: bool = False):
     return LinearRegression(featuresCol="x", labelCol=query.label, weightCol="w", fitIntercept=fit_intercept, solver="normal").fit(q)
 
 
-def mllib_fm(query: FeatureQuery, rank: int, max_iter: int = 50, step: float = 0.1):
-    """The engine's factorization machine; its loss scaling and start differ, so losses are compared, not parameters."""
+def mllib_fm(query: FeatureQuery, rank: int, max_iter: int = 50, step: float = 0.1, rows: DataFrame | None = None):
+    """The engine's factorization machine over the materialised relation (``rows``, where a table of it is at hand);
+    its start and step rule differ, so losses are compared, not parameters."""
     from pyspark.ml.feature import VectorAssembler
     from pyspark.ml.regression import FMRegressor
 
-    q = VectorAssembler(inputCols=list(query.features), outputCol="x").transform(query.joined().select(*query.variables))
+    rows = query.joined() if rows is None else rows
+    q = VectorAssembler(inputCols=list(query.features), outputCol="x").transform(rows.select(*query.variables))
     return FMRegressor(featuresCol="x", labelCol=query.label, factorSize=rank, solver="gd", miniBatchFraction=1.0, fitIntercept=False, maxIter=max_iter, stepSize=step, seed=1).fit(q)
 
 
+def two_step_batch(query: FeatureQuery, batch: list[B.Monomial], path: str) -> DataFrame:
+    """(monomial, value) over the training relation as a stored table."""
+    q = two_step(query, path)
+    aggs = [F.coalesce(F.sum(F.expr(" * ".join([f"cast({MULT} as double)", *[f"cast(`{v}` as double)" for v, e in m for _ in range(e)]]))), F.lit(0.0)).alias(f"m{i}") for i, m in enumerate(batch)]
+    return V.to_long(q.agg(*aggs), batch)
+
+
+def squared_error(rows: DataFrame, prediction, label: str) -> float:
+    """Mean of the squared residuals."""
+    return float(rows.agg(F.avg((prediction - F.col(label)) * (prediction - F.col(label)))).first()[0] or 0.0)
+
+
+def compare_fm(query: FeatureQuery, path: str, rank: int = 2, max_iter: int = 20) -> DataFrame:
+    """(learner, mse): the mainstream route, which stores the training relation and hands it to the engine's learner,
+    against the moment program, on the same standardised rows and iterations; ``constant`` predicts the mean."""
+    scaled, _ = standardize(query, scaling_of(query))
+    rows = two_step(scaled, path)
+    theirs = mllib_fm(scaled, rank, max_iter, rows=rows)
+    from pyspark.ml.feature import VectorAssembler
+
+    guess = theirs.transform(VectorAssembler(inputCols=list(query.features), outputCol="x").transform(rows))
+    ours = fm.fit(scaled, rank=rank, scale=False, learning_rate=0.1, max_iter=max_iter)
+    found = [("constant", squared_error(rows, F.lit(0.0), query.label)), ("two_step_mllib", squared_error(guess, F.col("prediction"), query.label)), ("moments", squared_error(rows, fm.prediction(ours), query.label))]
+    return rows.sparkSession.createDataFrame(found, "learner string, mse double")
+
+
 # --- the ladder between the program as written and the default method ------
 
 

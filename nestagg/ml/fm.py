@@ -70,13 +70,23 @@ def loss(m: Moments, w_lin: np.ndarray, w_fac: np.ndarray, pairs: np.ndarray | N
     return 0.5 * float(out)
 
 
+def check_options(update_order: str, omega_gradient: str, normalize: str) -> None:
+    if update_order not in ("sequential", "simultaneous") or omega_gradient not in ("exact", "as_printed") or normalize not in ("count", "none"):
+        raise ValueError("unknown option of the descent")
+
+
+def start(features: tuple[str, ...], rank: int, init: str, seed: int, given: tuple | None, no_pairs: tuple[str, ...]) -> tuple[np.ndarray, np.ndarray]:
+    """First parameters; a feature without pairs has factors of zero, and keeps them."""
+    w_lin, w_fac = P.init(len(features), rank, init, seed, given)
+    return w_lin, w_fac * np.array([f not in no_pairs for f in features], float)[:, None]
+
+
 def descend(
     m: Moments, w_lin: np.ndarray, w_fac: np.ndarray, *, learning_rate: float = 0.1, max_iter: int = 100, tol: float | None = None, l2: float = 0.0, normalize: str = "count",
     update_order: str = "sequential", omega_gradient: str = "exact", labelled: bool = True, pairs: np.ndarray | None = None, keep_history: bool = False,
 ) -> tuple[np.ndarray, np.ndarray, int, list[float]]:
     """The loop: it reads the tensors, never the data."""
-    if update_order not in ("sequential", "simultaneous") or omega_gradient not in ("exact", "as_printed") or normalize not in ("count", "none"):
-        raise ValueError("unknown option of the descent")
+    check_options(update_order, omega_gradient, normalize)
     n, r = w_fac.shape
     pairs = np.ones((n, n)) if pairs is None else pairs
     off = (1 - np.eye(n)) * pairs
@@ -111,7 +121,8 @@ def fit(
     no_pairs: tuple[str, ...] = (), max_entries: int = 20000, **descent,
 ) -> Model:
     """Train over the query's join.  ``strategy='auto'`` takes the moments where the batch is small enough, else a scan
-    of the join in each iteration; every name of ``plans.views.STRATEGIES`` forces the moments that way."""
+    of the join in each iteration, with the same options and the same model; every name of ``plans.views.STRATEGIES``
+    forces the moments that way."""
     n = len(query.features)
     if strategy == "auto" and n**4 // 24 + n**3 > max_entries:
         from .baselines import iterate_over_join
@@ -122,7 +133,7 @@ def fit(
     if scale:
         query, scaling = standardize(query, scaling_of(query, **how))
     m = compute(query, "fm", **how)
-    w_lin, w_fac = P.init(n, rank, init, seed, given)
+    w_lin, w_fac = start(query.features, rank, init, seed, given, no_pairs)
     w_lin, w_fac, k, history = descend(m, w_lin, w_fac, labelled=target is not None and query.label is not None, pairs=pair_mask(query.features, no_pairs), **descent)
     return Model(query.features, w_lin, w_fac, scaling, query.label, history, k)
 

@@ -4,8 +4,9 @@
 shuffled one beyond.  ``sorted``: both sides sorted by key and merged, which
 spills safely at any size.  ``tree``: an ordered dictionary of two levels,
 separators on top and leaves sorted by key below; both sides find their leaf by
-the separators and meet leaf by leaf, in order.  ``auto``: the engine's cost
-model with run-time statistics.
+the separators and meet leaf by leaf, in order.  ``auto``: ``choose`` decides by
+how the view is stored and by its size, and where the size is not known to be
+small, the engine's cost model does with run-time statistics.
 """
 
 from __future__ import annotations
@@ -15,6 +16,8 @@ from pyspark.sql import functions as F
 
 KINDS = ("auto", "hash", "tree", "sorted")
 BROADCAST_BYTES = 32 << 20
+#: Times that rows may take more bytes in memory than in their files.
+COMPRESSION = 16
 
 
 def estimated_bytes(df: DataFrame) -> int:
@@ -26,11 +29,17 @@ def fits_broadcast(df: DataFrame, limit: int = BROADCAST_BYTES) -> bool:
     return estimated_bytes(df) <= limit
 
 
-def choose(view: DataFrame, *, stored_sorted: bool = False, limit: int = BROADCAST_BYTES) -> str:
-    """A layout for a view: merge what is stored sorted by key, hash what is small, sort the rest."""
+def estimated_rows(df: DataFrame) -> int:
+    """Rows by file sizes and column widths, without a job; what compression saves is counted as missing rows."""
+    return max(1, estimated_bytes(df) // (8 + df._jdf.schema().defaultSize()))
+
+
+def choose(rows: int, columns: int, *, stored_sorted: bool = False, limit: int = BROADCAST_BYTES) -> str:
+    """A layout for a view of about so many rows and columns: merge what is stored sorted by key, hash what is small
+    even if its files were compressed well, and leave the rest to statistics at run time."""
     if stored_sorted:
         return "sorted"
-    return "hash" if fits_broadcast(view, limit) else "sorted"
+    return "hash" if rows * (8 + 8 * columns) * COMPRESSION <= limit else "auto"
 
 
 def arrange(view: DataFrame, key: tuple[str, ...], kind: str = "auto", limit: int = BROADCAST_BYTES) -> DataFrame:
@@ -52,5 +61,12 @@ def separators(view: DataFrame, key: str, leaves: int = 64) -> list:
 
 
 def leaf(key: Column, cuts: list) -> Column:
-    """The leaf that holds a key: how many separators are at or below it."""
-    return F.size(F.filter(F.array(*[F.lit(c) for c in cuts]), lambda c: c <= key)) if cuts else F.lit(0)
+    """The leaf that holds a key (how many separators are at or below it), found by halving: six comparisons for 64 leaves."""
+
+    def half(lo: int, hi: int) -> Column:
+        if lo == hi:
+            return F.lit(lo)
+        mid = (lo + hi) // 2
+        return F.when(key < F.lit(cuts[mid]), half(lo, mid)).otherwise(half(mid + 1, hi))
+
+    return half(0, len(cuts))

@@ -10,9 +10,11 @@ Strategies, each a step of the same ladder and all with equal results:
 ``join``            the join in full, then one aggregate
 ``pushed_unfused``  views of its own for each aggregate
 ``pushed``          fused views, all joined to a node's rows before one aggregate
-``trie``            a node's children one after another, summing away what the
-                    children still to come do not need, so the work of an outer
-                    level is done once for each of its keys
+``trie``            a node's children one after another, the one of most keys first,
+                    summing away what the children still to come do not need, so
+                    the work of an outer level is done once for each of its keys;
+                    a level whose keys are about as many as its rows is left out,
+                    and the next child joins the rows as they are
 ``trie_explicit``   as ``trie``, after nesting the node's rows by all join attributes
 """
 
@@ -29,6 +31,10 @@ from . import layout as L
 
 STRATEGIES = ("trie", "trie_explicit", "pushed", "pushed_unfused", "join")
 EXACT = "decimal(38,0)"
+#: A level of a trie is summed where it has at most one key for so many rows.
+REDUCES = 4
+#: Monomials of one aggregate; a wider batch is computed in parts.
+WIDTH = 1000
 
 
 # Expressions are built as SQL text and parsed once each: a batch of hundreds of products would otherwise
@@ -77,8 +83,12 @@ def view_of(n: Node, batch: list[B.Monomial], strategy: str, layout: str, kind:
     shares = _shares(batch, below)
     rows = _rows(n, batch, groups, used)
     children = list(n.children)
+    many = {c.name: L.estimated_rows(c.frame.select(*c.key)) for c in children}
     if order:
         children.sort(key=lambda c: order.index(c.name) if c.name in order else len(order))
+    elif strategy == "trie":
+        children.sort(key=lambda c: -many[c.name])
+    own_rows = L.estimated_rows(n.frame.select(*sorted({a for c in children for a in c.parent_key}))) if children else 0
     own_keys = [f"k:{c}" for c in n.key]
     local = {f: f"`f:{f}`" for f in n.features if f in used}
     #: features whose value is a join column of this node: they can wait for a later level
@@ -86,11 +96,11 @@ def view_of(n: Node, batch: list[B.Monomial], strategy: str, layout: str, kind:
     group_cols = [c for c in rows.columns if c.startswith("g:")]
     nested = strategy in ("trie", "trie_explicit") and bool(children)
 
-    def level(df, done_before, names_before, waiting_before, child, child_names, child_vars, keys, tag, last):
-        """One aggregate: previous columns x local features due now x the child's columns."""
+    def level(df, done_before, names_before, waiting_before, joined, keys, tag, last):
+        """One aggregate: previous columns x local features due now x the columns of the children joined since."""
         waiting = {f for f in waiting_before if not last and f in resident and f"k:{resident[f]}" in keys}
         due = {f for f in waiting_before if f not in waiting}
-        done = done_before | due | child_vars
+        done = done_before | due | {x for _, vs in joined for x in vs}
         target = _shares(batch, done)
         cols = {f: f"`k:{resident[f]}`" if names_before is not None and f in resident else local[f] for f in due}
         names = _names(target, tag)
@@ -98,7 +108,7 @@ def view_of(n: Node, batch: list[B.Monomial], strategy: str, layout: str, kind:
         aggs = []
         for m in target:
             prev = base if names_before is None else names_before[B.restrict(m, done_before)]
-            part = _times(prev, _local(B.restrict(m, due), cols, kind), child_names[B.restrict(m, child_vars)] if child is not None else None)
+            part = _times(prev, _local(B.restrict(m, due), cols, kind), *[names_of[B.restrict(m, vs)] for names_of, vs in joined])
             aggs.append(_sum(part, kind, names[m]))
         out = df.groupBy(*[F.col(f"`{k}`") for k in keys]).agg(*aggs) if keys else df.agg(*aggs)
         return out, done, names, waiting
@@ -115,7 +125,8 @@ def view_of(n: Node, batch: list[B.Monomial], strategy: str, layout: str, kind:
             cuts = L.separators(v, f"c{i}:k:{ch.key[0]}")
             v = v.withColumn(f"c{i}:leaf", L.leaf(F.col(f"`c{i}:k:{ch.key[0]}`"), cuts))
             on.insert(0, L.leaf(F.col(f"`k:{ch.parent_key[0]}`"), cuts) == F.col(f"`c{i}:leaf`"))
-        v = L.arrange(v, tuple(f"`c{i}:k:{b}`" for b in ch.key), layout)
+        kind_of = L.choose(many[ch.name], len(v.columns), stored_sorted=ch.stored_sorted) if layout == "auto" else layout
+        v = L.arrange(v, tuple(f"`c{i}:k:{b}`" for b in ch.key), kind_of)
         return df.join(v, on)
 
     waiting = set(local)
@@ -142,17 +153,33 @@ def view_of(n: Node, batch: list[B.Monomial], strategy: str, layout: str, kind:
     df, done, names = rows, set(), None
     if strategy == "trie_explicit":
         keys = sorted({*own_keys, *group_cols, *[f"k:{c}" for ch in children for c in ch.parent_key]})
-        df, done, names, waiting = level(df, done, names, waiting, None, None, set(), keys, "t", False)
+        df, done, names, waiting = level(df, done, names, waiting, [], keys, "t", False)
+    held_names: list[tuple[dict, set]] = []  # children joined since the last level
     for i, (ch, v, cnames, gs) in enumerate(views):
         df = attach(df, i, ch, v)
         group_cols = [*group_cols, *gs]
+        held_names.append((cnames, ch.subtree()))
         last = i == len(views) - 1
-        rest = {f"k:{c}" for later, *_ in views[i + 1 :] for c in later.parent_key}
+        later = [c for c, *_ in views[i + 1 :]]
+        rest = {f"k:{c}" for x in later for c in x.parent_key}
+        if strategy == "trie" and not last and not _reduces([*later, *([n] if own_keys else [])], many, own_rows, group_cols):
+            continue
         keys = list(dict.fromkeys([*own_keys, *group_cols, *sorted(rest)]))
-        df, done, names, waiting = level(df, done, names, waiting, v, cnames, ch.subtree(), keys, "v" if last else f"l{i}", last)
+        df, done, names, waiting = level(df, done, names, waiting, held_names, keys, "v" if last else f"l{i}", last)
+        held_names = []
     return df, {m: names[m] for m in shares}, group_cols
 
 
+def _reduces(keyed_by: list[Node], many: dict[str, int], rows: int, group_cols: list[str]) -> bool:
+    """Whether the keys that meet these nodes are far fewer than the rows, as far as sizes tell."""
+    if group_cols or any(x.name not in many for x in keyed_by):
+        return True
+    keys = 1
+    for x in keyed_by:
+        keys *= many[x.name]
+    return keys * REDUCES <= rows
+
+
 def rows_columns(df: DataFrame) -> set[str]:
     return {c[2:] for c in df.columns if c.startswith("k:")}
 
@@ -171,12 +198,24 @@ def _zeros(df: DataFrame, kind: str) -> DataFrame:
 
 
 def execute(
-    query: FeatureQuery, batch: list[B.Monomial], *, strategy: str = "trie", layout: str = "auto", exact: bool = False, group_by: tuple[str, ...] = (), order: list[str] | None = None
+    query: FeatureQuery, batch: list[B.Monomial], *, strategy: str = "trie", layout: str = "auto", exact: bool = False, group_by: tuple[str, ...] = (), order: list[str] | None = None, width: int = WIDTH
 ) -> DataFrame:
-    """One row with columns m0, m1, ... for the batch's monomials in order (one row a group with ``group_by``)."""
+    """One row with columns m0, m1, ... for the batch's monomials in order (one row a group with ``group_by``).
+
+    A batch of more than ``width`` monomials is computed in parts, so that no
+    aggregate outgrows the code generator; their rows are then put side by side.
+    """
     if strategy not in STRATEGIES:
         raise ValueError(f"strategy {strategy!r} is none of {STRATEGIES}")
     kind = EXACT if exact else "double"
+    if len(batch) > width:
+        parts, at = [], 0
+        for some in B.chunk(batch, width):
+            one = execute(query, some, strategy=strategy, layout=layout, exact=exact, group_by=group_by, order=order, width=width)
+            parts.append(one.select(*[F.col(g) for g in group_by], *[F.col(f"m{i}").alias(f"m{at + i}") for i in range(len(some))]))
+            at += len(some)
+        side = lambda a, b: a.join(b.toDF(*[f"p:{c}" if c in group_by else c for c in b.columns]), [a[g].eqNullSafe(F.col(f"`p:{g}`")) for g in group_by]).drop(*[f"p:{g}" for g in group_by])
+        return reduce(side if group_by else (lambda a, b: a.crossJoin(b)), parts)  # ungrouped parts are one row each
     if strategy == "join":
         return over_join(query, batch, kind, group_by)
     if strategy == "pushed_unfused":

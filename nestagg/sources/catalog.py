@@ -88,7 +88,8 @@ class Node:
 
     ``features`` maps a feature this node owns to its SQL expression; ``key`` are
     columns of this node that meet ``parent_key`` of the parent.  ``unique`` says
-    that ``key`` occurs once, which makes the node's view a plain projection.
+    that ``key`` occurs once, which makes the node's view a plain projection;
+    ``stored_sorted`` that its rows are stored bucketed and sorted by it.
     """
 
     name: str
@@ -99,6 +100,7 @@ class Node:
     children: list[Node] = field(default_factory=list)
     unique: bool = False
     mult: str | None = None
+    stored_sorted: bool = False
 
     def walk(self) -> Iterator[Node]:
         yield self

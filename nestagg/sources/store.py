@@ -7,6 +7,9 @@ any file system that Spark reaches will do; a view is a table of its own size.
 from __future__ import annotations
 
 import json
+import re
+import tempfile
+import uuid
 from dataclasses import asdict
 
 import numpy as np
@@ -17,6 +20,14 @@ from ..ml.fm import Model
 from ..ml.tensors import Moments
 
 
+def new_folder(spark: SparkSession, name: str) -> str:
+    """A path of our own in the folder that driver and executors share; only local sessions may have none."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if not named and not re.fullmatch(r"local(\[[^]]*\])?", spark.sparkContext.master):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
+    return f"{(named or 'file://' + tempfile.mkdtemp(prefix='nestagg-')).rstrip('/')}/nestagg/{name}-{uuid.uuid4().hex}"
+
+
 def _plain(x):
     return x.tolist() if isinstance(x, np.ndarray) else x
 

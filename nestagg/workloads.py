@@ -18,6 +18,7 @@ from .ml import baselines, features, fm, linreg, metrics, tensors
 from .plans import batch as B
 from .plans import views as V
 from .sources.catalog import MULT, FeatureQuery, Node, read_table
+from .sources.store import new_folder
 
 # (features, label, SQL select list in the features' order plus label, SQL FROM clause)
 SQL_QUERIES: dict[str, tuple[tuple[str, ...], str, dict[str, str], str]] = {
@@ -378,6 +379,15 @@ def _gram_wide(spark, sf_dir):
     return la.gram_wide(read_table(spark, sf_dir, "embeddings").select("vec_id", "embedding")).select("i", "j", F.round("val", 4).alias("val"))
 
 
+def _two_step(spark, sf_dir):
+    q = feature_query(spark, sf_dir, "h0e")
+    return baselines.two_step_batch(q, LADDER_BATCH(q), new_folder(spark, "training-relation"))
+
+
+def _fm_losses(spark, sf_dir):
+    return baselines.compare_fm(feature_query(spark, sf_dir, "h0e"), new_folder(spark, "training-relation"))
+
+
 _FM = lambda q: B.moments(q.features, 4, q.label, "fm")
 _ALL4 = lambda q: B.moments(q.features, 4, None, "all")
 
@@ -412,6 +422,8 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         **{f"layout_{k}": _moments("h0e", LADDER_BATCH, layout=k) for k in ("hash", "tree", "sorted")},
         **{f"ablation_{k}": _rung(k) for k in baselines.LADDER},
         "ablation_iterate_over_join": lambda s, d: param_rows(s, baselines.iterate_over_join(feature_query(s, d, "h0e"), rank=2, learning_rate=0.05, max_iter=3), "fm"),
+        "baseline_two_step": _two_step,
+        "baseline_fm_losses": _fm_losses,
         "linreg_bgd_h0e": _linreg("h0e", 0.3, 20),
         "linreg_bgd_h1": _linreg("h1", 0.3, 20),
         "linreg_normal_h0e": _linreg_normal("h0e"),
@@ -450,6 +462,7 @@ def oracle_sql() -> dict[str, str]:
         "mom_all_h0e": sql_batch("h0e", _ALL4(h("h0e"))),
         **{f"layout_{k}": ladder for k in ("hash", "tree", "sorted")},
         **{f"ablation_{k}": ladder for k in baselines.LADDER},
+        "baseline_two_step": ladder,
         "ablation_iterate_over_join": sql_fm("h0e", 2, 0.05, 3),
         "linreg_bgd_h0e": sql_linreg("h0e", 0.3, 20),
         "linreg_bgd_h1": sql_linreg("h1", 0.3, 20),

@@ -4,6 +4,7 @@ import itertools
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from nestagg.ml import baselines, features, fm, linreg, metrics, params, tensors
 from nestagg.plans import batch as B
@@ -250,3 +251,88 @@ def test_catalog_sources(spark, tmp_path):
     assert c.read("o", "orc", f"{tmp_path}/o").count() == 1
     c.relation("v", keys=("idx",))
     assert c.is_unique("v", ("idx",))
+
+
+def test_both_routes_of_a_fit_honour_every_option(spark):
+    q = W.feature_query(spark, SF, "h0e")
+    common = {"rank": 2, "learning_rate": 0.05, "max_iter": 3}
+    for options in (
+        {}, {"tol": 10.0}, {"l2": 0.1}, {"normalize": "none", "learning_rate": 1e-6}, {"update_order": "simultaneous"}, {"omega_gradient": "as_printed", "learning_rate": 0.005},
+        {"keep_history": True}, {"no_pairs": ("c",)}, {"no_pairs": ("c",), "omega_gradient": "as_printed", "learning_rate": 0.005}, {"target": None}, {"scale": False, "learning_rate": 1e-9},
+    ):
+        a = fm.fit(q, **{**common, **options})
+        b = fm.fit(q, max_entries=0, **{**common, **options})
+        assert np.allclose(a.w_lin, b.w_lin, rtol=1e-7, atol=1e-9) and np.allclose(a.w_fac, b.w_fac, rtol=1e-7, atol=1e-9), options
+        assert a.iterations == b.iterations and np.allclose(a.history, b.history, rtol=1e-7)
+    with pytest.raises(ValueError):
+        fm.fit(q, max_entries=0, normalize="sum")
+    with pytest.raises(TypeError):
+        fm.fit(q, max_entries=0, unknown=1)
+
+
+def test_a_wide_model_takes_the_scan_route(spark):
+    rng = np.random.default_rng(3)
+    fs = tuple(f"x{i}" for i in range(25))
+    rows = [[float(v) for v in r] for r in rng.normal(size=(40, 26))]
+    df = spark.createDataFrame(rows, ", ".join(f"{c} double" for c in (*fs, "y")))
+    q = FeatureQuery(Node("wide", df, {**{f: f for f in fs}, "y": "y"}), fs, "y")
+    given = (np.zeros(25), 0.1 * rng.normal(size=(25, 2)))
+    got = fm.fit(q, rank=2, scale=False, init="given", given=given, learning_rate=0.05, max_iter=2)
+    want = baselines.numpy_bgd(df.toPandas(), fs, "y", *given, learning_rate=0.05, max_iter=2)
+    assert np.allclose(got.w_lin, want[0]) and np.allclose(got.w_fac, want[1])
+
+
+def test_wide_batches_are_computed_in_parts(spark):
+    q = W.feature_query(spark, SF, "h0e")
+    batch = B.moments(q.features, 4, q.label, "fm")
+    whole = V.execute(q, batch).first()
+    for width in (1, 7, len(batch) - 1):
+        assert V.execute(q, batch[:20], width=width).first().asDict() == {f"m{i}": whole[i] for i in range(20)}
+    grouped = sorted(map(tuple, V.execute(q, batch[:9], group_by=("c",)).collect()))
+    assert sorted(map(tuple, V.execute(q, batch[:9], group_by=("c",), width=4).collect())) == grouped
+
+
+def test_order_and_levels_follow_sizes(spark):
+    for name in ("h1", "h2", "h3"):
+        q = W.feature_query(spark, SF, name)
+        batch = B.moments(q.features, 2, q.label, "linear")
+        want = V.execute(q, batch, strategy="join", exact=True).first()
+        assert V.execute(q, batch, exact=True).first() == want
+        assert V.execute(q, batch, exact=True, group_by=()).first() == want
+    plan = V.execute(W.feature_query(spark, SF, "h1"), [B.monomial("mo", "z")])._jdf.queryExecution().optimizedPlan().toString()
+    assert "k:l_partkey" not in "".join(x for x in plan.splitlines() if "Aggregate [" in x)
+
+
+def test_choice_of_a_layout():
+    assert L.choose(10, 3) == "hash" and L.choose(10**9, 3) == "auto" and L.choose(10**9, 3, stored_sorted=True) == "sorted"
+
+
+def test_leaves_by_halving(spark):
+    cuts = [3, 7, 7.5, 20]
+    got = spark.range(25).select(L.leaf(F.col("id"), cuts).alias("x")).collect()
+    assert [r.x for r in got] == [sum(c <= i for c in cuts) for i in range(25)]
+    assert spark.range(1).select(L.leaf(F.col("id"), []).alias("x")).first().x == 0
+
+
+def test_mainstream_baselines(spark):
+    from nestagg import workloads
+
+    got = {r.monomial: r.value for r in workloads.queries()["baseline_two_step"](spark, SF).collect()}
+    want = {r.monomial: r.value for r in workloads.queries()["ablation_trie"](spark, SF).collect()}
+    assert got.keys() == want.keys() and all(abs(got[k] - want[k]) <= 1e-9 * max(1, abs(want[k])) for k in want)
+    mse = {r.learner: r.mse for r in workloads.queries()["baseline_fm_losses"](spark, SF).collect()}
+    assert mse["moments"] <= mse["constant"] + 1e-9 and mse["moments"] <= mse["two_step_mllib"] + 1e-3
+
+
+def test_stored_nested_relation(spark):
+    from nestagg.sources import catalog
+
+    df = spark.createDataFrame([(i % 7, i % 3, i) for i in range(100)], "a int, b int, c int")
+    catalog.write_trie(df, "nested_rel", ["a", "b"], buckets=4)
+    try:
+        t = spark.table("nested_rel")
+        assert sorted(map(tuple, t.collect())) == sorted(map(tuple, df.collect()))
+        plan = t.groupBy("a").count()._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan
+    finally:
+        spark.sql("drop table nested_rel")
