@@ -11,10 +11,18 @@ the template.  Alignment of wrappers is again an alignment of streams, so a host
 that holds a third of all pages is inferred in parts that are then aligned with
 each other; equal skeletons of pages are counted first and aligned once.
 
-Extraction walks a page along its host's wrapper, whose elements and slots have
-been sorted once: those inside menus, headers, footers, side bars, notices,
-adverts, forms, scripts, styles or reader comments are not the article; text that is template on the host's pages is not either
-(equal wherever it stands, on at least three pages of different content; headings stay, and a page that has nothing else keeps it).
+What the wrapper says decides what the article is.  Text slots carry the data of
+a host and template text does not, so the data region is found from the page
+down: as long as one container holds two thirds of the slot text outside links,
+it is entered; a repeated group is data and is not entered, so the element around
+it is the region.  Text that is template on the host's pages is left out, inside
+the region as well (equal wherever it stands, on at least three pages of different
+content; headings stay, and a page that has nothing else keeps it).  Tag names
+and class words mark what holds no article (menus, headers, footers, side bars,
+notices, adverts, forms, scripts, styles, reader comments), and choose among
+elements where the slots do not tell: inside, around or beside the data region
+an element that names itself the article is taken, unless it holds less than a
+third of the slot text the data region has.
 
 Nulls and ties: a null page is empty and gives an empty text; a null url is a
 host of its own; repeated rows are repeated pages; an empty table gives an empty
@@ -27,6 +35,8 @@ from __future__ import annotations
 import html
 import json
 import re
+import sys
+from itertools import accumulate
 
 import pyarrow as pa
 import xxhash
@@ -61,6 +71,12 @@ _BLANKS = re.compile(r"\s+")
 _HEADING = re.compile(r"h[1-6](?:\||$)")
 PARTS = 64
 SUPPORT = 3
+_GENERIC = {"div", "section", "td", "center"}
+_PROSE = {"p", "blockquote", "pre", "ul", "ol", "dl"}
+#: What may be entered on the way to the data region.
+_CONTAINERS = {*_GENERIC, "html", "body", "main", "article", "table", "tbody", "tr"}
+#: Bits of a table of common subsequences that are held at once.
+HELD_BITS = 1 << 28
 #: Bytes of all wrappers up to which every task gets them; beyond, pages meet them in a shuffled join.
 BROADCAST_BYTES = 32 << 20
 
@@ -68,10 +84,10 @@ BROADCAST_BYTES = 32 << 20
 class Node:
     """An element with its children, or a text (tag ``#``)."""
 
-    __slots__ = ("tag", "cue", "kids", "text")
+    __slots__ = ("tag", "cue", "kids", "text", "form")
 
     def __init__(self, tag: str, cue: str = "", text: str = ""):
-        self.tag, self.cue, self.text = tag, cue, text
+        self.tag, self.cue, self.text, self.form = tag, cue, text, ""
         self.kids: list[Node] = []
 
 
@@ -141,19 +157,64 @@ def parse(page: str) -> Node:
                 node.kids.append(Node("#", text=body))
             at = end.end() if end else n
             continue
-        if len(stack) < 200:
-            stack.append(node)
+        stack.append(node)
+    _set_forms(root)
     return root
 
 
+def _set_forms(root: Node) -> None:
+    """Tells containers without class words apart by what they hold: links, headings, prose, plain text or other boxes."""
+    order, todo = [], [root]
+    while todo:
+        n = todo.pop()
+        order.append(n)
+        todo.extend(k for k in n.kids if k.tag != "#")
+    size: dict[int, tuple[int, int]] = {}  # characters, and those in links
+    for n in reversed(order):
+        chars = linked = 0
+        for k in n.kids:
+            c, x = (len(k.text.strip()), 0) if k.tag == "#" else size.pop(id(k))
+            chars, linked = chars + c, linked + x
+        size[id(n)] = (chars, chars if n.tag == "a" else linked)
+        if n.tag in _GENERIC and not n.cue and chars:
+            blocks = [k.tag for k in n.kids if k.tag != "#" and k.tag not in _INLINE]
+            n.form = "link" if linked * 2 > chars else "text" if not blocks else "headed" if any(_HEADING.match(t) for t in blocks) else "prose" if any(t in _PROSE for t in blocks) else "box"
+
+
 # --- wrappers -------------------------------------------------------------
-# A wrapper item is [label, pages, repeated, optional, text, items]: label is the tag with its cue, or "#";
+# A wrapper item is [label, pages, repeated, optional, text, items, chars]: label is the tag with its cue or form, or "#";
 # pages has the digests of up to SUPPORT different page contents (the smallest ones), so copies of a page count once;
-# text is None for a slot and a string for template text, or its digest where it is long.
+# text is None for a slot and a string for template text, or its digest where it is long; chars sums the text's length.
+
+
+def _deep() -> None:
+    """Pages may nest as deep as they like; Python's own calls take no machine stack."""
+    sys.setrecursionlimit(max(sys.getrecursionlimit(), 1 << 22))
 
 
 def _label(node: Node) -> str:
-    return "#" if node.tag == "#" else (f"{node.tag}|{node.cue}" if node.cue else node.tag)
+    return "#" if node.tag == "#" else f"{node.tag}|{node.cue}" if node.cue else f"{node.tag}:{node.form}" if node.form else node.tag
+
+
+def dump(items: list) -> str:
+    """A wrapper as text: its items from first to last, each with its depth."""
+    out, todo = [], [(0, x) for x in reversed(items)]
+    while todo:
+        d, x = todo.pop()
+        out.append([d, *x[:5], x[6]])
+        todo.extend((d + 1, k) for k in reversed(x[5]))
+    return json.dumps(out, ensure_ascii=False, separators=(",", ":"))
+
+
+def load(text: str) -> list:
+    top: list = []
+    open_lists = [top]
+    for d, label, pages, rep, opt, t, chars in json.loads(text):
+        item = [label, pages, rep, opt, t, [], chars]
+        del open_lists[d + 1 :]
+        open_lists[d].append(item)
+        open_lists.append(item[5])
+    return top
 
 
 def _flat(kids: list[Node]) -> list[Node]:
@@ -189,16 +250,18 @@ def _content(node: Node) -> int:
 
 def skeleton(node: Node, page: int | None = None) -> list:
     """The wrapper of one element alone; neighbours of one label fold into a repeated group."""
-    page = _content(node) if page is None else page
+    if page is None:
+        _deep()
+        page = _content(node)
     items: list[list] = []
     for k in _flat(node.kids):
         if k.tag == "#":
             t = _as_template(k.text)
             if not t:
                 continue
-            one = ["#", [page], False, False, t, []]
+            one = ["#", [page], False, False, t, [], len(k.text.strip())]
         else:
-            one = [_label(k), [page], False, False, None, skeleton(k, page)]
+            one = [_label(k), [page], False, False, None, skeleton(k, page), 0]
         if items and items[-1][0] == one[0]:
             items[-1] = _join(items[-1], one, repeat=True)
         else:
@@ -221,35 +284,75 @@ def _fold_pairs(items: list) -> list:
 def _join(a: list, b: list, *, repeat: bool = False) -> list:
     """One item that matches both; ``repeat`` where they are neighbours."""
     pages = sorted({*a[1], *b[1]})[:SUPPORT]
-    return [a[0], pages, a[2] or b[2] or repeat, a[3] or b[3], a[4] if a[4] == b[4] else None, align(a[5], b[5])]
+    return [a[0], pages, a[2] or b[2] or repeat, a[3] or b[3], a[4] if a[4] == b[4] else None, align(a[5], b[5]), a[6] + b[6]]
+
+
+def _common_row(a: list, b: list) -> int:
+    """Bit j is 0 where the longest common subsequence of ``a`` and b[: j + 1] is longer than that of b[:j]."""
+    full = (1 << len(b)) - 1
+    where: dict = {}
+    for j, x in enumerate(b):
+        where[x] = where.get(x, 0) | 1 << j
+    v = full
+    for x in a:
+        u = v & where.get(x, 0)
+        v = (v + u | v - u) & full
+    return v
+
+
+def common(a: list, b: list) -> list[tuple[int, int]]:
+    """Index pairs of a longest common subsequence, in order.  Rows of the table are whole numbers, a bit for each
+    element, so a thousand times ten thousand elements take milliseconds; a table beyond ``HELD_BITS`` is cut in half."""
+    lo, n, m = 0, len(a), len(b)
+    while lo < min(n, m) and a[lo] == b[lo]:
+        lo += 1
+    while n > lo and m > lo and a[n - 1] == b[m - 1]:
+        n, m = n - 1, m - 1
+    head, tail = [(i, i) for i in range(lo)], [(n + i, m + i) for i in range(len(a) - n)]
+    a, b = a[lo:n], b[lo:m]
+    n, m = len(a), len(b)
+    middle: list[tuple[int, int]] = []
+    if n and m and n * m > HELD_BITS and n > 1:
+        half = n // 2
+        ones = lambda v: list(accumulate((1 - int(c) for c in reversed(f"{v:0{m}b}")), initial=0))
+        left, right = ones(_common_row(a[:half], b)), ones(_common_row(a[half:][::-1], b[::-1]))
+        cut = max(range(m + 1), key=lambda j: left[j] + right[m - j])
+        middle = [*common(a[:half], b[:cut]), *((half + i, cut + j) for i, j in common(a[half:], b[cut:]))]
+    elif n and m:
+        full, where, rows = (1 << m) - 1, {}, []
+        for j, x in enumerate(b):
+            where[x] = where.get(x, 0) | 1 << j
+        v = full
+        for x in a:
+            u = v & where.get(x, 0)
+            v = (v + u | v - u) & full
+            rows.append(v)
+        i, j = n, m
+        while i and j:
+            if a[i - 1] == b[j - 1]:
+                i, j = i - 1, j - 1
+                middle.append((i, j))
+            elif rows[i - 1] >> (j - 1) & 1:
+                j -= 1
+            else:
+                i -= 1
+        middle.reverse()
+    return [*head, *((lo + i, lo + j) for i, j in middle), *tail]
+
+
+def _maybe(x: list) -> list:
+    return [*x[:3], True, *x[4:]]
 
 
 def align(a: list, b: list) -> list:
     """One sequence of items that both sequences match: common items in order, the rest optional."""
-    if not a or not b:
-        return [[*x[:3], True, *x[4:]] for x in a or b]
-    n, m = len(a), len(b)
-    if n * m > 40000:  # very long sequences: labels once each, in first order
-        by = {}
-        for x in [*a, *b]:
-            by[x[0]] = _join(by[x[0]], x, repeat=True) if x[0] in by else [*x[:3], True, *x[4:]]
-        return list(by.values())
-    best = [[0] * (m + 1) for _ in range(n + 1)]
-    for i in range(n - 1, -1, -1):
-        for j in range(m - 1, -1, -1):
-            best[i][j] = best[i + 1][j + 1] + 1 if a[i][0] == b[j][0] else max(best[i + 1][j], best[i][j + 1])
     out, i, j = [], 0, 0
-    while i < n and j < m:
-        if a[i][0] == b[j][0]:
-            out.append(_join(a[i], b[j]))
-            i, j = i + 1, j + 1
-        elif best[i + 1][j] >= best[i][j + 1]:
-            out.append([*a[i][:3], True, *a[i][4:]])
-            i += 1
-        else:
-            out.append([*b[j][:3], True, *b[j][4:]])
-            j += 1
-    out += [[*x[:3], True, *x[4:]] for x in [*a[i:], *b[j:]]]
+    for x, y in [*common([x[0] for x in a], [y[0] for y in b]), (len(a), len(b))]:
+        out += [_maybe(k) for k in a[i:x]]
+        out += [_maybe(k) for k in b[j:y]]
+        if x < len(a):
+            out.append(_join(a[x], b[y]))
+        i, j = x + 1, y + 1
     folded: list[list] = []
     for x in out:
         if folded and folded[-1][0] == x[0]:
@@ -260,18 +363,23 @@ def align(a: list, b: list) -> list:
 
 
 def merge(wrappers: list[str]) -> str | None:
-    """Align wrappers (JSON) one after another, in a fixed order."""
+    """Align wrappers (as ``dump`` writes them, or nested lists in JSON) one after another, in a fixed order."""
+    _deep()
     now = None
     for w in sorted(wrappers):
-        items = json.loads(w)
-        now = items if now is None else align(now, items)
+        now = _loaded(w) if now is None else align(now, _loaded(w))
     return None if now is None else json.dumps(now, ensure_ascii=False, separators=(",", ":"))
 
 
+def _loaded(text: str) -> list:
+    got = json.loads(text)
+    return load(text) if got and isinstance(got[0][0], int) else got
+
+
 def expression(items: list) -> str:
     """A readable form: tags, ``TEXT`` slots, ``(...)?`` optional and ``(...)+`` repeated groups."""
     out = []
-    for label, _, rep, opt, text, inner in items:
+    for label, _, rep, opt, text, inner, *_ in items:
         s = (json.dumps(text, ensure_ascii=False) if text is not None else "TEXT") if label == "#" else f"<{label}>{expression(inner)}</>"
         out.append(f"({s})*" if rep and opt else f"({s})+" if rep else f"({s})?" if opt else s)
     return "".join(out)
@@ -300,89 +408,146 @@ _REGION_KINDS = (
 )
 
 
+class Spot:
+    """What a wrapper says about the elements at one path of labels."""
+
+    __slots__ = ("label", "keep", "kind", "template", "kids", "slots", "repeated", "data", "up")
+
+    def __init__(self, label: str, keep: bool, kind: int | None, up: Spot | None):
+        self.label, self.keep, self.kind, self.up = label, keep, kind, up
+        self.template: str | None = None
+        self.kids: dict[str, Spot] = {}
+        self.slots = 0  # characters of text slots in it, outside links
+        self.repeated = self.data = False
+
+
 class Plan:
-    """What a wrapper says about the elements and slots of its host's pages, by their path of labels."""
+    """A wrapper made ready for extraction: which elements stay, which may hold the article, and its data region."""
 
     def __init__(self, items: list):
-        self.keep: dict[tuple, bool] = {}
-        self.regions: dict[tuple, int] = {}
-        self.template: dict[tuple, str] = {}
-        self._read(items, (), False)
-
-    def _read(self, items: list, path: tuple, in_article: bool) -> None:
-        for label, pages, _rep, _opt, text, inner in items:
+        _deep()
+        self.root = Spot("", True, None, None)
+        self._read(items, self.root, False, False)
+        self.data = self._data_region()
+        if self.data is not None:
+            self.data.data = True
+
+    @property
+    def keep(self) -> dict[tuple, bool]:
+        """Every path of labels that the wrapper has, and whether its elements stay."""
+        out, todo = {}, [((), self.root)]
+        while todo:
+            path, here = todo.pop()
+            for label, k in here.kids.items():
+                out[(*path, label)] = k.keep
+                todo.append(((*path, label), k))
+        return out
+
+    def _read(self, items: list, here: Spot, in_article: bool, linked: bool) -> int:
+        slots = 0
+        for label, pages, rep, _opt, text, inner, chars in items:
             if label == "#":
-                if text is not None and len(pages) >= SUPPORT and not _HEADING.match(path[-1] if path else ""):
-                    self.template[path] = text
+                constant = text is not None and len(pages) >= SUPPORT
+                if constant and not _HEADING.match(here.label):
+                    here.template = text
+                if not constant and not linked:
+                    slots += chars
                 continue
             tag, _, cue = label.partition("|")
-            at = (*path, label)
-            self.keep[at] = not _dropped(tag, cue, in_article)
-            kind = next((k for k, is_kind in enumerate(_REGION_KINDS) if is_kind(tag, cue)), None)
-            if self.keep[at]:
-                if kind is not None:
-                    self.regions[at] = kind
-                self._read(inner, at, in_article or kind in (0, 1))
+            tag = tag.partition(":")[0]
+            at = here.kids.get(label)
+            if at is None:
+                kind = next((k for k, is_kind in enumerate(_REGION_KINDS) if is_kind(tag, cue)), None)
+                at = here.kids[label] = Spot(label, not _dropped(tag, cue, in_article), kind, here)
+            at.repeated |= rep
+            if at.keep:
+                slots += self._read(inner, at, in_article or at.kind in (0, 1), linked or tag == "a")
+        here.slots += slots
+        return slots
+
+    def _data_region(self) -> Spot | None:
+        here = self.root
+        while here.kids and here.kind not in (0, 1):
+            best = max(here.kids.values(), key=lambda k: k.slots)
+            if best.repeated or best.slots * 3 < here.slots * 2 or not best.slots or re.split(r"[|:]", best.label)[0] not in _CONTAINERS:
+                break
+            here = best
+        return None if here.up is None or re.split(r"[|:]", here.label)[0] in ("html", "body") else here
 
 
-def _kept(plan: Plan, path: tuple, node: Node, in_article: bool) -> bool:
+def _step(here: Spot | None, node: Node) -> Spot | None:
     if node.tag in _INLINE and node.tag != "a":  # inline marks are no part of a wrapper
-        return not _dropped(node.tag, node.cue, in_article)
-    return plan.keep.get(path, False) if not in_article or path in plan.keep else not _dropped(node.tag, node.cue, True)
+        return here
+    return here.kids.get(_label(node)) if here is not None else None
 
 
-def _step(path: tuple, node: Node) -> tuple:
-    return path if node.tag in _INLINE and node.tag != "a" else (*path, _label(node))
+def _kept(here: Spot | None, node: Node, in_article: bool) -> bool:
+    """``here`` is the node's own spot, or None where the wrapper does not have it."""
+    if node.tag in _INLINE and node.tag != "a":
+        return not _dropped(node.tag, node.cue, in_article)
+    return here.keep if here is not None else in_article and not _dropped(node.tag, node.cue, True)
 
 
-def _size(node: Node, path: tuple, plan: Plan) -> int:
-    total = 0
-    for k in node.kids:
-        if k.tag == "#":
-            total += len(k.text.strip())
-        elif _kept(plan, _step(path, k), k, True):
-            total += _size(k, _step(path, k), plan)
+def _size(node: Node, here: Spot | None) -> int:
+    total, todo = 0, [(node, here)]
+    while todo:
+        n, at = todo.pop()
+        for k in n.kids:
+            if k.tag == "#":
+                total += len(k.text.strip())
+            elif _kept(_step(at, k), k, True):
+                todo.append((k, _step(at, k)))
     return total
 
 
-def main_regions(root: Node, plan: Plan) -> list[tuple[Node, tuple]]:
-    """The outermost elements of the best kind the wrapper has and this page fills, in page order, with their headings:
-    those right before one among its siblings, and those of a main or content element around one."""
-    found: list[tuple[int, Node, tuple, tuple]] = []
-    headings: list[tuple[Node, tuple, tuple]] = []
+def main_regions(root: Node, plan: Plan) -> list[tuple[Node, Spot | None]]:
+    """The elements that hold the article, outermost ones in page order, with their headings: those right before one
+    among its siblings, and those of a main or content element around one.
+
+    Elements of the best kind the words name that the page fills are the article, unless the wrapper's data region is
+    apart from them and has three times their slots; without such elements, the data region is."""
+    found: list[tuple[int, Node, Spot, tuple]] = []
+    headings: list[tuple[Node, Spot | None, tuple]] = []
+    order: dict[int, int] = {}
+    near: dict[int, list] = {}
+    data: list[tuple[int, Node, Spot, tuple]] = []
 
-    def walk(node: Node, path: tuple, above: int, around: tuple):
-        before: list[tuple[Node, tuple]] = []
+    def walk(node: Node, here: Spot | None, above: int, around: tuple):
+        before: list[tuple[Node, Spot | None]] = []
         for k in node.kids:
             if k.tag == "#":
                 if k.text.strip():
                     before.clear()
                 continue
-            at = _step(path, k)
-            if not _kept(plan, at, k, False):
+            at = _step(here, k)
+            if not _kept(at, k, False):
                 continue
             if _HEADING.match(k.tag):
                 before.append((k, at))
                 headings.append((k, at, around))
                 order[id(k)] = len(order)
                 continue
-            kind = plan.regions.get(at)
-            inner = around
-            if kind is not None and kind < above and _size(k, at, plan):
+            kind = at.kind if at is not None else None
+            inner, marked = around, False
+            if at is not None and (at.data or kind is not None and kind < above) and _size(k, at):
                 order[id(k)] = len(order)
-                found.append((kind, k, at, around))
-                near.setdefault(id(k), [*before])
-                inner = (*around, id(k))
+                near[id(k)] = [*before]
+                if at.data and k.tag not in _INLINE:
+                    data.append((len(_REGION_KINDS), k, at, around))
+                if kind is not None and kind < above:
+                    found.append((kind, k, at, around))
+                    marked = True
+                inner = (*around, id(k)) if marked else around
             before.clear()
             walk(k, at, above if kind is None else min(kind, above), inner)
 
-    order: dict[int, int] = {}
-    near: dict[int, list] = {}
-    walk(root, (), len(_REGION_KINDS), ())
-    if not found:
-        return []
-    best = min(f[0] for f in found)
+    walk(root, plan.root, len(_REGION_KINDS), ())
+    best = min((f[0] for f in found), default=None)
     chosen = [f for f in found if f[0] == best]
+    if data and (not chosen or _apart(chosen, plan.data) and 3 * sum(x.slots for x in {id(f[2]): f[2] for f in chosen}.values()) < plan.data.slots):
+        chosen = data
+    if not chosen:
+        return []
     inside = {id(f[1]) for f in chosen}
     holders = {x for f in chosen for x in f[3]}
     out = {id(f[1]): (f[1], f[2]) for f in chosen}
@@ -391,7 +556,21 @@ def main_regions(root: Node, plan: Plan) -> list[tuple[Node, tuple]]:
     return [out[x] for x in sorted(out, key=order.__getitem__)]
 
 
-def _blocks(node: Node, path: tuple, plan: Plan, in_article: bool, with_template: bool = True) -> list[str]:
+def _apart(chosen: list, data: Spot) -> bool:
+    """Whether no chosen element lies around the data region or in it."""
+
+    def above(x: Spot | None) -> set[int]:
+        got = set()
+        while x is not None:
+            got.add(id(x))
+            x = x.up
+        return got
+
+    over = above(data)
+    return all(id(f[2]) not in over and id(data) not in above(f[2]) for f in chosen)
+
+
+def _blocks(node: Node, path: Spot | None, in_article: bool, with_template: bool = True) -> list[str]:
     """Texts of the kept blocks under ``node`` in page order, ``with_template`` less those that the host repeats."""
     out: list[str] = []
     line: list[str] = []
@@ -402,17 +581,17 @@ def _blocks(node: Node, path: tuple, plan: Plan, in_article: bool, with_template
         if t:
             out.append(t)
 
-    def walk(n: Node, here: tuple):
+    def walk(n: Node, here: Spot | None):
         for k in n.kids:
             if k.tag == "#":
-                if with_template and here in plan.template and plan.template[here] == _as_template(k.text):
+                if with_template and here is not None and here.template is not None and here.template == _as_template(k.text):
                     continue  # template text of the host
                 line.append(k.text)
                 continue
             at = _step(here, k)
             if k.tag == "br":
                 line.append(" ")
-            elif not _kept(plan, at, k, in_article):
+            elif not _kept(at, k, in_article):
                 if k.tag not in _INLINE:
                     close()
             elif k.tag in _INLINE:
@@ -429,16 +608,17 @@ def _blocks(node: Node, path: tuple, plan: Plan, in_article: bool, with_template
 
 def extract(page: str | None, wrapper: list | None = None, plan: Plan | None = None) -> str:
     """The main text of one page along its host's wrapper (or its own, where it is the host's only page)."""
+    _deep()
     root = parse(page or "")
     plan = plan or Plan(wrapper if wrapper is not None else skeleton(root))
     regions = main_regions(root, plan)
     if regions:
         for with_template in (True, False):
-            blocks = [t for node, at in regions for t in _blocks(node, at, plan, True, with_template)]
+            blocks = [t for node, at in regions for t in _blocks(node, at, True, with_template)]
             if blocks:
                 break
         return "\n\n".join(blocks)
-    return "\n\n".join(_without_link_ends(root, _blocks(root, (), plan, False) or _blocks(root, (), plan, False, False), plan))
+    return "\n\n".join(_without_link_ends(root, _blocks(root, plan.root, False) or _blocks(root, plan.root, False, False), plan))
 
 
 def _without_link_ends(root: Node, blocks: list[str], plan: Plan) -> list[str]:
@@ -447,14 +627,14 @@ def _without_link_ends(root: Node, blocks: list[str], plan: Plan) -> list[str]:
         return blocks
     links: set[str] = set()
 
-    def walk(n, path):
+    def walk(n, here):
         for k in n.kids:
             if k.tag == "a":
-                links.update(_blocks(k, _step(path, k), plan, True))
+                links.update(_blocks(k, _step(here, k), True))
             elif k.tag != "#":
-                walk(k, _step(path, k))
+                walk(k, _step(here, k))
 
-    walk(root, ())
+    walk(root, plan.root)
     a, b = 0, len(blocks)
     while a < b and blocks[a] in links:
         a += 1
@@ -471,6 +651,7 @@ def infer_wrappers(pages: DataFrame, *, url_col: str = "url", html_col: str = "h
     """(host, wrapper): one wrapper for each host, inferred from all its pages."""
 
     def outline(batches):
+        _deep()
         for b in batches:
             seen: dict[tuple, list] = {}
             for h, p in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
@@ -482,19 +663,20 @@ def infer_wrappers(pages: DataFrame, *, url_col: str = "url", html_col: str = "h
             for (h, _), items in seen.items():
                 by_host[h] = items if h not in by_host else align(by_host[h], items)
             yield pa.RecordBatch.from_arrays(
-                [pa.array(list(by_host), pa.string()), pa.array([json.dumps(x, ensure_ascii=False, separators=(",", ":")) for x in by_host.values()], pa.string())], names=["host", "wrapper"]
+                [pa.array(list(by_host), pa.string()), pa.array([dump(x) for x in by_host.values()], pa.string())], names=["host", "wrapper"]
             )
 
     def combine(batches):
+        _deep()
         held_host, held = None, None
         for b in batches:
             for h, w in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
                 if held is not None and h != held_host:
-                    yield pa.RecordBatch.from_arrays([pa.array([held_host], pa.string()), pa.array([json.dumps(held, ensure_ascii=False, separators=(",", ":"))], pa.string())], names=["host", "wrapper"])
+                    yield pa.RecordBatch.from_arrays([pa.array([held_host], pa.string()), pa.array([dump(held)], pa.string())], names=["host", "wrapper"])
                     held = None
-                held_host, held = h, json.loads(w) if held is None else align(held, json.loads(w))
+                held_host, held = h, load(w) if held is None else align(held, load(w))
         if held is not None:
-            yield pa.RecordBatch.from_arrays([pa.array([held_host], pa.string()), pa.array([json.dumps(held, ensure_ascii=False, separators=(",", ":"))], pa.string())], names=["host", "wrapper"])
+            yield pa.RecordBatch.from_arrays([pa.array([held_host], pa.string()), pa.array([dump(held)], pa.string())], names=["host", "wrapper"])
 
     rows = pages.select(host_of(F.col(url_col)).alias("host"), F.col(html_col).cast("string").alias("html"))
     partial = rows.mapInArrow(outline, "host string, wrapper string")
@@ -532,7 +714,7 @@ def extract_pages(pages: DataFrame, *, url_col: str = "url", html_col: str = "ht
                 if w is not None and w not in known:
                     if len(known) > 500:
                         known.clear()
-                    known[w] = Plan(json.loads(w))
+                    known[w] = Plan(load(w))
                 texts.append(extract(p, plan=known.get(w)))
             yield pa.RecordBatch.from_arrays([*b.columns[:k], pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], names=[*names, "text", "n_chars"])
 

@@ -104,3 +104,83 @@ def test_all_regions_and_their_headings_stay():
     assert W.extract("<main><h1>Title</h1><article><p>body</p></article></main>") == "Title\n\nbody"
     assert W.extract("<div><div class=post-title>Title</div><div class=post-body><p>long body</p></div></div>") == "Title\n\nlong body"
     assert W.extract("<body><h1>Title</h1><article><h2>Sub</h2>body</article></body>") == "Title\n\nSub\n\nbody"
+
+
+def length_of_common(a, b):
+    row = [0] * (len(b) + 1)
+    for x in a:
+        new = [0]
+        for j, y in enumerate(b):
+            new.append(row[j] + 1 if x == y else max(row[j + 1], new[j]))
+        row = new
+    return row[-1]
+
+
+@pytest.mark.parametrize("held", [1, 200, 1 << 28])
+def test_common_subsequences(monkeypatch, held):
+    monkeypatch.setattr(W, "HELD_BITS", held)
+    rnd = random.Random(held)
+    for _ in range(150):
+        a, b = ([rnd.choice("abcd") for _ in range(rnd.randrange(0, 40))] for _ in range(2))
+        got = W.common(a, b)
+        assert all(a[i] == b[j] for i, j in got) and len(got) == length_of_common(a, b)
+        assert all(x[0] < y[0] and x[1] < y[1] for x, y in zip(got, got[1:]))
+
+
+def test_wrappers_survive_being_written():
+    items = W.skeleton(W.parse(BOILER % ("x", "article", 5, "article", 9)))
+    assert W.load(W.dump(items)) == items and W.load(W.dump([])) == []
+
+
+def aligned_plan(pages):
+    W._deep()
+    now = None
+    for p in pages:
+        one = W.skeleton(W.parse(p))
+        now = one if now is None else W.align(now, W.load(W.dump(one)))
+    return W.Plan(now)
+
+
+def test_very_deep_and_very_long_pages():
+    import time
+
+    rnd = random.Random(2)
+    began = time.time()
+    deep = ["<div>" * 5000 + f"<nav>menu</nav><p>story {i}</p>" + "</div>" * 5000 for i in range(4)]
+    plan = aligned_plan(deep)
+    assert [W.extract(p, plan=plan) for p in deep] == [f"story {i}" for i in range(4)] and W.extract(deep[0]) == "story 0"
+    long = ["<article>" + "".join(f"<{t}>{t} {i} {k}</{t}>" for k, t in enumerate(rnd.choice(("p", "h2", "ul", "table", "blockquote")) for _ in range(10_000))) + "</article>" for i in range(3)]
+    plan = aligned_plan(long)
+    assert all(W.extract(p, plan=plan).count("\n\n") == 9_999 for p in long)
+    assert time.time() - began < 60
+
+
+def stripped(page):
+    """The page without any word that says what an element is for."""
+    return re.sub(r' class="[^"]*"', "", re.sub(r"<(/?)(?:nav|article|footer)\b[^>]*>", r"<\1div>", page))
+
+
+def test_slots_and_groups_find_the_article_without_cue_words(spark):
+    d = "/root/testdata/sf0.01"
+    rows = spark.read.parquet(f"{d}/pages.parquet")
+    want = {r.page_id: r.text for r in W.extract_pages(rows).collect()}
+    bare = spark.createDataFrame([(r.page_id, r.url, stripped(r.html)) for r in rows.collect()], "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in W.extract_pages(bare).collect()}
+    assert got == want
+    alone = sum(W.extract(r.html) == want[r.page_id] for r in bare.collect())
+    assert alone < len(want)
+
+
+def test_a_short_article_beside_a_long_notice_needs_the_host():
+    notice = "We and our partners keep all rights to what you read here. " * 6
+    pages = [f"<body><div><a href=/>Home</a> <a href=/{i}>Next</a></div><div><h1>Day {i}</h1><p>Rain came {i * 7} times.</p></div><div><p>{notice}</p></div></body>" for i in range(5)]
+    plan = merged_plan(pages)
+    assert [W.extract(p, plan=plan) for p in pages] == [f"Day {i}\n\nRain came {i * 7} times." for i in range(5)]
+    assert all(notice.strip() in W.extract(p) for p in pages)
+
+
+def test_words_choose_only_where_slots_do_not_tell():
+    page = "<body><div class=post><p>A teaser {i}</p></div><div><h2>On {i}</h2>" + "".join(f"<p>A long report of day {{i}} part {k} and all that came of it.</p>" for k in range(6)) + "</div></body>"
+    pages = [page.replace("{i}", str(i)) for i in range(5)]
+    assert merged_plan(pages).data.label == "div:headed"
+    assert W.extract(pages[1], plan=merged_plan(pages)).startswith("On 1\n\nA long report of day 1 part 0")
