@@ -10,15 +10,22 @@ context goes to the tasks of that hash: the bytes of all runs that belong to the
 anchor.  Equal contexts are combined, with a count, before the shuffle.
 
 Merging.  A task works through its anchors in collections of bounded size.
-Because equal runs lie equally around their anchor, a context is read as eight
-strings of eight-byte symbols, one for each phase, and 400 bytes are 50 symbols.
-The collection's strings are dealt to shards; each shard sorts its own suffixes
-and keeps only its transform.  The merged order is then found without sorting
-suffixes again: an interleave vector that says which shard each row comes from
-is refined symbol by symbol, each pass a stable bucket pass over the transforms
-in the present order.  A border between rows that first appears in pass k means
-a common prefix of k - 1 symbols; rows not parted after 50 passes are a repeated
-interval.
+Because equal runs lie equally around their anchor, a context is read as strings
+of 40-byte symbols, one for each phase, and 400 bytes are ten symbols.  The
+collection's strings are dealt to shards; each shard sorts its own suffixes and
+keeps only its transform.  The merged order of all suffixes is then found without
+sorting them again: an interleave vector that says which shard each row comes
+from is refined symbol by symbol, each pass a stable bucket pass over the
+transforms in the present order.  A border between rows that first appears in
+pass k means a common prefix of k - 1 symbols; rows not parted after ten passes
+are a repeated interval, and their starts are repeated.  The longest common
+prefix of a document's starts is returned as ``longest_repeat``, in whole
+symbols, from 240 bytes on: 400 means 400 or more and is complete, of shorter
+passages it has those that the anchors brought together.
+
+An anchor with more than ``HOT`` distinct contexts is not merged, as they would
+have to meet in one task: each of its runs gets a 128-bit digest, and an
+aggregate that combines before the shuffle tells which occur again.
 
 Nulls and ties: a null text is empty; a null id is kept; rows that repeat id and
 text are repeats of each other, and go whole if they have 400 bytes; documents
@@ -41,11 +48,15 @@ from .textkit import _BYTE_CODE, _mix, pieces, powers
 RUN = 400
 #: Bytes of an anchor.  Short grams repeat by chance and deal contexts that share no run.
 GRAM = 96
-SYMBOL = 8
+SYMBOL = 40
 SHARDS = 4
+#: Least common prefix that is reported.
+REPORT = 240
 #: Bytes of contexts that are merged at once; a larger anchor is merged phase by phase.
-COLLECTION = 1 << 16
+COLLECTION = 48 << 10
 LARGE = 1 << 21
+#: Distinct contexts of an anchor beyond which its runs are settled by an aggregate.
+HOT = 4096
 NULL_ID = -(1 << 63)
 _PLACE = np.uint64((1 << 28) - 1)
 
@@ -90,23 +101,56 @@ def anchors_of(buf: np.ndarray, offs: np.ndarray, run: int = RUN, gram: int = GR
     return d, h[q[first]].view(np.int64), q[first] - offs[d], first - offs[d], size
 
 
+def stable_order(key: np.ndarray, top: int) -> np.ndarray:
+    """Stable order of whole numbers up to ``top``, by one or more bucket passes over 16 bits."""
+    order = np.argsort(key.astype(np.uint16), kind="stable")
+    shift = 16
+    while top >> shift:
+        order = order[np.argsort((key[order] >> shift).astype(np.uint16), kind="stable")]
+        shift += 16
+    return order
+
+
+def pair_ranks(first: np.ndarray, second: np.ndarray, top: int) -> tuple[np.ndarray, np.ndarray]:
+    """(rank, order) of pairs of whole numbers up to ``top``; equal pairs share a rank, ranks start at 1."""
+    order = stable_order(second, top)
+    order = order[stable_order(first[order], top)]
+    f, s = first[order], second[order]
+    fresh = np.ones(len(order), np.int64)
+    fresh[1:] = (f[1:] != f[:-1]) | (s[1:] != s[:-1])
+    rank = np.empty(len(order), np.int64)
+    rank[order] = np.cumsum(fresh)
+    return rank, order
+
+
+def symbol_ranks(buf: np.ndarray, width: int) -> np.ndarray:
+    """Order-preserving numbers, from 1, for equal ``width`` bytes at every place of the buffer (those that fit), by doubling."""
+    n = len(buf) - width + 1
+    if width % 8 or n <= 0:
+        raise ValueError("symbols are a multiple of eight bytes and fit into the buffer")
+    words = np.lib.stride_tricks.as_strided(buf, (len(buf) - 7, 8), (1, 1))
+    eight = np.unique(np.ascontiguousarray(words).view(">u8").ravel().astype(np.uint64), return_inverse=True)[1].astype(np.int64) + 1
+    rank, have = eight, 8
+    while have < width:
+        step = min(have, width - have)
+        m = len(buf) - have - step + 1
+        # the second half may overlap the first; the pair still orders the whole
+        rank = pair_ranks(rank[:m], rank[step : step + m], len(buf))[0]
+        have += step
+    return rank
+
+
 def sort_suffixes(sym: np.ndarray, nxt: np.ndarray, depth: int) -> np.ndarray:
     """Rows of a shard in order of their first ``depth`` symbols, by prefix doubling; nxt is -1 behind a last symbol."""
     n = len(sym)
+    top = max(int(sym.max(initial=0)), n)
     rank = np.append(sym.astype(np.int64), 0)
     jump = np.append(nxt, n)
     jump[jump < 0] = n
-    k = 1
-    order = np.argsort(rank[:n], kind="stable")
+    order, k = stable_order(rank[:n], top), 1
     while k < depth:
-        key = rank[:n] * np.int64(n + 2 if k > 1 else int(sym.max(initial=0)) + 2) + rank[jump[:n]]
-        order = np.argsort(key, kind="stable")
-        s = key[order]
-        fresh = np.ones(n, np.int64)
-        fresh[1:] = s[1:] != s[:-1]
-        rank = np.zeros(n + 1, np.int64)
-        rank[order] = np.cumsum(fresh)
-        if fresh.sum() == n:
+        rank[:n], order = pair_ranks(rank[:n], rank[jump[:n]], top)
+        if n and rank[order[-1]] == n:
             break
         jump = jump[jump]
         k *= 2
@@ -123,117 +167,91 @@ def merge_transforms(transforms: list[np.ndarray], ends: list[int], depth: int)
     before (``depth`` where it is at least that).
     """
     before = np.concatenate(transforms)
-    n = len(before)
-    small = before.astype(np.uint16) if int(before.max(initial=0)) < 65536 else before.astype(np.uint32)
+    n, top = len(before), int(before.max(initial=0))
+    small = before.astype(np.uint16) if top < 65536 else before.astype(np.uint32)
     z = np.repeat(np.arange(len(transforms), dtype=np.uint8), [len(t) for t in transforms])
     z_ends = np.repeat(np.arange(len(transforms), dtype=np.uint8), ends)
     m = len(z_ends)
     block = np.zeros(n, np.int32)
     lcp = np.full(n, depth, np.int32)
     lcp[:1] = 0
+    seen = np.zeros(n, bool)
+    seen[:1] = True
     c = np.empty(n, small.dtype)
+    border = np.ones(n, bool)
     for k in range(depth):
         c[np.argsort(z, kind="stable")] = small
-        order = np.argsort(c, kind="stable")[m:]
+        order = stable_order(c, top)[m:]
         z = np.concatenate([z_ends, z[order]])
-        border = np.ones(n, bool)
         cs, bs = c[order], block[order]
         border[m + 1 :] = (cs[1:] != cs[:-1]) | (bs[1:] != bs[:-1])
-        lcp[border & (lcp == depth) & (np.arange(n) > 0)] = k
+        fresh = border & ~seen
+        lcp[fresh] = k
+        seen |= fresh
         block = np.cumsum(border, dtype=np.int32) - 1
         if block[-1] == n - 1:
             break
     return z, block, lcp
 
 
-def refine(before: np.ndarray, back: np.ndarray, rows: np.ndarray, depth: int) -> np.ndarray:
-    """The interleave refinement for some rows only: indices into ``rows`` of those still unparted after ``depth`` passes.
+def common_prefixes(contexts: list[bytes], place: list[int], own: list[int], *, run: int = RUN, symbol: int = SYMBOL, shards: int = SHARDS, phase: int | None = None) -> list[np.ndarray]:
+    """For each context and own start, the longest prefix in symbols (``run // symbol`` at most) that it shares with
+    another start of its phase, own or not.
 
-    ``before`` and ``back`` are the shards' transforms one after another: the
-    symbol before each row, and the row of the suffix that begins with it.  A
-    pass takes the present rows in order, sorts them stably by the symbol before
-    them and steps back to the rows that begin with it; a row that stands alone
-    in its block shares no longer prefix and is not followed any further.
-    """
-    block = np.zeros(len(rows), np.int32)
-    origin = np.arange(len(rows))
-    for _ in range(depth):
-        if not len(rows):
-            break
-        c = before[rows]
-        order = np.argsort(c, kind="stable")
-        c, b = c[order], block[order]
-        border = np.ones(len(c) + 1, bool)
-        border[1:-1] = (c[1:] != c[:-1]) | (b[1:] != b[:-1])
-        shared = ~(border[1:] & border[:-1])
-        block = np.cumsum(border[:-1], dtype=np.int32)[shared]
-        order = order[shared]
-        rows, origin = back[rows[order]], origin[order]
-    return origin
-
-
-def repeated_starts(contexts: list[bytes], place: list[int], own: list[int], *, run: int = RUN, symbol: int = SYMBOL, shards: int = SHARDS, phase: int | None = None) -> list[np.ndarray]:
-    """For each context a mask over its own starts: whether the run from there starts at another own start too.
-
-    ``place`` is where a context's anchor lies in it; a run never crosses contexts.
+    ``place`` is where a context's anchor lies in it; a string never crosses contexts.
     """
     depth = run // symbol
-    sizes = np.array([max(len(c) - symbol + 1, 0) for c in contexts])
-    base = np.concatenate([[0], np.cumsum(sizes)])
-    values = [np.lib.stride_tricks.as_strided(np.frombuffer(c, np.uint8), (n, symbol), (1, 1)) for c, n in zip(contexts, sizes, strict=True) if n]
-    if not values:
-        return [np.zeros(o, bool) for o in own]
-    v = np.ascontiguousarray(np.concatenate(values)).view(np.uint64).ravel()
-    which = np.repeat(np.arange(len(contexts)), sizes)
-    x = np.arange(len(v)) - base[which]
-    keep = np.arange(len(v))
+    lengths = np.array([len(c) for c in contexts])
+    out = [np.zeros(o, np.int32) for o in own]
+    buf = np.frombuffer(b"".join(contexts), np.uint8)
+    if not len(buf) or lengths.max() < symbol:
+        return out
+    offs = np.concatenate([[0], np.cumsum(lengths)])
+    sym = symbol_ranks(buf, symbol)
+    at = np.arange(len(sym))
+    which = np.repeat(np.arange(len(contexts)), lengths)[: len(sym)]
+    x = at - offs[which]
+    string = (x - np.array(place)[which]) % symbol
+    keep = x + symbol <= lengths[which]
     if phase is not None:
-        keep = np.flatnonzero((x - np.array(place)[which]) % symbol == phase)
-    spot = np.full(len(v) + 1, -1, np.int64)
+        keep &= string == phase
+    keep = np.flatnonzero(keep)
+    sym, which, x, string = sym[keep], which[keep], x[keep], string[keep]
+    string = which * symbol + string
+    spot = np.full(len(buf) + symbol, -1, np.int64)
     spot[keep] = np.arange(len(keep))
-    v, which, x = v[keep], which[keep], x[keep]
-    more = x + symbol < sizes[which]
-    nxt = np.where(more, spot[np.minimum(keep + symbol, len(spot) - 1)], -1)
-    sym = np.unique(v, return_inverse=True)[1] + 1
-    prev = np.zeros(len(v), np.int64)
+    nxt = spot[keep + symbol]
+    nxt[x + 2 * symbol > lengths[which]] = -1
+    prev = np.zeros(len(sym), np.int64)
     has = nxt >= 0
     prev[nxt[has]] = sym[has]
-    shard = which % shards
-    before, back, base_row = [], [], 0
-    row_of = np.empty(len(v), np.int64)
-    end_row = np.empty(len(contexts) * symbol, np.int64)
-    string = which * symbol + x % symbol
-    step_back = np.full(len(v), -1, np.int64)
-    step_back[nxt[has]] = np.flatnonzero(has)
+    transforms, ends, rows_of, shard = [], [], [], which % shards
+    local = np.full(len(sym) + 1, -1, np.int64)
     for s in range(shards):
         mine = np.flatnonzero(shard == s)
-        if not len(mine):
-            continue
-        local = np.full(len(v) + 1, -1, np.int64)
         local[mine] = np.arange(len(mine))
-        order = mine[sort_suffixes(sym[mine], local[nxt[mine]], depth)]
+        rows = mine[sort_suffixes(sym[mine], local[nxt[mine]], depth)]
         last = mine[nxt[mine] < 0]  # the empty suffix of each string comes first
-        end_row[string[last]] = base_row + np.arange(len(last))
-        row_of[order] = base_row + len(last) + np.arange(len(order))
-        before.append(np.concatenate([sym[last], prev[order]]))
-        back.append(np.concatenate([last, step_back[order]]))
-        base_row += len(last) + len(order)
-    before, back = np.concatenate(before), np.concatenate(back)
-    back = np.where(back >= 0, row_of[back], -1)
-    if int(before.max(initial=0)) < 65536:
-        before = before.astype(np.uint16)
-    # own starts, followed from the place where their run ends
-    mine = np.flatnonzero(x < np.array(own)[which])
-    far = keep[mine] + run
-    inside = x[mine] + run < sizes[which[mine]]
-    begin = np.where(inside, row_of[spot[np.minimum(far, len(spot) - 1)]], end_row[string[mine]])
-    hit = mine[refine(before, back, begin, depth)]
-    out = [np.zeros(o, bool) for o in own]
-    order = np.argsort(which[hit], kind="stable")
-    hit = hit[order]
-    cut = np.searchsorted(which[hit], np.arange(len(contexts) + 1))
+        transforms.append(np.concatenate([sym[last], prev[rows]]))
+        ends.append(len(last))
+        rows_of.append(rows)
+    z, _, lcp = merge_transforms(transforms, ends, depth)
+    m = sum(ends)
+    z, lcp = z[m:], lcp[m:]
+    # the k-th row of a shard in the merged order is the k-th of its own order
+    merged = np.empty(len(z), np.int64)
+    for s in range(shards):
+        merged[z == s] = rows_of[s]
+    lcp[:1] = 0
+    best = np.maximum(lcp, np.append(lcp[1:], 0))
+    wanted = x[merged] < np.array(own)[which[merged]]
+    merged, best = merged[wanted], best[wanted]
+    order = np.argsort(which[merged], kind="stable")
+    merged, best = merged[order], best[order]
+    cut = np.searchsorted(which[merged], np.arange(len(contexts) + 1))
     for i in range(len(contexts)):
-        out[i][x[hit[cut[i] : cut[i + 1]]]] = True
+        part = slice(cut[i], cut[i + 1])
+        out[i][x[merged[part]]] = best[part]
     return out
 
 
@@ -259,7 +277,9 @@ def _context_rows(run: int):
             for i in range(batch.num_rows):
                 raw = (batch.column(2)[i].as_py() or "").encode("utf-8")
                 a = batch.column(3)[i].values
-                h, q, p, n = (a.field(k) for k in range(4))
+                # rows that repeat id and text carry the same anchors more than once
+                once = pa.array(np.unique(a.field(2).to_numpy(), return_index=True)[1])
+                h, q, p, n = (a.field(k).take(once) for k in range(4))
                 ps, ns = p.to_pylist(), n.to_pylist()
                 own = pa.array([raw[x : x + k - 1 + run] for x, k in zip(ps, ns, strict=True)], pa.binary())
                 one = pa.array(np.full(len(ps), i))
@@ -278,27 +298,30 @@ def _intervals(mask: np.ndarray) -> tuple[list[int], list[int]]:
 def _merge_rows(run: int, collection: int, large: int):
     """Input (h, rel, own, ctx, c) in order of h: repeated starts of each distinct context."""
 
+    depth = run // SYMBOL
+
     def settle(rows):
         total = sum(len(r[3]) for r in rows)
         ctx, rel, own = [r[3] for r in rows], [r[1] for r in rows], [r[2] for r in rows]
         if total > large:
-            masks = [np.zeros(o, bool) for o in own]
+            shared = [np.zeros(o, np.int32) for o in own]
             for phase in range(SYMBOL):
-                for m, got in zip(masks, repeated_starts(ctx, rel, own, run=run, phase=phase), strict=True):
-                    m |= got
+                for m, got in zip(shared, common_prefixes(ctx, rel, own, run=run, phase=phase), strict=True):
+                    np.maximum(m, got, out=m)
         else:
-            masks = repeated_starts(ctx, rel, own, run=run)
-        return [(r, m) for r, m in zip(rows, masks, strict=True)]
+            shared = common_prefixes(ctx, rel, own, run=run)
+        return list(zip(rows, shared, strict=True))
 
     def batch_of(found):
         rows = []
-        for (h, rel, own, ctx, c), mask in found:
-            a, b = ([0], [own]) if c > 1 else _intervals(mask)
-            if a:
-                rows.append((h, rel, own, hashlib.md5(ctx).hexdigest(), a, b))
-        cols = list(zip(*rows, strict=True)) if rows else [[]] * 6
-        kinds = (pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.list_(pa.int32()), pa.list_(pa.int32()))
-        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["h", "rel", "own", "ck", "a", "b"])
+        for (h, rel, own, ctx, c), shared in found:
+            a, b = ([0], [own]) if c > 1 else _intervals(shared >= depth)
+            longest = run if c > 1 else int(shared.max(initial=0)) * SYMBOL
+            if a or longest >= REPORT:
+                rows.append((h, rel, own, hashlib.md5(ctx).hexdigest(), a, b, longest))
+        cols = list(zip(*rows, strict=True)) if rows else [[]] * 7
+        kinds = (pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.list_(pa.int32()), pa.list_(pa.int32()), pa.int32())
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["h", "rel", "own", "ck", "a", "b", "longest"])
 
     def go(batches):
         group, waiting, size, now = [], [], 0, None
@@ -309,7 +332,7 @@ def _merge_rows(run: int, collection: int, large: int):
                 waiting += group
                 size += sum(len(r[3]) for r in group)
                 return None
-            return batch_of([(r, np.zeros(r[2], bool)) for r in group])
+            return batch_of([(r, np.zeros(r[2], np.int32)) for r in group])
 
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
@@ -333,12 +356,38 @@ def _merge_rows(run: int, collection: int, large: int):
     return go
 
 
+def _run_rows(run: int):
+    """Input (h, rel, own, ctx, c): a digest of every own run."""
+
+    def go(batches):
+        for batch in batches:
+            for h, rel, own, ctx, c in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                g = np.frombuffer(b"".join(hashlib.blake2b(ctx[x : x + run], digest_size=16).digest() for x in range(own)), np.int64).reshape(-1, 2)
+                same = lambda v, kind: pa.array([v] * own, kind)  # noqa: E731, B023
+                yield pa.RecordBatch.from_arrays(
+                    [same(h, pa.int64()), same(rel, pa.int32()), same(own, pa.int32()), same(hashlib.md5(ctx).hexdigest(), pa.string()), pa.array(g[:, 0]), pa.array(g[:, 1]), pa.array(np.arange(own, dtype=np.int32)), same(c, pa.int64())],
+                    names=["h", "rel", "own", "ck", "g1", "g2", "x", "c"],
+                )
+
+    return go
+
+
+def _by_digest(dealt: DataFrame, run: int, scratch: Scratch) -> DataFrame:
+    """What ``_merge_rows`` finds, for contexts of anchors that too many contexts share."""
+    runs = scratch.keep(dealt.mapInArrow(_run_rows(run), "h long, rel int, own int, ck string, g1 long, g2 long, x int, c long"), "bytes-hot-runs")
+    again = scratch.keep(runs.groupBy("g1", "g2").agg(F.sum("c").alias("n")).where("n > 1").select("g1", "g2"), "bytes-hot-again")
+    hit = runs.join(again, ["g1", "g2"], "left_semi").groupBy("h", "rel", "own", "ck").agg(F.collect_list("x").alias("a"))
+    hit = scratch.keep(hit.select("h", "rel", "own", "ck", "a", F.transform("a", lambda x: x + 1).alias("b"), F.lit(run).alias("longest")), "bytes-hot")
+    scratch.drop("bytes-hot-runs", "bytes-hot-again")
+    return hit
+
+
 def _cut_rows(run: int):
-    """Input (id, text, whole, starts): byte counts and what is left."""
+    """Input (id, text, whole, starts, longest): byte counts and what is left."""
 
     def go(batches):
         for batch in batches:
-            n, gone, spans, sha, edges = [], [], [], [], []
+            n, gone, spans, sha, edges, longest = [], [], [], [], [], []
             for i in range(batch.num_rows):
                 raw = (batch.column(1)[i].as_py() or "").encode("utf-8")
                 edge: list[int] = []
@@ -362,16 +411,18 @@ def _cut_rows(run: int):
                 spans.append(len(edge) // 2)
                 sha.append(hashlib.sha256(left).hexdigest())
                 edges.append(edge)
+                most = min(len(raw), run) if batch.column(2)[i].as_py() else batch.column(4)[i].as_py() or 0
+                longest.append(most if most >= REPORT else 0)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(spans, pa.int64()), pa.array(sha, pa.string()), pa.array(edges, pa.list_(pa.int64()))],
-                names=["id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "spans"],
+                [batch.column(0), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(spans, pa.int64()), pa.array(sha, pa.string()), pa.array(longest, pa.int64()), pa.array(edges, pa.list_(pa.int64()))],
+                names=["id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "longest_repeat", "spans"],
             )
 
     return go
 
 
-def repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, collection: int = COLLECTION, large: int = LARGE) -> DataFrame:
-    """Per row: doc_id, n_bytes, n_removed, n_spans, kept_sha256 and spans (flat list of first byte, byte behind the last)."""
+def repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, collection: int = COLLECTION, large: int = LARGE, hot: int = HOT) -> DataFrame:
+    """Per row: doc_id, n_bytes, n_removed, n_spans, kept_sha256, longest_repeat and spans (flat list of first byte, byte behind the last)."""
     if run % SYMBOL or run < GRAM + SYMBOL:
         raise ValueError(f"run must be a multiple of {SYMBOL} and at least {GRAM + SYMBOL}")
     scratch = Scratch(docs.sparkSession)
@@ -383,23 +434,30 @@ def repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     prints = scratch.keep(prints, "bytes-copies")
     anchors = rows.select("id", "dg", "text").mapInArrow(_anchor_rows(run), "h long, id long, dg long, q int, p int, n int")
     anchors = scratch.keep(anchors.join(prints, "dg", "left").where("low is null or id = low").drop("low"), "bytes-anchors")
-    often = anchors.groupBy("h").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("h")
-    held = anchors.join(often, "h", "left_semi").groupBy("id", "dg").agg(F.collect_list(F.struct("h", "q", "p", "n")).alias("anchors"))
-    # rows that repeat id and text carry the same anchors more than once
-    held = held.withColumn("anchors", F.array_distinct("anchors"))
-    texts = rows.join(held.hint("shuffle_hash"), ["id", "dg"]).select("id", "dg", "text", "anchors")
+    # written, so that both sides of the join are plain exchanges and a very common anchor can be split
+    often = scratch.keep(anchors.groupBy("h").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("h"), "bytes-often")
+    held = scratch.keep(anchors.join(often, "h", "left_semi").groupBy("id", "dg").agg(F.collect_list(F.struct("h", "q", "p", "n")).alias("anchors")), "bytes-held")
+    scratch.drop("bytes-anchors", "bytes-often")
+    texts = rows.join(held, ["id", "dg"]).select("id", "dg", "text", "anchors")
     contexts = scratch.keep(texts.mapInArrow(_context_rows(run), "id long, dg long, p int, h long, rel int, own int, ctx binary"), "bytes-contexts")
-    scratch.drop("bytes-anchors")
-    dealt = contexts.groupBy("h", "rel", "own", "ctx").agg(F.count(F.lit(1)).alias("c")).repartition("h").sortWithinPartitions("h")
-    found = dealt.mapInArrow(_merge_rows(run, collection, large), "h long, rel int, own int, ck string, a array<int>, b array<int>")
+    scratch.drop("bytes-held")
+    dealt = scratch.keep(contexts.groupBy("h", "rel", "own", "ctx").agg(F.count(F.lit(1)).alias("c")), "bytes-dealt")
+    many = scratch.keep(dealt.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > hot).select("h"), "bytes-many")
+    kind = "h long, rel int, own int, ck string, a array<int>, b array<int>, longest int"
+    found = dealt.join(many, "h", "left_anti").repartition("h").sortWithinPartitions("h").mapInArrow(_merge_rows(run, collection, large), kind)
+    if not many.isEmpty():
+        found = found.unionByName(_by_digest(dealt.join(many, "h", "left_semi"), run, scratch))
+    found = scratch.keep(found, "bytes-found")
+    scratch.drop("bytes-dealt", "bytes-many", "bytes-hot")
     places = contexts.select("id", "dg", "p", "h", "rel", "own", F.md5("ctx").alias("ck")).join(found, ["h", "rel", "own", "ck"])
-    places = places.select("id", "dg", F.explode(F.zip_with("a", "b", lambda a, b: F.struct((a + F.col("p")).alias("a"), (b + F.col("p")).alias("b")))).alias("s"))
-    starts = scratch.keep(places.groupBy("id", "dg").agg(F.collect_list("s").alias("starts")), "bytes-starts")
-    scratch.drop("bytes-contexts")
-    final = rows.join(starts.hint("shuffle_hash"), ["id", "dg"], "left").join(prints, "dg", "left")
-    final = final.select("id", "text", F.col("low").isNotNull().alias("whole"), "starts")
-    out = final.mapInArrow(_cut_rows(run), "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<long>")
-    return out.withColumn("doc_id", F.when(F.col("id") != NULL_ID, F.col("id"))).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "spans")
+    places = places.select("id", "dg", "longest", F.zip_with("a", "b", lambda a, b: F.struct((a + F.col("p")).alias("a"), (b + F.col("p")).alias("b"))).alias("s"))
+    starts = places.groupBy("id", "dg").agg(F.flatten(F.collect_list("s")).alias("starts"), F.max("longest").alias("longest"))
+    starts = scratch.keep(starts, "bytes-starts")
+    scratch.drop("bytes-contexts", "bytes-found")
+    final = rows.join(starts, ["id", "dg"], "left").join(prints, "dg", "left")
+    final = final.select("id", "text", F.col("low").isNotNull().alias("whole"), "starts", "longest")
+    out = final.mapInArrow(_cut_rows(run), "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, longest_repeat long, spans array<long>")
+    return out.withColumn("doc_id", F.when(F.col("id") != NULL_ID, F.col("id"))).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "longest_repeat", "spans")
 
 
 def op10_suffixes(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -73,8 +73,9 @@ def test_against_brute_force(spark, collection, large):
         docs.append((i, "".join(parts)))
     docs += [(100, docs[3][1] * 2), (101, docs[4][1]), (102, docs[4][1]), (103, None), (104, ""), (105, "a" * 399), (106, "a" * 2000), (107, "ab" * 450), (108, "xyz" * 150 + passages[4]), (109, passages[4] * 3)]
     df = spark.createDataFrame([(i, t, 1) for i, t in docs], "doc_id long, text string, h int").repartition(4)
-    got = sorted((str(r.doc_id), r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in S.repeated_bytes(df, collection=collection, large=large).collect())
-    assert got == brute(docs)
+    for hot in (S.HOT, 0, 3):
+        got = sorted((str(r.doc_id), r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in S.repeated_bytes(df, collection=collection, large=large, hot=hot).collect())
+        assert got == brute(docs)
 
 
 def test_edges(spark):
@@ -85,3 +86,59 @@ def test_edges(spark):
     assert S.repeated_bytes(df.limit(0)).count() == 0
     with pytest.raises(ValueError):
         S.repeated_bytes(df, run=39)
+
+
+def test_symbols_are_ranked_in_order():
+    rnd = random.Random(6)
+    for width in (8, 16, 24, 40):
+        raw = bytes(rnd.choice(b"ab\x00\xff") if i % 90 else 7 for i in range(300)) * 2
+        got = S.symbol_ranks(np.frombuffer(raw, np.uint8), width)
+        spans = [raw[i : i + width] for i in range(len(raw) - width + 1)]
+        place = {v: k + 1 for k, v in enumerate(sorted(set(spans)))}
+        assert got.tolist() == [place[v] for v in spans]
+
+
+def test_ranks_beyond_16_bits():
+    rng = np.random.default_rng(1)
+    key = rng.integers(0, 1 << 20, 5000)
+    assert (S.stable_order(key, 1 << 20) == np.argsort(key, kind="stable")).all()
+
+
+@pytest.mark.parametrize("phase", [None, "each"])
+def test_common_prefixes_of_contexts(phase):
+    rnd = random.Random(12)
+    run, symbol = 80, 16
+    passage = bytes(rnd.choice(b"abc") for _ in range(260))
+    ctx, place, own = [], [], []
+    for _ in range(25):
+        lo, q = rnd.randrange(0, 40), 100
+        a = bytes(rnd.choice(b"ab") for _ in range(rnd.randrange(0, 20)))
+        c = a + passage[lo : lo + rnd.randrange(90, 200)] + bytes(rnd.choice(b"ab") for _ in range(20))
+        ctx.append(c)
+        place.append(len(a) + q - lo)
+        own.append(max(len(c) - run + 1, 0))
+    if phase is None:
+        got = S.common_prefixes(ctx, place, own, run=run, symbol=symbol, shards=3)
+    else:
+        parts = [S.common_prefixes(ctx, place, own, run=run, symbol=symbol, shards=3, phase=k) for k in range(symbol)]
+        got = [np.max([p[i] for p in parts], axis=0) for i in range(len(ctx))]
+    strings = [(i, (x - place[i]) % symbol, x) for i, c in enumerate(ctx) for x in range(len(c) - symbol + 1)]
+    for i, c in enumerate(ctx):
+        for x in range(own[i]):
+            best = 0
+            for j, _, y in strings:
+                if (j, y) != (i, x):
+                    k = 0
+                    while k < run // symbol and y + (k + 1) * symbol <= len(ctx[j]) and c[x + k * symbol : x + (k + 1) * symbol] == ctx[j][y + k * symbol : y + (k + 1) * symbol]:
+                        k += 1
+                    best = max(best, k)
+            assert got[i][x] == best
+
+
+def test_longest_repeat(spark):
+    rnd = random.Random(2)
+    text = lambda n: "".join(rnd.choice("abcdefghij ") for _ in range(n))
+    p = text(700)
+    docs = [(1, text(900) + p + text(500)), (2, text(300) + p + text(900)), (3, text(2000)), (4, "short"), (5, "short"), (6, "z" * 300), (7, "z" * 300)]
+    got = {r.doc_id: r.longest_repeat for r in S.repeated_bytes(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got == {1: 400, 2: 400, 3: 0, 4: 0, 5: 0, 6: 300, 7: 300}
