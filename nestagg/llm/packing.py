@@ -32,6 +32,8 @@ SEQUENCE = 2048
 END_ID = 0
 #: Entries of a worker's unit cache; beyond it the cache starts anew.
 CACHE_UNITS = 1 << 20
+#: Bytes that are compared at once with those of cached units.
+COMPARE_BYTES = 1 << 20
 _ODD_SPACE = re.compile("[\x1c-\x1f\x85\xa0  -     　]")
 
 
@@ -65,10 +67,19 @@ class UnitTokenizer:
         self.ids = np.zeros(1 << 20, np.uint32)
         self.used = 0
         self.starts = np.zeros(CACHE_UNITS + 1, np.int64)
-
-    def _learn(self, keys: list[int], texts: list[str]) -> None:
-        for k, t in zip(keys, texts, strict=True):
-            ids = self.encode(t)
+        # the bytes of every unit, to compare with what its hash finds
+        self.bytes = np.zeros(1 << 20, np.uint8)
+        self.byte_starts = np.zeros(CACHE_UNITS + 1, np.int64)
+
+    def _learn(self, keys: list[int], units: list[bytes]) -> None:
+        pool = np.frombuffer(b"".join(units), np.uint8)
+        lo, n = int(self.byte_starts[len(self.where)]), len(self.where)
+        if lo + len(pool) > len(self.bytes):
+            self.bytes = np.concatenate([self.bytes, np.zeros(max(len(self.bytes), len(pool)), np.uint8)])
+        self.bytes[lo : lo + len(pool)] = pool
+        self.byte_starts[n + 1 : n + 1 + len(units)] = lo + np.cumsum([len(u) for u in units])
+        for k, u in zip(keys, units, strict=True):
+            ids = self.encode(u.decode("utf-8", "replace"))
             if self.used + len(ids) > len(self.ids):
                 self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), len(ids)), np.uint32)])
             self.ids[self.used : self.used + len(ids)] = ids
@@ -77,6 +88,21 @@ class UnitTokenizer:
             self.used += len(ids)
             self.starts[n + 1] = self.used
 
+    def _mistaken(self, buf: np.ndarray, start: np.ndarray, end: np.ndarray, unit: np.ndarray) -> np.ndarray:
+        """Which of the spans are not the bytes of the unit that their hash found; a few MB are compared at a time."""
+        size = end - start
+        bad = size != self.byte_starts[unit + 1] - self.byte_starts[unit]
+        done = np.concatenate([[0], np.cumsum(size)])
+        lo = 0
+        while lo < len(size):
+            hi = max(lo + 1, int(np.searchsorted(done, done[lo] + COMPARE_BYTES, "right")) - 1)
+            n = np.where(bad[lo:hi], 0, size[lo:hi])
+            differ = buf[ragged(start[lo:hi], n)] != self.bytes[ragged(self.byte_starts[unit[lo:hi]], n)]
+            if differ.any():
+                bad[lo:hi] |= np.bincount(np.repeat(np.arange(hi - lo), n)[differ], minlength=hi - lo) > 0
+            lo = hi
+        return bad
+
     def __call__(self, buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all documents one after another, and offsets by document."""
         starts, ends, first = word_bounds(buf, offs)
@@ -123,9 +149,12 @@ class UnitTokenizer:
         if len(new):
             ss, ee = u_start[keep][at[new]].tolist(), u_end[keep][at[new]].tolist()
             base = len(self.where)
-            self._learn([ks[i] for i in new.tolist()], [raw[a:b].decode("utf-8", "replace") for a, b in zip(ss, ee, strict=True)])
+            self._learn([ks[i] for i in new.tolist()], [raw[a:b] for a, b in zip(ss, ee, strict=True)])
             known[new] = np.arange(base, base + len(new))
         unit = known[back]
+        wrong = self._mistaken(buf, u_start[keep], u_end[keep], unit)
+        if wrong.any():  # two units of one hash: their documents are encoded whole
+            whole[np.repeat(np.arange(docs), np.diff(u_first))[keep][wrong]] = True
         lens = self.starts[unit + 1] - self.starts[unit]
         ids = self.ids[ragged(self.starts[unit], lens)]
         per_doc = np.zeros(docs + 1, np.int64)

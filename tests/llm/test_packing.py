@@ -72,3 +72,16 @@ def test_pack_is_gapless(spark, rows):
         assert {r.length for r in out if r.doc_id in (1, 2)} == {1}
         assert sum(r.doc_id == 2 for r in out) == 2
     assert np.unique([r.sequence_id for r in out]).size <= 4
+
+
+def test_units_of_one_hash_are_told_apart(monkeypatch):
+    rnd = random.Random(4)
+    texts = [" ".join("".join(rnd.choice("abcdé") for _ in range(rnd.randrange(1, 9))) for _ in range(rnd.randrange(0, 60))) for _ in range(80)] + ["", "  x  y"]
+    exact = packing.UnitTokenizer(packing.vocabulary_path())
+    (_, _, buf, offs), = packing.pieces(pa.array(texts))
+    want = exact(buf, offs)
+    hashes = packing.span_hashes
+    monkeypatch.setattr(packing, "span_hashes", lambda *a: hashes(*a) % np.uint64(40))
+    monkeypatch.setattr(packing, "COMPARE_BYTES", 64)
+    got = packing.UnitTokenizer(packing.vocabulary_path())(buf, offs)
+    assert (got[0] == want[0]).all() and (got[1] == want[1]).all()
