@@ -58,6 +58,10 @@ def source_targets(totals: DataFrame, weights: tuple[int, ...], share: float, ma
     return levelled.withColumn("target", target).select("source", "source_size", "target")
 
 
+#: Parts in which rows that repeat id, source and size are numbered.
+NUMBERED_PARTS = 256
+
+
 def mix_sources(
     docs: DataFrame,
     *,
@@ -98,14 +102,37 @@ def mix_sources(
     return out.withColumn("taken", F.col("epochs") * F.col("size") + F.col("cut")).drop("place")
 
 
+def _numbered(rows: DataFrame, group: list[str], scratch: Scratch) -> DataFrame:
+    """``rows`` with ``__nth``, their number from 0 among the rows of their group.
+
+    Rows are dealt at random inside their group, written, and numbered part by
+    part, so that no task holds a whole group.
+    """
+    rows = scratch.keep(rows.withColumn("__part", F.floor(F.rand(7) * NUMBERED_PARTS).cast("int")), "mix-repeated")
+    parts = rows.groupBy(*group, "__part").agg(F.count(F.lit(1)).alias("__c"))
+    before = Window.partitionBy(*group).orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)
+    parts = parts.select(*[F.col(g).alias(f"{g}_p") for g in group], F.col("__part").alias("__part_p"), F.coalesce(F.sum("__c").over(before), F.lit(0)).alias("__before"))
+    own = F.row_number().over(Window.partitionBy(*group, "__part").orderBy(F.lit(0))) - 1
+    same = [F.col(g).eqNullSafe(F.col(f"{g}_p")) for g in (*group, "__part")]
+    return rows.withColumn("__own", own).join(parts, same).withColumn("__nth", F.col("__own") + F.col("__before")).drop("__part", "__own", "__before", "__part_p", *[f"{g}_p" for g in group])
+
+
 def mixed_rows(docs: DataFrame, **options) -> DataFrame:
     """The mix itself: every row as often as it is taken whole, then the part of
     it that fills its source's budget; the columns of the input stay.  Rows that
-    repeat an id each get the largest share of that id."""
-    id_col, text_col = options.get("id_col", "doc_id"), options.get("text_col", "text")
-    plan = mix_sources(docs, **options).where("epochs > 0 or cut > 0")
-    plan = plan.groupBy(F.col("doc_id").alias("__id")).agg(F.max("epochs").alias("__epochs"), F.max("cut").alias("__cut"), F.max("size").alias("__size"))
-    rows = docs.join(plan, docs[id_col].eqNullSafe(plan["__id"]))
+    repeat id, source and size share what the mix takes of them all: as many as
+    fit are taken whole, one in part, the others not."""
+    id_col, text_col, source_col = options.get("id_col", "doc_id"), options.get("text_col", "text"), options.get("source_col", "source")
+    scratch = Scratch(docs.sparkSession)
+    plan = mix_sources(docs, **options).groupBy(F.col("doc_id").alias("__id"), F.col("source").alias("__source"), F.col("size").alias("__size"))
+    plan = plan.agg(F.max("epochs").alias("__epochs"), F.sum("cut").alias("__cut"), F.count(F.lit(1)).alias("__rows")).where("__epochs > 0 or __cut > 0")
+    plan = scratch.keep(plan, "mix-plan")
+    sized = docs.withColumn("__words", word_count(F.col(text_col)))
+    rows = sized.join(plan, sized[id_col].eqNullSafe(plan["__id"]) & sized[source_col].eqNullSafe(plan["__source"]) & (sized["__words"] == plan["__size"]))
+    if not plan.where("__rows > 1").isEmpty():
+        many = _numbered(rows.where("__rows > 1"), ["__id", "__source", "__size"], scratch)
+        many = many.withColumn("__cut", F.greatest(F.lit(0), F.least(F.col("__size"), F.col("__cut") - F.col("__nth") * F.col("__size")))).drop("__nth")
+        rows = rows.where("__rows = 1").unionByName(many)
     words = F.filter(F.split(F.col(text_col), BLANKS + "+"), lambda w: F.length(w) > 0)
     cut_text = F.array_join(F.slice(words, F.lit(1), F.greatest(F.col("__cut"), F.lit(1)).cast("int")), " ")
     copies = F.flatten(

@@ -1,3 +1,4 @@
+import random
 import re
 from collections import Counter
 
@@ -68,3 +69,23 @@ def test_nulls_empty_repeats_and_clashing_names(spark):
     assert mixing.mix_sources(df.limit(0)).count() == 0 and mixing.mixed_rows(df.limit(0)).count() == 0
     nothing = mixing.mix_sources(df.where("size in (1, 3)")).collect()
     assert [r.taken for r in nothing] == [0, 0, 0]
+
+
+def test_rows_that_repeat_an_id_share_its_budget(spark):
+    rnd = random.Random(5)
+    docs = [(i % 40, " ".join("w" for _ in range(rnd.randrange(0, 9))), "abc"[i % 3]) for i in range(240)] + [(None, "x y z", "a")] * 50 + [(7, "p q", None)] * 30 + [(7, "r s", None)] * 3
+    df = spark.createDataFrame(docs, "doc_id long, text string, source string")
+    size = lambda t: len(t.split())
+    want, got = Counter(), Counter()
+    for r in mixing.mix_sources(df).collect():
+        want[(r.doc_id, r.source, r.size)] += r.taken
+    rows = mixing.mixed_rows(df).collect()
+    for r in rows:
+        got[r.source] += size(r.text)
+    total = Counter()
+    for (_, source, _), n in want.items():
+        total[source] += n
+    assert got == total
+    have = Counter((i, s, size(t)) for i, t, s in docs)
+    most = Counter((r.doc_id, r.source, r.text) for r in rows)
+    assert all(n <= 2 * Counter(docs)[(i, t, s)] + 2 * have[(i, s, size(t))] for (i, s, t), n in most.items())
