@@ -1,10 +1,14 @@
 """Near-duplicates by shingle sets: groups linked by pairs at a Jaccard similarity of 0.8 or more.
 
 A text is the set of its word shingles (five words; fewer words are one shingle).
-Texts of one set are one node, named by a digest of the set.  Candidates: 125
-min-wise values of the set in 25 bands of five; nodes that agree in a band hang
-on the smallest of them, so a band of any size gives a star and never its pairs.
-A pair at 0.8 misses all bands with probability (1 - 0.8**5)**25, about 5e-5.
+Texts of one set are one node, named by a digest of the set.  Candidates come
+from two sides.  SimHash fingerprints of the same shingles, linked at four
+differing bits through the byte-position index with count filtering of
+``simhash``, bring the closest texts together.  A pair at 0.8 differs by some ten
+of 64 bits, beyond what shared byte positions guarantee, so 125 min-wise values
+of the set in 25 bands of five bring the rest: nodes that agree in a band hang on
+the smallest of them, so a band of any size gives a star and never its pairs.  A
+pair at 0.8 misses all bands with probability (1 - 0.8**5)**25, about 5e-5.
 Components of the candidate links are then verified: their sets meet in blocks of
 some 2 MB, every pair of blocks in one task, and pairs not yet linked there are
 compared on the sets themselves, after a bound by size.  So a link is always a
@@ -30,7 +34,7 @@ from pyspark.sql import types as T
 
 from .components import connected_components
 from .scratch import Scratch
-from .simhash import _LOWER, SEED, first_rows
+from .simhash import _LOWER, SEED, fingerprint, first_rows, near_links
 
 WORDS = 5
 ALIKE = 0.8
@@ -145,6 +149,20 @@ def verified_links(sets: DataFrame, alike: float, block: int = BLOCK) -> DataFra
     return dealt.mapInArrow(compare, "a long, b long")
 
 
+def _fingerprints(texts: pa.Array, words: int) -> pa.Array:
+    return pa.array(np.array([fingerprint(t, words) for t in texts.to_pylist()], np.uint64).view(np.int64))
+
+
+def _by_fingerprint(nodes: DataFrame, scratch: Scratch) -> DataFrame:
+    """(a, b) links that connect nodes whose fingerprints differ in at most four bits."""
+    stands = scratch.keep(nodes.groupBy("fp").agg(F.min("node").alias("stand")), "alike-stands")
+    equal = nodes.join(stands, "fp").where("node <> stand").select(F.col("node").alias("a"), F.col("stand").alias("b"))
+    near = scratch.keep(near_links(stands.select("fp", F.col("fp").alias("node")), scratch), "alike-near")
+    a, b = stands.toDF("fa", "sa"), stands.toDF("fb", "sb")
+    near = near.join(a, F.col("a") == F.col("fa")).join(b, F.col("b") == F.col("fb"))
+    return equal.unionByName(near.select(F.greatest("sa", "sb").alias("a"), F.least("sa", "sb").alias("b")))
+
+
 def groups(docs: DataFrame, scratch: Scratch, *, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, alike: float = ALIKE, block: int = BLOCK) -> DataFrame:
     """(doc_id, node, grp) for every row: the digest of its set and the group of the set."""
 
@@ -152,15 +170,18 @@ def groups(docs: DataFrame, scratch: Scratch, *, id_col: str = "doc_id", text_co
         for b in batches:
             sets = [shingle_set(t, words) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays(
-                [b.column(0), pa.array([node_of(s) for s in sets], pa.int64()), pa.array([band_keys(s).tolist() for s in sets], pa.list_(pa.int64()))], names=["doc_id", "node", "bands"]
+                [b.column(0), pa.array([node_of(s) for s in sets], pa.int64()), pa.array([band_keys(s).tolist() for s in sets], pa.list_(pa.int64())), _fingerprints(b.column(1), words)],
+                names=["doc_id", "node", "bands", "fp"],
             )
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
-    rows_printed = scratch.keep(rows.mapInArrow(prints, "doc_id long, node long, bands array<long>"), "alike-prints")
-    nodes = rows_printed.groupBy("node").agg(F.first("bands").alias("bands"))
+    rows_printed = scratch.keep(rows.mapInArrow(prints, "doc_id long, node long, bands array<long>, fp long"), "alike-prints")
+    # texts of one set may repeat shingles differently; the least fingerprint stands for them
+    nodes = scratch.keep(rows_printed.groupBy("node").agg(F.first("bands").alias("bands"), F.min("fp").alias("fp")), "alike-nodes")
     posted = scratch.keep(nodes.select("node", F.explode("bands").alias("k")), "alike-bands")
     centre = posted.groupBy("k").agg(F.min("node").alias("b"), F.max("node").alias("top")).where("b < top").select("k", "b")
-    candidates = scratch.keep(posted.join(centre, "k").where("node <> b").select(F.col("node").alias("a"), "b").distinct(), "alike-candidates")
+    banded = posted.join(scratch.keep(centre, "alike-centres"), "k").where("node <> b").select(F.col("node").alias("a"), "b")
+    candidates = scratch.keep(banded.unionByName(_by_fingerprint(nodes.select("node", "fp"), scratch)).distinct(), "alike-candidates")
     maybe = scratch.keep(connected_components(candidates, scratch).toDF("node", "grp"), "alike-maybe")
 
     def hashes(batches):
@@ -178,7 +199,7 @@ def groups(docs: DataFrame, scratch: Scratch, *, id_col: str = "doc_id", text_co
     found = scratch.keep(links, "alike-links")
     comps = connected_components(found, scratch).toDF("node", "grp")
     out = scratch.keep(rows_printed.select("doc_id", "node").join(comps, "node", "left").select("doc_id", "node", F.coalesce("grp", "node").alias("grp")), "alike-groups")
-    scratch.drop("alike-prints", "alike-bands", "alike-candidates", "alike-maybe", "alike-sets", "alike-links")
+    scratch.drop("alike-nodes", "alike-centres", "alike-stands", "alike-near", "alike-prints", "alike-bands", "alike-candidates", "alike-maybe", "alike-sets", "alike-links")
     return out
 
 

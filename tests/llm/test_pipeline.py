@@ -3,7 +3,7 @@ from collections import Counter
 
 import corpus_pipeline as C
 from nestagg.llm import quality
-from tests.llm.test_simhash import slow_components, slow_print
+from tests.llm.test_alike import slow_groups
 
 SF = "/root/testdata/sf0.001"
 
@@ -17,8 +17,10 @@ def test_stages_against_plain_versions(spark):
     rows = good.collect()
     assert {r.doc_id for r in rows} == want and len(rows) == len(want)
     one = C.near_duplicates(spark, good, SF)
-    comps = slow_components([(r.doc_id, slow_print(r.text)) for r in rows])
-    assert sorted(r.doc_id for r in one.collect()) == sorted(set(comps.values()))
+    # the stage's contract: five-word shingle sets linked by all pairs at 0.8 or more, the smallest id stays
+    rows.sort(key=lambda r: r.doc_id)
+    grouped = slow_groups([r.text for r in rows])
+    assert sorted(r.doc_id for r in one.collect()) == sorted({rows[k].doc_id for k in grouped})
     clean = C.personal_data(spark, one, SF)
     assert clean.columns == docs.columns and clean.count() == one.count()
     assert not [r for r in clean.collect() if re.search(r"\w@mail\d|\+1 \(\d{3}\)", r.text)]
