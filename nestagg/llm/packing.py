@@ -31,9 +31,13 @@ from .textkit import pieces, ragged, span_hashes, word_bounds
 SEQUENCE = 2048
 END_ID = 0
 #: Entries of a worker's unit cache; beyond it the cache starts anew.
-CACHE_UNITS = 1 << 20
-#: Bytes that are compared at once with those of cached units.
-COMPARE_BYTES = 1 << 20
+CACHE_UNITS = 1 << 19
+#: Bytes of texts that are cut into units at once.
+PIECE_BYTES = 1 << 20
+#: Bytes from which a unit is compared on its own.
+LONG_UNIT = 256
+#: Masks of the first 0 to 8 bytes of a little-endian word.
+_FIRST = np.array([(1 << 8 * k) - 1 for k in range(9)], np.uint64)
 _ODD_SPACE = re.compile("[\x1c-\x1f\x85\xa0  -     　]")
 
 
@@ -43,6 +47,11 @@ def vocabulary_path(name: str = "byte_bpe_50k.tiktoken") -> str:
     return _tokenizer_assets.path(name)
 
 
+def _words(buf: np.ndarray) -> np.ndarray:
+    """The eight bytes from every place of the buffer, as numbers."""
+    return np.ndarray((len(buf) - 7,), "<u8", buf, 0, (1,))
+
+
 class UnitTokenizer:
     """Byte-level BPE ids of many texts at once.
 
@@ -74,8 +83,8 @@ class UnitTokenizer:
     def _learn(self, keys: list[int], units: list[bytes]) -> None:
         pool = np.frombuffer(b"".join(units), np.uint8)
         lo, n = int(self.byte_starts[len(self.where)]), len(self.where)
-        if lo + len(pool) > len(self.bytes):
-            self.bytes = np.concatenate([self.bytes, np.zeros(max(len(self.bytes), len(pool)), np.uint8)])
+        if lo + len(pool) + 8 > len(self.bytes):
+            self.bytes = np.concatenate([self.bytes, np.zeros(max(len(self.bytes), len(pool) + 8), np.uint8)])
         self.bytes[lo : lo + len(pool)] = pool
         self.byte_starts[n + 1 : n + 1 + len(units)] = lo + np.cumsum([len(u) for u in units])
         for k, u in zip(keys, units, strict=True):
@@ -89,18 +98,20 @@ class UnitTokenizer:
             self.starts[n + 1] = self.used
 
     def _mistaken(self, buf: np.ndarray, start: np.ndarray, end: np.ndarray, unit: np.ndarray) -> np.ndarray:
-        """Which of the spans are not the bytes of the unit that their hash found; a few MB are compared at a time."""
-        size = end - start
-        bad = size != self.byte_starts[unit + 1] - self.byte_starts[unit]
-        done = np.concatenate([[0], np.cumsum(size)])
-        lo = 0
-        while lo < len(size):
-            hi = max(lo + 1, int(np.searchsorted(done, done[lo] + COMPARE_BYTES, "right")) - 1)
-            n = np.where(bad[lo:hi], 0, size[lo:hi])
-            differ = buf[ragged(start[lo:hi], n)] != self.bytes[ragged(self.byte_starts[unit[lo:hi]], n)]
-            if differ.any():
-                bad[lo:hi] |= np.bincount(np.repeat(np.arange(hi - lo), n)[differ], minlength=hi - lo) > 0
-            lo = hi
+        """Which of the spans are not the bytes of the unit that their hash found, eight bytes at a time."""
+        size, there = end - start, self.byte_starts[unit]
+        bad = size != self.byte_starts[unit + 1] - there
+        own, known = _words(np.concatenate([buf, np.zeros(8, np.uint8)])), _words(self.bytes)
+        live = np.flatnonzero(~bad & (size <= LONG_UNIT))
+        at = 0
+        while len(live):
+            left = size[live] - at
+            differ = (own[start[live] + at] ^ known[there[live] + at]) & _FIRST[np.minimum(left, 8)]
+            bad[live[differ != 0]] = True
+            live = live[left > 8]
+            at += 8
+        for i in np.flatnonzero(~bad & (size > LONG_UNIT)).tolist():
+            bad[i] = (buf[start[i] : end[i]] != self.bytes[there[i] : there[i] + size[i]]).any()
         return bad
 
     def __call__(self, buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -176,7 +187,7 @@ def token_pieces(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     def run(batches):
         tokens = UnitTokenizer(path)
         for batch in batches:
-            for lo, hi, buf, offs in pieces(batch.column(1)):
+            for lo, hi, buf, offs in pieces(batch.column(1), PIECE_BYTES):
                 ids, at = tokens(buf, offs)
                 rows, piece, start, size, crc = [], [], [], [], []
                 for i in range(hi - lo):

@@ -82,6 +82,7 @@ def test_units_of_one_hash_are_told_apart(monkeypatch):
     want = exact(buf, offs)
     hashes = packing.span_hashes
     monkeypatch.setattr(packing, "span_hashes", lambda *a: hashes(*a) % np.uint64(40))
-    monkeypatch.setattr(packing, "COMPARE_BYTES", 64)
-    got = packing.UnitTokenizer(packing.vocabulary_path())(buf, offs)
-    assert (got[0] == want[0]).all() and (got[1] == want[1]).all()
+    for long in (packing.LONG_UNIT, 4):
+        monkeypatch.setattr(packing, "LONG_UNIT", long)
+        got = packing.UnitTokenizer(packing.vocabulary_path())(buf, offs)
+        assert (got[0] == want[0]).all() and (got[1] == want[1]).all()
