@@ -39,6 +39,8 @@ from .simhash import _LOWER, SEED, fingerprint, first_rows, near_links
 WORDS = 5
 ALIKE = 0.8
 BANDS, ROWS = 25, 5
+#: Bytes of ids up to which every task gets them; beyond, texts meet them in a merge join.
+BROADCAST_BYTES = 32 << 20
 #: Shingles of a block; a larger component is worked on in pairs of blocks.
 BLOCK = 1 << 18
 _RND = np.random.default_rng(SEED)
@@ -180,7 +182,7 @@ def groups(docs: DataFrame, scratch: Scratch, *, id_col: str = "doc_id", text_co
     nodes = scratch.keep(rows_printed.groupBy("node").agg(F.first("bands").alias("bands"), F.min("fp").alias("fp")), "alike-nodes")
     posted = scratch.keep(nodes.select("node", F.explode("bands").alias("k")), "alike-bands")
     centre = posted.groupBy("k").agg(F.min("node").alias("b"), F.max("node").alias("top")).where("b < top").select("k", "b")
-    banded = posted.join(scratch.keep(centre, "alike-centres"), "k").where("node <> b").select(F.col("node").alias("a"), "b")
+    banded = posted.join(scratch.keep(centre, "alike-centres").hint("merge"), "k").where("node <> b").select(F.col("node").alias("a"), "b")
     candidates = scratch.keep(banded.unionByName(_by_fingerprint(nodes.select("node", "fp"), scratch)).distinct(), "alike-candidates")
     maybe = scratch.keep(connected_components(candidates, scratch).toDF("node", "grp"), "alike-maybe")
 
@@ -192,14 +194,15 @@ def groups(docs: DataFrame, scratch: Scratch, *, id_col: str = "doc_id", text_co
             )
 
     # one row for each node in question, found by its id; rows of other sets under that id go by the digest
-    one = rows_printed.groupBy("node").agg(F.min("doc_id").alias("id")).join(maybe, "node", "left_semi").select("id").distinct()
-    texts = rows.join(one, F.col("doc_id").eqNullSafe(F.col("id")), "left_semi")
+    one = scratch.keep(rows_printed.groupBy("node").agg(F.min("doc_id").alias("id")).join(maybe, "node", "left_semi").select("id").distinct(), "alike-ids")
+    held = one.count() * 8
+    texts = rows.join(one.hint("broadcast" if held <= BROADCAST_BYTES else "merge"), F.col("doc_id").eqNullSafe(F.col("id")), "left_semi")
     sets = texts.mapInArrow(hashes, "node long, size long, hashes array<long>").join(maybe, "node").dropDuplicates(["node"])
     links = verified_links(scratch.keep(sets, "alike-sets"), alike, block)
     found = scratch.keep(links, "alike-links")
     comps = connected_components(found, scratch).toDF("node", "grp")
     out = scratch.keep(rows_printed.select("doc_id", "node").join(comps, "node", "left").select("doc_id", "node", F.coalesce("grp", "node").alias("grp")), "alike-groups")
-    scratch.drop("alike-nodes", "alike-centres", "alike-stands", "alike-near", "alike-prints", "alike-bands", "alike-candidates", "alike-maybe", "alike-sets", "alike-links")
+    scratch.drop("alike-ids", "alike-nodes", "alike-centres", "alike-stands", "alike-near", "alike-prints", "alike-bands", "alike-candidates", "alike-maybe", "alike-sets", "alike-links")
     return out
 
 

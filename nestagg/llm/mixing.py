@@ -126,7 +126,7 @@ def mixed_rows(docs: DataFrame, **options) -> DataFrame:
     scratch = Scratch(docs.sparkSession)
     plan = mix_sources(docs, **options).groupBy(F.col("doc_id").alias("__id"), F.col("source").alias("__source"), F.col("size").alias("__size"))
     plan = plan.agg(F.max("epochs").alias("__epochs"), F.sum("cut").alias("__cut"), F.count(F.lit(1)).alias("__rows")).where("__epochs > 0 or __cut > 0")
-    plan = scratch.keep(plan, "mix-plan")
+    plan = scratch.keep(plan, "mix-plan").hint("merge")
     sized = docs.withColumn("__words", word_count(F.col(text_col)))
     rows = sized.join(plan, sized[id_col].eqNullSafe(plan["__id"]) & sized[source_col].eqNullSafe(plan["__source"]) & (sized["__words"] == plan["__size"]))
     if not plan.where("__rows > 1").isEmpty():
