@@ -35,6 +35,7 @@ from pyspark.sql import types as T
 from .components import connected_components
 from .scratch import Scratch
 from .simhash import _LOWER, SEED, fingerprint, first_rows, near_links
+from .textkit import few
 
 WORDS = 5
 ALIKE = 0.8
@@ -89,7 +90,7 @@ def _with_node(rows: DataFrame, text_col: str, words: int) -> DataFrame:
     at = rows.columns.index(text_col)
 
     def run(batches):
-        for b in batches:
+        for b in few(batches):
             ids = [node_of(shingle_set(t, words)) for t in b.column(at).to_pylist()]
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(ids, pa.int64())], names=[*b.schema.names, "__node"])
 
@@ -169,7 +170,7 @@ def groups(docs: DataFrame, scratch: Scratch, *, id_col: str = "doc_id", text_co
     """(doc_id, node, grp) for every row: the digest of its set and the group of the set."""
 
     def prints(batches):
-        for b in batches:
+        for b in few(batches):
             sets = [shingle_set(t, words) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays(
                 [b.column(0), pa.array([node_of(s) for s in sets], pa.int64()), pa.array([band_keys(s).tolist() for s in sets], pa.list_(pa.int64())), _fingerprints(b.column(1), words)],
@@ -187,7 +188,7 @@ def groups(docs: DataFrame, scratch: Scratch, *, id_col: str = "doc_id", text_co
     maybe = scratch.keep(connected_components(candidates, scratch).toDF("node", "grp"), "alike-maybe")
 
     def hashes(batches):
-        for b in batches:
+        for b in few(batches):
             sets = [shingle_set(t, words) for t in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays(
                 [pa.array([node_of(s) for s in sets], pa.int64()), pa.array([len(s) for s in sets], pa.int64()), pa.array([s.view(np.int64) for s in sets], pa.list_(pa.int64()))], names=["node", "size", "hashes"]

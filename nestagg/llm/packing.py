@@ -31,7 +31,7 @@ from .textkit import pieces, ragged, span_hashes, word_bounds
 SEQUENCE = 2048
 END_ID = 0
 #: Entries of a worker's unit cache; beyond it the cache starts anew.
-CACHE_UNITS = 1 << 19
+CACHE_UNITS = 1 << 18
 #: Bytes of texts that are cut into units at once.
 PIECE_BYTES = 1 << 20
 #: Bytes from which a unit is compared on its own.

@@ -38,6 +38,7 @@ from pyspark.sql import types as T
 
 from .components import connected_components
 from .scratch import Scratch
+from .textkit import few
 
 BITS_APART = 4
 SHINGLE = 4
@@ -93,7 +94,7 @@ def fingerprints(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "te
     """(doc_id, fp): fp is the fingerprint as a signed long."""
 
     def run(batches):
-        for b in batches:
+        for b in few(batches):
             fps = np.array([fingerprint(t, words) for t in b.column(1).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(fps, pa.int64())], names=["doc_id", "fp"])
 
@@ -105,7 +106,7 @@ def _with_fingerprint(rows: DataFrame, text_col: str, words: int) -> DataFrame:
     at = rows.columns.index(text_col)
 
     def run(batches):
-        for b in batches:
+        for b in few(batches):
             fps = np.array([fingerprint(t, words) for t in b.column(at).to_pylist()], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(fps, pa.int64())], names=[*b.schema.names, "__node"])
 

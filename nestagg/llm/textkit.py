@@ -67,6 +67,13 @@ def pieces(col: pa.Array, limit: int = PIECE_BYTES) -> Iterator[tuple[int, int,
         lo = hi
 
 
+def few(batches: Iterator[pa.RecordBatch], rows: int = 256) -> Iterator[pa.RecordBatch]:
+    """The batches in slices of a few rows, so that what is built for each row as Python objects stays small."""
+    for b in batches:
+        for lo in range(0, b.num_rows, rows):
+            yield b.slice(lo, rows)
+
+
 def word_bounds(buf: np.ndarray, offs: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Start and end byte of each word, and for each document the index of its first word (one more entry at the end)."""
     n = len(buf)
