@@ -19,6 +19,7 @@ from __future__ import annotations
 import base64
 import re
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -30,8 +31,9 @@ from .textkit import pieces, ragged, span_hashes, word_bounds
 
 SEQUENCE = 2048
 END_ID = 0
-#: Entries of a worker's unit cache; beyond it the cache starts anew.
-CACHE_UNITS = 1 << 18
+#: Entries of a worker's unit cache, and bytes of units in it; beyond either the cache starts anew.
+CACHE_UNITS = 1 << 19
+CACHE_BYTES = 1 << 26
 #: Bytes of texts that are cut into units at once.
 PIECE_BYTES = 1 << 20
 #: Bytes from which a unit is compared on its own.
@@ -52,6 +54,37 @@ def _words(buf: np.ndarray) -> np.ndarray:
     return np.ndarray((len(buf) - 7,), "<u8", buf, 0, (1,))
 
 
+class Slots:
+    """Keys (not 0) and a number for each, by open addressing: lookups and insertions of many keys at once."""
+
+    def __init__(self, most: int):
+        size = 1 << (2 * most - 1).bit_length()
+        self.mask = np.uint64(size - 1)
+        self.keys, self.numbers = np.zeros(size, np.uint64), np.zeros(size, np.int32)
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """The number of each key, -1 for a key that is not held."""
+        out = np.full(len(keys), -1, np.int64)
+        live, slot = np.arange(len(keys)), keys & self.mask
+        while len(live):
+            held = self.keys[slot]
+            hit = held == keys[live]
+            out[live[hit]] = self.numbers[slot[hit]]
+            on = ~hit & (held != 0)
+            live, slot = live[on], (slot[on] + np.uint64(1)) & self.mask
+        return out
+
+    def add(self, keys: np.ndarray, numbers: np.ndarray) -> None:
+        """Hold different keys that are not held yet."""
+        live, slot = np.arange(len(keys)), keys & self.mask
+        while len(live):
+            free = self.keys[slot] == 0
+            self.keys[slot[free]] = keys[live[free]]
+            won = self.keys[slot] == keys[live]
+            self.numbers[slot[won]] = numbers[live[won]]
+            live, slot = live[~won], (slot[~won] + np.uint64(1)) & self.mask
+
+
 class UnitTokenizer:
     """Byte-level BPE ids of many texts at once.
 
@@ -72,30 +105,32 @@ class UnitTokenizer:
         self._reset()
 
     def _reset(self) -> None:
-        self.where: dict[int, int] = {}
+        self.units = 0
+        self.known = Slots(CACHE_UNITS)
         self.ids = np.zeros(1 << 20, np.uint32)
-        self.used = 0
         self.starts = np.zeros(CACHE_UNITS + 1, np.int64)
         # the bytes of every unit, to compare with what its hash finds
         self.bytes = np.zeros(1 << 20, np.uint8)
         self.byte_starts = np.zeros(CACHE_UNITS + 1, np.int64)
 
-    def _learn(self, keys: list[int], units: list[bytes]) -> None:
+    def _learn(self, keys: np.ndarray, units: list[bytes]) -> None:
+        """Encode units whose keys are new and different."""
+        n, more = self.units, len(units)
         pool = np.frombuffer(b"".join(units), np.uint8)
-        lo, n = int(self.byte_starts[len(self.where)]), len(self.where)
+        lo = int(self.byte_starts[n])
         if lo + len(pool) + 8 > len(self.bytes):
-            self.bytes = np.concatenate([self.bytes, np.zeros(max(len(self.bytes), len(pool) + 8), np.uint8)])
+            self.bytes = np.concatenate([self.bytes, np.zeros(max(len(self.bytes) // 2, len(pool) + 8), np.uint8)])
         self.bytes[lo : lo + len(pool)] = pool
-        self.byte_starts[n + 1 : n + 1 + len(units)] = lo + np.cumsum([len(u) for u in units])
-        for k, u in zip(keys, units, strict=True):
-            ids = self.encode(u.decode("utf-8", "replace"))
-            if self.used + len(ids) > len(self.ids):
-                self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids), len(ids)), np.uint32)])
-            self.ids[self.used : self.used + len(ids)] = ids
-            n = len(self.where)
-            self.where[k] = n
-            self.used += len(ids)
-            self.starts[n + 1] = self.used
+        self.byte_starts[n + 1 : n + 1 + more] = lo + np.cumsum([len(u) for u in units])
+        encoded = [self.encode(u.decode("utf-8", "replace")) for u in units]
+        ids = np.fromiter(chain.from_iterable(encoded), np.uint32)
+        used = int(self.starts[n])
+        if used + len(ids) > len(self.ids):
+            self.ids = np.concatenate([self.ids, np.zeros(max(len(self.ids) // 2, len(ids)), np.uint32)])
+        self.ids[used : used + len(ids)] = ids
+        self.starts[n + 1 : n + 1 + more] = used + np.cumsum([len(e) for e in encoded])
+        self.known.add(keys, np.arange(n, n + more, dtype=np.int32))
+        self.units = n + more
 
     def _mistaken(self, buf: np.ndarray, start: np.ndarray, end: np.ndarray, unit: np.ndarray) -> np.ndarray:
         """Which of the spans are not the bytes of the unit that their hash found, eight bytes at a time."""
@@ -124,8 +159,8 @@ class UnitTokenizer:
         begin[led] -= 1
         # blanks that are no word's leading one are units of their own
         covered = np.zeros(len(buf) + 1, np.int32)
-        np.add.at(covered, begin, 1)
-        np.add.at(covered, ends, -1)
+        covered[begin] += 1  # no place is begun or ended twice
+        covered[ends] -= 1
         alone = np.flatnonzero(np.cumsum(covered[:-1]) == 0)
         u_start = np.concatenate([begin, alone])
         u_end = np.concatenate([ends, alone + 1])
@@ -147,33 +182,32 @@ class UnitTokenizer:
                 whole[i] = True
         h = span_hashes(buf, u_start, u_end)
         keep = ~np.repeat(whole, np.diff(u_first))
-        uniq, at, back = np.unique(h[keep], return_index=True, return_inverse=True)
-        if len(self.where) + len(uniq) > CACHE_UNITS:
+        h, kept_start, kept_end = np.maximum(h[keep], 1), u_start[keep], u_end[keep]
+        unit = self.known.find(h)
+        new = np.flatnonzero(unit < 0)
+        uniq, at, back = np.unique(h[new], return_index=True, return_inverse=True)
+        if self.units + len(uniq) > CACHE_UNITS or len(uniq) and self.byte_starts[self.units] > CACHE_BYTES:
             self._reset()
-        ks = uniq.tolist()
-        known = np.fromiter((self.where.get(k, -1) for k in ks), np.int64, len(ks))
-        new = np.flatnonzero(known < 0)
-        if len(new) > CACHE_UNITS:  # one huge document of mostly new words
+            new = np.arange(len(h))
+            uniq, at, back = np.unique(h, return_index=True, return_inverse=True)
+        if len(uniq) > CACHE_UNITS:  # one huge document of mostly new words
             whole[:] = True
             keep[:] = False
-            back, known, new = np.zeros(0, np.int64), np.zeros(0, np.int64), new[:0]
-        if len(new):
-            ss, ee = u_start[keep][at[new]].tolist(), u_end[keep][at[new]].tolist()
-            base = len(self.where)
-            self._learn([ks[i] for i in new.tolist()], [raw[a:b] for a, b in zip(ss, ee, strict=True)])
-            known[new] = np.arange(base, base + len(new))
-        unit = known[back]
-        wrong = self._mistaken(buf, u_start[keep], u_end[keep], unit)
+            kept_start, kept_end, unit = kept_start[:0], kept_end[:0], unit[:0]
+        elif len(uniq):
+            base, at = self.units, new[at]
+            self._learn(uniq, [raw[a:b] for a, b in zip(kept_start[at].tolist(), kept_end[at].tolist(), strict=True)])
+            unit[new] = base + back
+        wrong = self._mistaken(buf, kept_start, kept_end, unit)
         if wrong.any():  # two units of one hash: their documents are encoded whole
             whole[np.repeat(np.arange(docs), np.diff(u_first))[keep][wrong]] = True
         lens = self.starts[unit + 1] - self.starts[unit]
         ids = self.ids[ragged(self.starts[unit], lens)]
-        per_doc = np.zeros(docs + 1, np.int64)
         kept_owner = np.repeat(np.arange(docs), np.diff(u_first))[keep]
-        np.add.at(per_doc, kept_owner + 1, lens)
+        cut = np.concatenate([[0], np.cumsum(np.bincount(kept_owner, lens, docs)).astype(np.int64)])
         if not whole.any():
-            return ids, np.cumsum(per_doc)
-        out, cut = [], np.cumsum(per_doc)
+            return ids, cut
+        out = []
         for i in range(docs):
             out.append(np.array(self.encode(raw[offs[i] : offs[i + 1]].decode("utf-8", "replace")), np.uint32) if whole[i] else ids[cut[i] : cut[i + 1]])
         return np.concatenate(out) if out else ids, np.concatenate([[0], np.cumsum([len(x) for x in out])])

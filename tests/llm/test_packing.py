@@ -27,6 +27,30 @@ def test_unit_tokenizer_matches_the_library():
                 assert ids[at[i - lo] : at[i - lo + 1]].tolist() == lib.encode(texts[i], add_special_tokens=False).ids, texts[i]
 
 
+def test_slots_find_what_was_added():
+    rnd = np.random.default_rng(4)
+    keys = np.unique(np.concatenate([rnd.integers(1, 1 << 63, 900, np.uint64), np.arange(1, 200, dtype=np.uint64) << np.uint64(40)]))
+    slots = packing.Slots(len(keys))
+    for part in np.array_split(rnd.permutation(len(keys)), 5):
+        assert (slots.find(keys[part]) == -1).all()
+        slots.add(keys[part], part.astype(np.int32))
+        assert (slots.find(keys[part]) == part).all()
+    assert (slots.find(keys) == np.arange(len(keys))).all() and len(slots.find(keys[:0])) == 0
+
+
+@pytest.mark.parametrize("units, size", [(40, 1 << 26), (1 << 19, 50)])
+def test_a_full_cache_starts_anew(monkeypatch, units, size):
+    rnd = random.Random(8)
+    texts = [" ".join("".join(rnd.choice("abcd") for _ in range(rnd.randrange(1, 7))) for _ in range(rnd.randrange(80))) for _ in range(60)]
+    whole = packing.UnitTokenizer(packing.vocabulary_path()).encode
+    monkeypatch.setattr(packing, "CACHE_UNITS", units)
+    monkeypatch.setattr(packing, "CACHE_BYTES", size)
+    tok = packing.UnitTokenizer(packing.vocabulary_path())
+    for lo, hi, buf, offs in packing.pieces(pa.array(texts), 300):
+        ids, at = tok(buf, offs)
+        assert [ids[at[i - lo] : at[i - lo + 1]].tolist() for i in range(lo, hi)] == [whole(texts[i]) for i in range(lo, hi)]
+
+
 def test_fullest_is_optimal():
     rnd = random.Random(5)
     for _ in range(200):
