@@ -1,10 +1,13 @@
 """Mixing sources to target weights.
 
-Every row gets a hash-random key.  Within each source the rows are range-split
-by the key's leading digits; word totals of those ranges give the prefix sums
-between ranges, and a window inside each range gives the rest, so a source that
-holds a third of all rows is still worked on by many tasks.  Each source is cut
-at its exact budget; a budget above the source's size repeats whole epochs.
+Every row gets a hash-random key.  Rows that agree in source, id and size are
+counted first and placed as one group, so an id (or null) that a third of all rows
+share is as many entries as it has sizes.  Within each source the groups are
+range-split by the key's leading digits; word totals of those ranges give the
+prefix sums between ranges, and a window inside each range gives the rest, so a
+source that holds a third of all rows is still worked on by many tasks.  Each
+source is cut at its exact budget; a budget above the source's size repeats whole
+epochs.
 
 Nulls and ties: a null text has size 0; a null source is a source of its own,
 after all others; a null id hashes as the empty text.  Rows that agree in key,
@@ -60,6 +63,30 @@ def source_targets(totals: DataFrame, weights: tuple[int, ...], share: float, ma
 
 #: Parts in which rows that repeat id, source and size are numbered.
 NUMBERED_PARTS = 256
+#: Rows of one group that a task writes at once; larger groups are dealt in runs of so many.
+RUN_ROWS = 4096
+
+
+def _placed(docs: DataFrame, id_col: str, text_col: str, source_col: str, weights: tuple[int, ...], share: float, max_epochs: int, seed: str) -> DataFrame:
+    """One row for each group of rows that agree in id, source and size: doc_id, source, size, source_size, target,
+    epochs (whole passes over every row), rows, and left (words that one more pass may still take from its first row on)."""
+    sized = docs.select(F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), word_count(F.col(text_col)).alias("size"))
+    groups = sized.groupBy("doc_id", "source", "size").agg(F.count(F.lit(1)).alias("rows")).withColumn("key", random_key(F.col("doc_id"), seed))
+    groups = Scratch(docs.sparkSession).keep(groups.withColumn("range", F.substring("key", 1, RANGE_DIGITS)), "mix-sizes")
+    words = F.col("size") * F.col("rows")
+    ranges = groups.groupBy("source", "range").agg(F.sum(words).alias("words"))
+    targets = source_targets(ranges.groupBy("source").agg(F.sum("words").alias("source_size")), weights, share, max_epochs)
+    before = Window.partitionBy("source").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
+    ranges = ranges.withColumn("before", F.coalesce(F.sum("words").over(before), F.lit(0))).drop("words")
+    t, r = targets.alias("t"), ranges.alias("r")
+    starts = r.join(t, F.col("r.source").eqNullSafe(F.col("t.source"))).select(F.col("r.source").alias("source"), "range", "before", "source_size", "target").alias("p")
+    within = Window.partitionBy("source", "range").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
+    local = groups.withColumn("inside", F.coalesce(F.sum(words).over(within), F.lit(0))).alias("l")
+    joined = local.join(starts, F.col("l.source").eqNullSafe(F.col("p.source")) & (F.col("l.range") == F.col("p.range")))
+    budget = F.floor("target").cast("long")
+    epochs = F.when(F.col("source_size") > 0, F.floor(budget / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
+    out = joined.select("doc_id", F.col("l.source").alias("source"), "size", "source_size", "target", "rows", epochs.alias("epochs"), (F.col("before") + F.col("inside")).alias("place"))
+    return out.withColumn("left", budget - F.col("epochs") * F.col("source_size") - F.col("place")).drop("place")
 
 
 def mix_sources(
@@ -79,27 +106,16 @@ def mix_sources(
     passes over the row) and cut (words of one more, partial pass).  The words
     taken of a source add up to its target's whole part.
     """
-    spark = docs.sparkSession
-    sized = docs.select(
-        F.col(id_col).alias("doc_id"), F.col(source_col).alias("source"), word_count(F.col(text_col)).alias("size"), random_key(F.col(id_col), seed).alias("key")
-    ).withColumn("range", F.substring("key", 1, RANGE_DIGITS))
-    sized = Scratch(spark).keep(sized, "mix-sizes")
-    ranges = sized.groupBy("source", "range").agg(F.sum("size").alias("words"))
-    targets = source_targets(ranges.groupBy("source").agg(F.sum("words").alias("source_size")), weights, share, max_epochs)
-    before = Window.partitionBy("source").orderBy("range").rowsBetween(Window.unboundedPreceding, -1)
-    ranges = ranges.withColumn("before", F.coalesce(F.sum("words").over(before), F.lit(0))).drop("words")
-    t, r, s = targets.alias("t"), ranges.alias("r"), sized.alias("s")
-    placed = r.join(t, F.col("r.source").eqNullSafe(F.col("t.source"))).select(F.col("r.source").alias("source"), "range", "before", "source_size", "target").alias("p")
-    within = Window.partitionBy("source", "range").orderBy("key", "doc_id", "size").rowsBetween(Window.unboundedPreceding, -1)
-    local = s.withColumn("inside", F.coalesce(F.sum("size").over(within), F.lit(0))).alias("l")
-    joined = local.join(placed, F.col("l.source").eqNullSafe(F.col("p.source")) & (F.col("l.range") == F.col("p.range")))
-    budget = F.floor("target").cast("long")
-    epochs = F.when(F.col("source_size") > 0, F.floor(budget / F.col("source_size"))).otherwise(F.lit(0)).cast("long")
-    out = joined.select("doc_id", F.col("l.source").alias("source"), "size", "source_size", "target", (F.col("before") + F.col("inside")).alias("place"))
-    out = out.withColumn("epochs", epochs)
-    rest = F.floor("target").cast("long") - F.col("epochs") * F.col("source_size")
-    out = out.withColumn("cut", F.greatest(F.lit(0), F.least(F.col("size"), rest - F.col("place"))).cast("long"))
-    return out.withColumn("taken", F.col("epochs") * F.col("size") + F.col("cut")).drop("place")
+    groups = _placed(docs, id_col, text_col, source_col, weights, share, max_epochs, seed)
+    runs = groups.withColumn("run", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("rows") - 1) / RUN_ROWS))))
+    runs = runs.withColumn("size_of_run", F.least(F.lit(RUN_ROWS), F.col("rows") - F.col("run") * RUN_ROWS))
+    large = F.col("rows") > RUN_ROWS
+    # a group's runs go to many tasks
+    dealt = runs.where(~large).unionByName(runs.where(large).repartition("doc_id", "source", "size", "run"))
+    nth = F.explode(F.sequence(F.lit(0).cast("long"), F.col("size_of_run") - 1))
+    out = dealt.withColumn("nth", nth).withColumn("nth", F.col("nth") + F.col("run") * RUN_ROWS)
+    out = out.withColumn("cut", F.greatest(F.lit(0), F.least(F.col("size"), F.col("left") - F.col("nth") * F.col("size"))).cast("long"))
+    return out.select("doc_id", "source", "size", "source_size", "target", "epochs", "cut", (F.col("epochs") * F.col("size") + F.col("cut")).alias("taken"))
 
 
 def _numbered(rows: DataFrame, group: list[str], scratch: Scratch) -> DataFrame:
@@ -124,8 +140,10 @@ def mixed_rows(docs: DataFrame, **options) -> DataFrame:
     fit are taken whole, one in part, the others not."""
     id_col, text_col, source_col = options.get("id_col", "doc_id"), options.get("text_col", "text"), options.get("source_col", "source")
     scratch = Scratch(docs.sparkSession)
-    plan = mix_sources(docs, **options).groupBy(F.col("doc_id").alias("__id"), F.col("source").alias("__source"), F.col("size").alias("__size"))
-    plan = plan.agg(F.max("epochs").alias("__epochs"), F.sum("cut").alias("__cut"), F.count(F.lit(1)).alias("__rows")).where("__epochs > 0 or __cut > 0")
+    given = {"weights": (5, 2, 1), "share": 1.5, "max_epochs": 2, "seed": "mix-1:", **options, "id_col": id_col, "text_col": text_col, "source_col": source_col}
+    cut = F.greatest(F.lit(0), F.least(F.col("size") * F.col("rows"), F.col("left"))).cast("long")
+    plan = _placed(docs, **given).select(F.col("doc_id").alias("__id"), F.col("source").alias("__source"), F.col("size").alias("__size"), F.col("epochs").alias("__epochs"), cut.alias("__cut"), F.col("rows").alias("__rows"))
+    plan = plan.where("__epochs > 0 or __cut > 0")
     plan = scratch.keep(plan, "mix-plan").hint("merge")
     sized = docs.withColumn("__words", word_count(F.col(text_col)))
     rows = sized.join(plan, sized[id_col].eqNullSafe(plan["__id"]) & sized[source_col].eqNullSafe(plan["__source"]) & (sized["__words"] == plan["__size"]))

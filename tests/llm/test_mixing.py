@@ -89,3 +89,17 @@ def test_rows_that_repeat_an_id_share_its_budget(spark):
     have = Counter((i, s, size(t)) for i, t, s in docs)
     most = Counter((r.doc_id, r.source, r.text) for r in rows)
     assert all(n <= 2 * Counter(docs)[(i, t, s)] + 2 * have[(i, s, size(t))] for (i, s, t), n in most.items())
+
+
+def test_an_id_that_most_rows_share_is_dealt_in_runs(spark, monkeypatch):
+    monkeypatch.setattr(mixing, "RUN_ROWS", 7)
+    docs = [(None, "x y z", "a")] * 100 + [(4, "p", "a")] * 14 + [(4, "p q", "a")] * 15 + [(i, "w " * (i % 6), "ab"[i % 2]) for i in range(60)]
+    df = spark.createDataFrame(docs, "doc_id long, text string, source string").repartition(4)
+    got = mixing.mix_sources(df).collect()
+    assert Counter((r.doc_id, r.source, r["size"]) for r in got) == Counter((i, s, len((t or "").split())) for i, t, s in docs)
+    want = plain_targets(sizes(docs))
+    for source in "ab":
+        assert sum(r.taken for r in got if r.source == source) == int(want[source] + 1e-9)
+    assert all(0 <= r.taken <= 2 * r["size"] for r in got)
+    one = Counter(r.cut for r in got if r.doc_id is None)
+    assert len([c for c in one if c not in (0, 3)]) <= 1  # at most one row of a group is taken in part
