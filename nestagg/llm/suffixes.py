@@ -2,26 +2,34 @@
 
 A start position is repeated when the 400 bytes from it also start elsewhere.
 
-Dealing.  In every run of 400 bytes the smallest hash of its 96-byte grams (the
+Dealing.  In every run of 240 bytes the smallest hash of its 96-byte grams (the
 leftmost of equals) is an anchor that equal runs share at the same place.  Each
 start position belongs to the anchor of its own run, so equal runs belong to
 anchors of equal hash; anchors whose hash occurs once are done.  For the others a
-context goes to the tasks of that hash: the bytes of all runs that belong to the
-anchor.  Equal contexts are combined, with a count, before the shuffle.
+context goes to the tasks of that hash: the 400 bytes (or what is left of the
+document) from each start that belongs to the anchor.  Equal contexts are
+combined, with a count and their least and greatest document, before the shuffle.
 
 Merging.  A task works through its anchors in collections of bounded size.
 Because equal runs lie equally around their anchor, a context is read as strings
-of 40-byte symbols, one for each phase, and 400 bytes are ten symbols.  The
-collection's strings are dealt to shards; each shard sorts its own suffixes and
-keeps only its transform.  The merged order of all suffixes is then found without
-sorting them again: an interleave vector that says which shard each row comes
+of 40-byte symbols, one for each phase that has a start of its own, and 400
+bytes are ten symbols.  The collection's strings are dealt to shards; each shard
+sorts its own suffixes and keeps only its transform.  The merged order of all
+suffixes is then found without sorting them again: an interleave vector that says which shard each row comes
 from is refined symbol by symbol, each pass a stable bucket pass over the
 transforms in the present order.  A border between rows that first appears in
 pass k means a common prefix of k - 1 symbols; rows not parted after ten passes
 are a repeated interval, and their starts are repeated.  The longest common
 prefix of a document's starts is returned as ``longest_repeat``, in whole
-symbols, from 240 bytes on: 400 means 400 or more and is complete, of shorter
-passages it has those that the anchors brought together.
+symbols, from 240 bytes on, 400 meaning 400 or more.  A start's own context is
+the only one that counts for it, so overlapping contexts of a document are no
+repeats.
+
+Passages.  Rows not parted after the symbols of 240 bytes, of two documents at
+least, are shared starts.  The bytes that shared starts cover form stretches;
+``shared_words`` is the number of whole words of the one that has most, if those
+are 50 or more, else 0.  Stretches of different passages that overlap or touch
+count as one.
 
 An anchor with more than ``HOT`` distinct contexts is not merged, as they would
 have to meet in one task: each of its runs gets a 128-bit digest, and an
@@ -30,12 +38,14 @@ aggregate that combines before the shuffle tells which occur again.
 Nulls and ties: a null text is empty; a null id is kept; rows that repeat id and
 text are repeats of each other, and go whole if they have 400 bytes; documents
 that equal another as a whole are settled by their digest, and one of them goes
-on as witness for the rest.  An empty table gives an empty result.
+on as witness for the rest.  All words of such documents are shared.  An empty
+table gives an empty result.
 """
 
 from __future__ import annotations
 
 import hashlib
+import re
 
 import numpy as np
 import pyarrow as pa
@@ -50,8 +60,9 @@ RUN = 400
 GRAM = 96
 SYMBOL = 40
 SHARDS = 4
-#: Least common prefix that is reported.
+#: Least common prefix that is reported, and least words of a shared passage.
 REPORT = 240
+WORDS = 50
 #: Bytes of contexts that are merged at once; a larger anchor is merged phase by phase.
 COLLECTION = 48 << 10
 LARGE = 1 << 21
@@ -59,6 +70,7 @@ LARGE = 1 << 21
 HOT = 4096
 NULL_ID = -(1 << 63)
 _PLACE = np.uint64((1 << 28) - 1)
+_WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 
 
 def gram_hashes(buf: np.ndarray, gram: int = GRAM) -> np.ndarray:
@@ -123,20 +135,21 @@ def pair_ranks(first: np.ndarray, second: np.ndarray, top: int) -> tuple[np.ndar
     return rank, order
 
 
-def symbol_ranks(buf: np.ndarray, width: int) -> np.ndarray:
-    """Order-preserving numbers, from 1, for equal ``width`` bytes at every place of the buffer (those that fit), by doubling."""
+def symbol_ranks(buf: np.ndarray, width: int, at: np.ndarray | None = None) -> np.ndarray:
+    """Order-preserving numbers, from 1, for equal ``width`` bytes at the given places of the buffer (all that fit), by bucket passes over their words."""
     n = len(buf) - width + 1
     if width % 8 or n <= 0:
         raise ValueError("symbols are a multiple of eight bytes and fit into the buffer")
     words = np.lib.stride_tricks.as_strided(buf, (len(buf) - 7, 8), (1, 1))
     eight = np.unique(np.ascontiguousarray(words).view(">u8").ravel().astype(np.uint64), return_inverse=True)[1].astype(np.int64) + 1
-    rank, have = eight, 8
-    while have < width:
-        step = min(have, width - have)
-        m = len(buf) - have - step + 1
-        # the second half may overlap the first; the pair still orders the whole
-        rank = pair_ranks(rank[:m], rank[step : step + m], len(buf))[0]
-        have += step
+    at = np.arange(n) if at is None else at
+    order = np.arange(len(at))
+    for k in range(width - 8, -1, -8):
+        order = order[stable_order(eight[at[order] + k], len(buf))]
+    fresh = np.ones(len(at), np.int64)
+    fresh[1:] = np.any([np.diff(eight[at[order] + k]) != 0 for k in range(0, width, 8)], axis=0)
+    rank = np.empty(len(at), np.int64)
+    rank[order] = np.cumsum(fresh)
     return rank
 
 
@@ -194,29 +207,32 @@ def merge_transforms(transforms: list[np.ndarray], ends: list[int], depth: int)
     return z, block, lcp
 
 
-def common_prefixes(contexts: list[bytes], place: list[int], own: list[int], *, run: int = RUN, symbol: int = SYMBOL, shards: int = SHARDS, phase: int | None = None) -> list[np.ndarray]:
-    """For each context and own start, the longest prefix in symbols (``run // symbol`` at most) that it shares with
-    another start of its phase, own or not.
+def merged_starts(contexts: list[bytes], place: list[int], *, run: int = RUN, symbol: int = SYMBOL, shards: int = SHARDS, phase: int | None = None, own: list[int] | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(context, start, common prefix with the row before, in symbols, ``run // symbol`` at most) in merged order.
 
-    ``place`` is where a context's anchor lies in it; a string never crosses contexts.
+    ``place`` is where a context's anchor lies in it; a string never crosses contexts.  With ``own``, only the strings
+    that have a start below it take part.
     """
     depth = run // symbol
     lengths = np.array([len(c) for c in contexts])
-    out = [np.zeros(o, np.int32) for o in own]
     buf = np.frombuffer(b"".join(contexts), np.uint8)
     if not len(buf) or lengths.max() < symbol:
-        return out
+        return (np.zeros(0, np.int64),) * 3
     offs = np.concatenate([[0], np.cumsum(lengths)])
-    sym = symbol_ranks(buf, symbol)
-    at = np.arange(len(sym))
-    which = np.repeat(np.arange(len(contexts)), lengths)[: len(sym)]
+    at = np.arange(len(buf) - symbol + 1)
+    which = np.repeat(np.arange(len(contexts)), lengths)[: len(at)]
     x = at - offs[which]
     string = (x - np.array(place)[which]) % symbol
     keep = x + symbol <= lengths[which]
     if phase is not None:
         keep &= string == phase
+    if own is not None:
+        keep &= x % symbol < np.array(own)[which]
     keep = np.flatnonzero(keep)
-    sym, which, x, string = sym[keep], which[keep], x[keep], string[keep]
+    if not len(keep):
+        return (np.zeros(0, np.int64),) * 3
+    sym = symbol_ranks(buf, symbol, keep)
+    which, x, string = which[keep], x[keep], string[keep]
     string = which * symbol + string
     spot = np.full(len(buf) + symbol, -1, np.int64)
     spot[keep] = np.arange(len(keep))
@@ -243,23 +259,49 @@ def common_prefixes(contexts: list[bytes], place: list[int], own: list[int], *,
     for s in range(shards):
         merged[z == s] = rows_of[s]
     lcp[:1] = 0
-    best = np.maximum(lcp, np.append(lcp[1:], 0))
-    wanted = x[merged] < np.array(own)[which[merged]]
-    merged, best = merged[wanted], best[wanted]
-    order = np.argsort(which[merged], kind="stable")
-    merged, best = merged[order], best[order]
-    cut = np.searchsorted(which[merged], np.arange(len(contexts) + 1))
-    for i in range(len(contexts)):
-        part = slice(cut[i], cut[i + 1])
-        out[i][x[merged[part]]] = best[part]
-    return out
-
-
-def _anchor_rows(run: int):
+    return which[merged], x[merged], lcp
+
+
+def _per_context(which: np.ndarray, x: np.ndarray, values: np.ndarray, own: list[int]) -> list[np.ndarray]:
+    """Values of own starts, dealt to their contexts."""
+    cut = np.concatenate([[0], np.cumsum(own)]).astype(np.int64)
+    flat = np.zeros(cut[-1], values.dtype)
+    flat[cut[which] + x] = values
+    return np.split(flat, cut[1:-1])
+
+
+def common_prefixes(contexts: list[bytes], place: list[int], own: list[int], *, run: int = RUN, symbol: int = SYMBOL, shards: int = SHARDS, phase: int | None = None) -> list[np.ndarray]:
+    """For each context and own start, the longest prefix in symbols (``run // symbol`` at most) that it shares with
+    another start of its phase, own or not."""
+    which, x, lcp = merged_starts(contexts, place, run=run, symbol=symbol, shards=shards, phase=phase)
+    best = np.maximum(lcp, np.append(lcp[1:], 0)).astype(np.int32)
+    wanted = x < np.array(own)[which]
+    return _per_context(which[wanted], x[wanted], best[wanted], own)
+
+
+def own_prefixes(contexts: list[bytes], place: list[int], own: list[int], low: list[int], high: list[int], *, least: int = REPORT, **how) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    """For each context and own start: the longest prefix in symbols shared with another own start, and whether its
+    ``least`` bytes are shared by different documents; ``low`` and ``high`` bound the documents of a context."""
+    which, x, lcp = merged_starts(contexts, place, own=own, **how)
+    mine = np.flatnonzero(x < np.array(own)[which])
+    if not len(mine):
+        return [np.zeros(o, np.int32) for o in own], [np.zeros(o, bool) for o in own]
+    # common prefix with the own row before: the least over the rows between
+    lcp = np.minimum.reduceat(lcp[: mine[-1] + 1], np.concatenate([[0], mine[:-1] + 1]))
+    lcp[0] = 0
+    which, x = which[mine], x[mine]
+    fresh = lcp < least // how.get("symbol", SYMBOL)
+    first, block = np.flatnonzero(fresh), np.cumsum(fresh) - 1
+    across = np.minimum.reduceat(np.array(low, np.int64)[which], first) != np.maximum.reduceat(np.array(high, np.int64)[which], first)
+    best = np.maximum(lcp, np.append(lcp[1:], 0)).astype(np.int32)
+    return _per_context(which, x, best, own), _per_context(which, x, across[block], own)
+
+
+def _anchor_rows(least: int):
     def go(batches):
         for batch in batches:
             for lo, _hi, buf, offs in pieces(batch.column(2)):
-                d, h, q, p, n = anchors_of(buf, offs, run)
+                d, h, q, p, n = anchors_of(buf, offs, least)
                 owner = pa.array(lo + d)
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(h), batch.column(0).take(owner), batch.column(1).take(owner), pa.array(q.astype(np.int32)), pa.array(p.astype(np.int32)), pa.array(n.astype(np.int32))],
@@ -295,44 +337,48 @@ def _intervals(mask: np.ndarray) -> tuple[list[int], list[int]]:
     return edge[::2].tolist(), edge[1::2].tolist()
 
 
-def _merge_rows(run: int, collection: int, large: int):
-    """Input (h, rel, own, ctx, c) in order of h: repeated starts of each distinct context."""
+_FOUND = "h long, rel int, own int, ck string, a array<int>, b array<int>, u array<int>, v array<int>, longest int"
+
+
+def _merge_rows(run: int, least: int, collection: int, large: int):
+    """Input (h, rel, own, ctx, c, low, high) in order of h: of each distinct context the repeated starts (a to b), the
+    starts that documents share (u to v) and the longest common prefix."""
 
     depth = run // SYMBOL
 
     def settle(rows):
         total = sum(len(r[3]) for r in rows)
-        ctx, rel, own = [r[3] for r in rows], [r[1] for r in rows], [r[2] for r in rows]
-        if total > large:
-            shared = [np.zeros(o, np.int32) for o in own]
-            for phase in range(SYMBOL):
-                for m, got in zip(shared, common_prefixes(ctx, rel, own, run=run, phase=phase), strict=True):
-                    np.maximum(m, got, out=m)
-        else:
-            shared = common_prefixes(ctx, rel, own, run=run)
-        return list(zip(rows, shared, strict=True))
+        ctx, rel, own, low, high = ([r[k] for r in rows] for k in (3, 1, 2, 5, 6))
+        best, across = [np.zeros(o, np.int32) for o in own], [np.zeros(o, bool) for o in own]
+        for phase in range(SYMBOL) if total > large else (None,):
+            for m, s, got, other in zip(best, across, *own_prefixes(ctx, rel, own, low, high, least=least, run=run, phase=phase), strict=True):
+                np.maximum(m, got, out=m)
+                np.logical_or(s, other, out=s)
+        return list(zip(rows, best, across, strict=True))
 
     def batch_of(found):
         rows = []
-        for (h, rel, own, ctx, c), shared in found:
-            a, b = ([0], [own]) if c > 1 else _intervals(shared >= depth)
-            longest = run if c > 1 else int(shared.max(initial=0)) * SYMBOL
-            if a or longest >= REPORT:
-                rows.append((h, rel, own, hashlib.md5(ctx).hexdigest(), a, b, longest))
-        cols = list(zip(*rows, strict=True)) if rows else [[]] * 7
-        kinds = (pa.int64(), pa.int32(), pa.int32(), pa.string(), pa.list_(pa.int32()), pa.list_(pa.int32()), pa.int32())
-        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["h", "rel", "own", "ck", "a", "b", "longest"])
+        for (h, rel, own, ctx, c, low, high), best, across in found:
+            full = max(min(own, len(ctx) - run + 1), 0)
+            a, b = _intervals(best >= depth) if c == 1 else ([0], [full]) if full else ([], [])
+            u, v = _intervals(across) if low == high else ([0], [own])
+            longest = (min(run, len(ctx)) // SYMBOL if c > 1 else int(best.max(initial=0))) * SYMBOL
+            if a or u or longest >= least:
+                rows.append((h, rel, own, hashlib.md5(ctx).hexdigest(), a, b, u, v, longest))
+        cols = list(zip(*rows, strict=True)) if rows else [[]] * 9
+        kinds = (pa.int64(), pa.int32(), pa.int32(), pa.string(), *[pa.list_(pa.int32())] * 4, pa.int32())
+        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["h", "rel", "own", "ck", "a", "b", "u", "v", "longest"])
 
     def go(batches):
         group, waiting, size, now = [], [], 0, None
 
         def close():
             nonlocal waiting, size
-            if len(group) > 1:
+            if len(group) > 1 or group[0][4] > 1 and group[0][5] == group[0][6]:
                 waiting += group
                 size += sum(len(r[3]) for r in group)
                 return None
-            return batch_of([(r, np.zeros(r[2], np.int32)) for r in group])
+            return batch_of([(r, np.zeros(r[2], np.int32), np.zeros(r[2], bool)) for r in group])
 
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
@@ -356,50 +402,74 @@ def _merge_rows(run: int, collection: int, large: int):
     return go
 
 
-def _run_rows(run: int):
-    """Input (h, rel, own, ctx, c): a digest of every own run."""
+def _run_rows(run: int, least: int):
+    """Input (h, rel, own, ctx, c, low, high): a digest of every own run, for each length k in symbols from ``least`` on."""
 
     def go(batches):
         for batch in batches:
-            for h, rel, own, ctx, c in zip(*(x.to_pylist() for x in batch.columns), strict=True):
-                g = np.frombuffer(b"".join(hashlib.blake2b(ctx[x : x + run], digest_size=16).digest() for x in range(own)), np.int64).reshape(-1, 2)
-                same = lambda v, kind: pa.array([v] * own, kind)  # noqa: E731, B023
+            for h, rel, own, ctx, c, low, high in zip(*(x.to_pylist() for x in batch.columns), strict=True):
+                at = [(k, x) for k in range(least, run + 1, SYMBOL) for x in range(max(min(own, len(ctx) - k + 1), 0))]
+                g = np.frombuffer(b"".join(hashlib.blake2b(ctx[x : x + k], digest_size=16).digest() for k, x in at), np.int64).reshape(-1, 2)
+                same = lambda v, kind: pa.array([v] * len(at), kind)  # noqa: E731, B023
                 yield pa.RecordBatch.from_arrays(
-                    [same(h, pa.int64()), same(rel, pa.int32()), same(own, pa.int32()), same(hashlib.md5(ctx).hexdigest(), pa.string()), pa.array(g[:, 0]), pa.array(g[:, 1]), pa.array(np.arange(own, dtype=np.int32)), same(c, pa.int64())],
-                    names=["h", "rel", "own", "ck", "g1", "g2", "x", "c"],
-                )
+                    [same(h, pa.int64()), same(rel, pa.int32()), same(own, pa.int32()), same(hashlib.md5(ctx).hexdigest(), pa.string()), pa.array(g[:, 0]), pa.array(g[:, 1])]
+                    + [pa.array([y[j] for y in at], pa.int32()) for j in (0, 1)] + [same(v, pa.int64()) for v in (c, low, high)],
+                    names=["h", "rel", "own", "ck", "g1", "g2", "k", "x", "c", "low", "high"],
+                )
 
     return go
 
 
-def _by_digest(dealt: DataFrame, run: int, scratch: Scratch) -> DataFrame:
+def _by_digest(dealt: DataFrame, run: int, least: int, scratch: Scratch) -> DataFrame:
     """What ``_merge_rows`` finds, for contexts of anchors that too many contexts share."""
-    runs = scratch.keep(dealt.mapInArrow(_run_rows(run), "h long, rel int, own int, ck string, g1 long, g2 long, x int, c long"), "bytes-hot-runs")
-    again = scratch.keep(runs.groupBy("g1", "g2").agg(F.sum("c").alias("n")).where("n > 1").select("g1", "g2"), "bytes-hot-again")
-    hit = runs.join(again, ["g1", "g2"], "left_semi").groupBy("h", "rel", "own", "ck").agg(F.collect_list("x").alias("a"))
-    hit = scratch.keep(hit.select("h", "rel", "own", "ck", "a", F.transform("a", lambda x: x + 1).alias("b"), F.lit(run).alias("longest")), "bytes-hot")
+    runs = dealt.mapInArrow(_run_rows(run, least), "h long, rel int, own int, ck string, g1 long, g2 long, k int, x int, c long, low long, high long")
+    runs = scratch.keep(runs, "bytes-hot-runs")
+    again = runs.groupBy("k", "g1", "g2").agg(F.sum("c").alias("n"), (F.min("low") != F.max("high")).alias("across")).where("n > 1").drop("n")
+    again = scratch.keep(again, "bytes-hot-again")
+    starts = lambda when: F.collect_list(F.when(when, F.col("x")))
+    hit = runs.join(again, ["k", "g1", "g2"]).groupBy("h", "rel", "own", "ck")
+    hit = hit.agg(starts(F.col("k") == run).alias("a"), starts((F.col("k") == least) & F.col("across")).alias("u"), F.max("k").alias("longest"))
+    behind = lambda name: F.transform(name, lambda x: x + 1)
+    hit = scratch.keep(hit.select("h", "rel", "own", "ck", "a", behind("a").alias("b"), "u", behind("u").alias("v"), "longest"), "bytes-hot")
     scratch.drop("bytes-hot-runs", "bytes-hot-again")
     return hit
 
 
-def _cut_rows(run: int):
-    """Input (id, text, whole, starts, longest): byte counts and what is left."""
+def _covered(starts: pa.StructArray, size: int, run: int) -> list[int]:
+    """First byte and byte behind the last of every stretch that the runs of these starts cover, flat."""
+    mark = np.zeros(size + 1, np.int32)
+    np.add.at(mark, starts.field(0).to_numpy(), 1)
+    np.add.at(mark, starts.field(1).to_numpy() - 1 + run, -1)
+    return np.flatnonzero(np.diff(np.concatenate([[0], (np.cumsum(mark[:-1]) > 0).view(np.int8), [0]]))).tolist()
+
+
+def whole_words(raw: bytes, a: int, b: int) -> int:
+    """Words that lie in raw[a:b] from their first byte to their last."""
+    words = [m.span() for m in _WORD.finditer(raw, a, b)]
+    cut_first = a > 0 and words and words[0][0] == a and _WORD.match(raw, a - 1, a) is not None
+    cut_last = b < len(raw) and words and words[-1][1] == b and _WORD.match(raw, b, b + 1) is not None
+    return max(len(words) - bool(cut_first) - bool(cut_last), 0)
+
+
+def _cut_rows(run: int, least: int, words: int):
+    """Input (id, text, whole, starts, shared, longest): byte counts, what is left and what other documents have as well."""
 
     def go(batches):
         for batch in batches:
-            n, gone, spans, sha, edges, longest = [], [], [], [], [], []
+            n, gone, spans, sha, edges, longest, passage = [], [], [], [], [], [], []
             for i in range(batch.num_rows):
                 raw = (batch.column(1)[i].as_py() or "").encode("utf-8")
+                whole, starts, shared = batch.column(2)[i].as_py(), batch.column(3)[i], batch.column(4)[i]
                 edge: list[int] = []
-                if batch.column(2)[i].as_py() and len(raw) >= run:
+                if whole and len(raw) >= run:
                     edge = [0, len(raw)]
-                elif batch.column(3)[i].is_valid:
-                    v = batch.column(3)[i].values
-                    mark = np.zeros(len(raw) + 1, np.int32)
-                    np.add.at(mark, v.field(0).to_numpy(), 1)
-                    np.add.at(mark, v.field(1).to_numpy() - 1 + run, -1)
-                    drop = np.cumsum(mark[:-1]) > 0
-                    edge = np.flatnonzero(np.diff(np.concatenate([[0], drop.view(np.int8), [0]]))).tolist()
+                elif starts.is_valid and len(starts):
+                    edge = _covered(starts.values, len(raw), run)
+                stretch: list[int] = []
+                if whole and len(raw) >= least:
+                    stretch = [0, len(raw)]
+                elif shared.is_valid and len(shared):
+                    stretch = _covered(shared.values, len(raw), least)
                 at, kept = 0, []
                 for a, b in zip(edge[::2], edge[1::2], strict=True):
                     kept.append(raw[at:a])
@@ -411,20 +481,24 @@ def _cut_rows(run: int):
                 spans.append(len(edge) // 2)
                 sha.append(hashlib.sha256(left).hexdigest())
                 edges.append(edge)
-                most = min(len(raw), run) if batch.column(2)[i].as_py() else batch.column(4)[i].as_py() or 0
-                longest.append(most if most >= REPORT else 0)
+                most = min(len(raw), run) if whole else batch.column(5)[i].as_py() or 0
+                longest.append(most if most >= least else 0)
+                most = max((whole_words(raw, a, b) for a, b in zip(stretch[::2], stretch[1::2], strict=True)), default=0)
+                passage.append(most if most >= words else 0)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n, pa.int64()), pa.array(gone, pa.int64()), pa.array(spans, pa.int64()), pa.array(sha, pa.string()), pa.array(longest, pa.int64()), pa.array(edges, pa.list_(pa.int64()))],
-                names=["id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "longest_repeat", "spans"],
+                [batch.column(0), *(pa.array(v, pa.int64()) for v in (n, gone, spans)), pa.array(sha, pa.string()), *(pa.array(v, pa.int64()) for v in (longest, passage)), pa.array(edges, pa.list_(pa.int64()))],
+                names=["id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "longest_repeat", "shared_words", "spans"],
             )
 
     return go
 
 
-def repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, collection: int = COLLECTION, large: int = LARGE, hot: int = HOT) -> DataFrame:
-    """Per row: doc_id, n_bytes, n_removed, n_spans, kept_sha256, longest_repeat and spans (flat list of first byte, byte behind the last)."""
-    if run % SYMBOL or run < GRAM + SYMBOL:
-        raise ValueError(f"run must be a multiple of {SYMBOL} and at least {GRAM + SYMBOL}")
+def repeated_bytes(
+    docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", run: int = RUN, least: int = REPORT, words: int = WORDS, collection: int = COLLECTION, large: int = LARGE, hot: int = HOT
+) -> DataFrame:
+    """Per row: doc_id, n_bytes, n_removed, n_spans, kept_sha256, longest_repeat, shared_words and spans (flat list of first byte, byte behind the last)."""
+    if run % SYMBOL or least % SYMBOL or not GRAM + SYMBOL <= least <= run:
+        raise ValueError(f"run and least must be multiples of {SYMBOL}, least at least {GRAM + SYMBOL} and run no less")
     scratch = Scratch(docs.sparkSession)
     rows = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(NULL_ID)).alias("id"), F.coalesce(F.col(text_col).cast("string"), F.lit("")).alias("text"))
     rows = rows.withColumn("dg", F.xxhash64("text"))
@@ -432,7 +506,7 @@ def repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     # a digest that two different texts share settles nothing
     prints = prints.groupBy("dg").agg(F.max("low").alias("low"), F.sum("c").alias("c"), F.count(F.lit(1)).alias("texts")).where("c > 1 and texts = 1").select("dg", "low")
     prints = scratch.keep(prints, "bytes-copies")
-    anchors = rows.select("id", "dg", "text").mapInArrow(_anchor_rows(run), "h long, id long, dg long, q int, p int, n int")
+    anchors = rows.select("id", "dg", "text").mapInArrow(_anchor_rows(least), "h long, id long, dg long, q int, p int, n int")
     anchors = scratch.keep(anchors.join(prints, "dg", "left").where("low is null or id = low").drop("low"), "bytes-anchors")
     # written, so that both sides of the join are plain exchanges and a very common anchor can be split
     often = scratch.keep(anchors.groupBy("h").agg(F.count(F.lit(1)).alias("c")).where("c > 1").select("h"), "bytes-often")
@@ -441,23 +515,25 @@ def repeated_bytes(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "
     texts = rows.join(held, ["id", "dg"]).select("id", "dg", "text", "anchors")
     contexts = scratch.keep(texts.mapInArrow(_context_rows(run), "id long, dg long, p int, h long, rel int, own int, ctx binary"), "bytes-contexts")
     scratch.drop("bytes-held")
-    dealt = scratch.keep(contexts.groupBy("h", "rel", "own", "ctx").agg(F.count(F.lit(1)).alias("c")), "bytes-dealt")
+    who = F.xxhash64("id", "dg")
+    dealt = contexts.groupBy("h", "rel", "own", "ctx").agg(F.count(F.lit(1)).alias("c"), F.min(who).alias("low"), F.max(who).alias("high"))
+    dealt = scratch.keep(dealt, "bytes-dealt")
     many = scratch.keep(dealt.groupBy("h").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > hot).select("h"), "bytes-many")
-    kind = "h long, rel int, own int, ck string, a array<int>, b array<int>, longest int"
-    found = dealt.join(many, "h", "left_anti").repartition("h").sortWithinPartitions("h").mapInArrow(_merge_rows(run, collection, large), kind)
+    found = dealt.join(many, "h", "left_anti").repartition("h").sortWithinPartitions("h").mapInArrow(_merge_rows(run, least, collection, large), _FOUND)
     if not many.isEmpty():
-        found = found.unionByName(_by_digest(dealt.join(many, "h", "left_semi"), run, scratch))
+        found = found.unionByName(_by_digest(dealt.join(many, "h", "left_semi"), run, least, scratch))
     found = scratch.keep(found, "bytes-found")
     scratch.drop("bytes-dealt", "bytes-many", "bytes-hot")
     places = contexts.select("id", "dg", "p", "h", "rel", "own", F.md5("ctx").alias("ck")).join(found, ["h", "rel", "own", "ck"])
-    places = places.select("id", "dg", "longest", F.zip_with("a", "b", lambda a, b: F.struct((a + F.col("p")).alias("a"), (b + F.col("p")).alias("b"))).alias("s"))
-    starts = places.groupBy("id", "dg").agg(F.flatten(F.collect_list("s")).alias("starts"), F.max("longest").alias("longest"))
+    placed = lambda a, b: F.zip_with(a, b, lambda x, y: F.struct((x + F.col("p")).alias("a"), (y + F.col("p")).alias("b")))
+    places = places.select("id", "dg", "longest", placed("a", "b").alias("s"), placed("u", "v").alias("t"))
+    starts = places.groupBy("id", "dg").agg(F.flatten(F.collect_list("s")).alias("starts"), F.flatten(F.collect_list("t")).alias("shared"), F.max("longest").alias("longest"))
     starts = scratch.keep(starts, "bytes-starts")
     scratch.drop("bytes-contexts", "bytes-found")
     final = rows.join(starts, ["id", "dg"], "left").join(prints, "dg", "left")
-    final = final.select("id", "text", F.col("low").isNotNull().alias("whole"), "starts", "longest")
-    out = final.mapInArrow(_cut_rows(run), "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, longest_repeat long, spans array<long>")
-    return out.withColumn("doc_id", F.when(F.col("id") != NULL_ID, F.col("id"))).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "longest_repeat", "spans")
+    final = final.select("id", "text", F.col("low").isNotNull().alias("whole"), "starts", "shared", "longest")
+    out = final.mapInArrow(_cut_rows(run, least, words), "id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string, longest_repeat long, shared_words long, spans array<long>")
+    return out.withColumn("doc_id", F.when(F.col("id") != NULL_ID, F.col("id"))).select("doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "longest_repeat", "shared_words", "spans")
 
 
 def op10_suffixes(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,5 +1,6 @@
 import hashlib
 import random
+import re
 from collections import Counter
 
 import numpy as np
@@ -142,3 +143,56 @@ def test_longest_repeat(spark):
     docs = [(1, text(900) + p + text(500)), (2, text(300) + p + text(900)), (3, text(2000)), (4, "short"), (5, "short"), (6, "z" * 300), (7, "z" * 300)]
     got = {r.doc_id: r.longest_repeat for r in S.repeated_bytes(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
     assert got == {1: 400, 2: 400, 3: 0, 4: 0, 5: 0, 6: 300, 7: 300}
+
+
+def shared_by_documents(docs, least=240, words=50):
+    raw = {i: t.encode() for i, t in docs}
+    held = {}
+    for i, b in raw.items():
+        for p in range(len(b) - least + 1):
+            held.setdefault(b[p : p + least], set()).add(i)
+    out = {}
+    for i, b in raw.items():
+        mark = np.zeros(len(b) + 1, bool)
+        for p in range(len(b) - least + 1):
+            if len(held[b[p : p + least]]) > 1:
+                mark[p : p + least] = True
+        spans = [m.span() for m in re.finditer(rb"[^\x20\x09-\x0D]+", b)]
+        most = now = 0
+        for k, (s, e) in enumerate(spans):
+            joined = k and mark[spans[k - 1][0] : e].all()
+            now = now + 1 if joined else int(mark[s:e].all())
+            most = max(most, now)
+        out[i] = most if most >= words else 0
+    return out
+
+
+@pytest.mark.parametrize("collection,large", [(1 << 16, 1 << 21), (1000, 3000)])
+def test_passages_of_fifty_words_that_documents_share(spark, collection, large):
+    rnd = random.Random(8)
+    text = lambda n: " ".join("".join(rnd.choice("abcdé") for _ in range(rnd.randrange(2, 8))) for _ in range(n))
+    passages = [text(n) for n in (45, 50, 51, 53, 56, 60, 70, 110)]
+    docs = []
+    for i in range(60):
+        parts = [text(rnd.randrange(0, 60))]
+        if i % 3:
+            parts += [passages[i % len(passages)], text(rnd.randrange(0, 60))]
+        docs.append((i, " ".join(parts)))
+    alone = text(58)
+    # a passage that one document repeats is no other document's
+    docs += [(100, f"{alone} {text(9)} {alone}"), (101, docs[4][1]), (102, docs[4][1]), (103, ""), (104, text(300)), (105, passages[7][:300]), (106, passages[7][60:360])]
+    df = spark.createDataFrame(docs, "doc_id long, text string").repartition(4)
+    want = shared_by_documents(docs)
+    assert 20 < sum(v > 0 for v in want.values()) < 45 and want[100] == 0
+    for hot in (S.HOT, 0):
+        got = {r.doc_id: (r.shared_words, r.longest_repeat) for r in S.repeated_bytes(df, collection=collection, large=large, hot=hot).collect()}
+        assert {i: v[0] for i, v in got.items()} == want
+        assert got[100][1] >= 240 and got[104][1] == 0
+
+
+def test_overlapping_contexts_of_a_document_are_no_repeats():
+    rnd = random.Random(4)
+    raw = bytes(rnd.choice(b"abcdefgh ") for _ in range(900))
+    ctx, own = [raw[0:500], raw[101:601]], [101, 101]
+    best, across = S.own_prefixes(ctx, [90, 189], own, [1, 1], [1, 1])
+    assert not any(b.max() * S.SYMBOL >= S.REPORT for b in best) and not any(a.any() for a in across)
