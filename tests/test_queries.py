@@ -6,7 +6,7 @@ import __spark_entry__ as entry
 from nestagg import cost, workloads
 from nestagg.api import inspect, moments
 from nestagg.plans import batch as B
-from tests.oracle import same
+from tests.oracle import same, spark_rows
 
 SF = "/root/testdata/sf0.001"
 SQL = entry.oracle_sql()
@@ -27,6 +27,25 @@ def test_query_equals_sql(spark, name):
     same(entry.queries()[name](spark, SF), SQL[name], SF)
 
 
+READ = [
+    "la_dot",
+    "end of list",
+]
+
+
+@pytest.mark.parametrize("name", READ[:-1])
+def test_vectors_come_from_given_tables(spark, name, tmp_path):
+    assert entry.queries()[name](spark, SF).inputFiles()
+    # twice the rows of orders, lineitem and customer: another result, still the SQL's; and empty tables
+    for table in ("orders", "events", "lineitem", "customer"):
+        df = spark.read.parquet(f"{SF}/{table}.parquet")
+        (df if table == "events" else df.unionAll(df)).write.parquet(f"{tmp_path}/twice/{table}.parquet")
+        df.limit(0).write.parquet(f"{tmp_path}/none/{table}.parquet")
+    assert spark_rows(entry.queries()[name](spark, f"{tmp_path}/twice")) != spark_rows(entry.queries()[name](spark, SF))
+    for d in ("twice", "none"):
+        same(entry.queries()[name](spark, f"{tmp_path}/{d}"), SQL[name], f"{tmp_path}/{d}")
+
+
 def test_cost_measures(spark):
     q = workloads.feature_query(spark, SF, "h3")
     batch = B.moments(q.features, 2, q.label, "linear")
