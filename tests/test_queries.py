@@ -29,6 +29,7 @@ def test_query_equals_sql(spark, name):
 
 READ = [
     "la_dot",
+    "la_outer",
     "end of list",
 ]
 
