@@ -30,6 +30,7 @@ def test_query_equals_sql(spark, name):
 READ = [
     "la_dot",
     "la_outer",
+    "la_vec_add",
     "end of list",
 ]
 
