@@ -31,6 +31,7 @@ READ = [
     "la_dot",
     "la_outer",
     "la_vec_add",
+    "la_vec_scale",
     "end of list",
 ]
 
