@@ -32,6 +32,7 @@ READ = [
     "la_outer",
     "la_vec_add",
     "la_vec_scale",
+    "la_vec_sub",
     "end of list",
 ]
 
