@@ -33,6 +33,7 @@ READ = [
     "la_vec_add",
     "la_vec_scale",
     "la_vec_sub",
+    "prog_la_axpy",
     "end of list",
 ]
 
