@@ -34,6 +34,7 @@ READ = [
     "la_vec_scale",
     "la_vec_sub",
     "prog_la_axpy",
+    "prog_la_dot",
     "end of list",
 ]
 
