@@ -3,7 +3,7 @@
 import pytest
 
 import __spark_entry__ as entry
-from nestagg import cost, workloads
+from nestagg import cost, programs, workloads
 from nestagg.api import inspect, moments
 from nestagg.plans import batch as B
 from tests.oracle import same, spark_rows
@@ -52,6 +52,10 @@ def test_vectors_come_from_given_tables(spark, name, tmp_path):
         same(entry.queries()[name](spark, f"{tmp_path}/{d}"), SQL[name], f"{tmp_path}/{d}")
 
 
+def test_every_program_reads_given_tables(spark):
+    assert [n for n, q in programs.queries().items() if not q(spark, SF).inputFiles()] == []
+
+
 def test_cost_measures(spark):
     q = workloads.feature_query(spark, SF, "h3")
     batch = B.moments(q.features, 2, q.label, "linear")
