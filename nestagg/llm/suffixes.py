@@ -68,6 +68,8 @@ COLLECTION = 48 << 10
 LARGE = 1 << 21
 #: Distinct contexts of an anchor beyond which its runs are settled by an aggregate.
 HOT = 4096
+#: Contexts that are alone with their hash and need no merge, in a batch.
+COPIES = 256
 NULL_ID = -(1 << 63)
 _PLACE = np.uint64((1 << 28) - 1)
 _WORD = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -145,7 +147,7 @@ def symbol_ranks(buf: np.ndarray, width: int, at: np.ndarray | None = None) -> n
     at = np.arange(n) if at is None else at
     order = np.arange(len(at))
     for k in range(width - 8, -1, -8):
-        order = order[stable_order(eight[at[order] + k], len(buf))]
+        order = order[stable_order(eight[at[order] + k], int(eight.max()))]
     fresh = np.ones(len(at), np.int64)
     fresh[1:] = np.any([np.diff(eight[at[order] + k]) != 0 for k in range(0, width, 8)], axis=0)
     rank = np.empty(len(at), np.int64)
@@ -279,22 +281,24 @@ def common_prefixes(contexts: list[bytes], place: list[int], own: list[int], *,
     return _per_context(which[wanted], x[wanted], best[wanted], own)
 
 
-def own_prefixes(contexts: list[bytes], place: list[int], own: list[int], low: list[int], high: list[int], *, least: int = REPORT, **how) -> tuple[list[np.ndarray], list[np.ndarray]]:
-    """For each context and own start: the longest prefix in symbols shared with another own start, and whether its
-    ``least`` bytes are shared by different documents; ``low`` and ``high`` bound the documents of a context."""
+def own_prefixes(contexts: list[bytes], place: list[int], own: list[int], low: list[int], high: list[int], *, least: int = REPORT, **how) -> tuple[np.ndarray, np.ndarray]:
+    """For the own starts of all contexts, in a row: the longest prefix in symbols shared with another own start, and
+    whether their ``least`` bytes are shared by different documents; ``low`` and ``high`` bound those of a context."""
+    cut = np.concatenate([[0], np.cumsum(own)]).astype(np.int64)
+    best, shared = np.zeros(cut[-1], np.int32), np.zeros(cut[-1], bool)
     which, x, lcp = merged_starts(contexts, place, own=own, **how)
     mine = np.flatnonzero(x < np.array(own)[which])
-    if not len(mine):
-        return [np.zeros(o, np.int32) for o in own], [np.zeros(o, bool) for o in own]
-    # common prefix with the own row before: the least over the rows between
-    lcp = np.minimum.reduceat(lcp[: mine[-1] + 1], np.concatenate([[0], mine[:-1] + 1]))
-    lcp[0] = 0
-    which, x = which[mine], x[mine]
-    fresh = lcp < least // how.get("symbol", SYMBOL)
-    first, block = np.flatnonzero(fresh), np.cumsum(fresh) - 1
-    across = np.minimum.reduceat(np.array(low, np.int64)[which], first) != np.maximum.reduceat(np.array(high, np.int64)[which], first)
-    best = np.maximum(lcp, np.append(lcp[1:], 0)).astype(np.int32)
-    return _per_context(which, x, best, own), _per_context(which, x, across[block], own)
+    if len(mine):
+        # common prefix with the own row before: the least over the rows between
+        lcp = np.minimum.reduceat(lcp[: mine[-1] + 1], np.concatenate([[0], mine[:-1] + 1]))
+        lcp[0] = 0
+        which, x = which[mine], x[mine]
+        fresh = lcp < least // how.get("symbol", SYMBOL)
+        first, block = np.flatnonzero(fresh), np.cumsum(fresh) - 1
+        across = np.minimum.reduceat(np.array(low, np.int64)[which], first) != np.maximum.reduceat(np.array(high, np.int64)[which], first)
+        best[cut[which] + x] = np.maximum(lcp, np.append(lcp[1:], 0))
+        shared[cut[which] + x] = across[block]
+    return best, shared
 
 
 def _anchor_rows(least: int):
@@ -332,9 +336,17 @@ def _context_rows(run: int):
     return go
 
 
-def _intervals(mask: np.ndarray) -> tuple[list[int], list[int]]:
-    edge = np.flatnonzero(np.diff(np.concatenate([[0], mask.view(np.int8), [0]])))
-    return edge[::2].tolist(), edge[1::2].tolist()
+def _intervals(mask: np.ndarray, cut: np.ndarray) -> tuple[pa.ListArray, pa.ListArray]:
+    """First places and places behind the last of the runs of a mask, by the parts that ``cut`` bounds."""
+    edge = np.zeros(len(mask) + 1, bool)
+    edge[cut] = True
+    begin, end = mask.copy(), mask.copy()
+    begin[1:] &= ~mask[:-1] | edge[1:-1]
+    end[:-1] &= ~mask[1:] | edge[1:-1]
+    a, b = np.flatnonzero(begin), np.flatnonzero(end) + 1
+    part = np.searchsorted(cut, a, side="right") - 1
+    offsets = pa.array(np.searchsorted(part, np.arange(len(cut))), pa.int32())
+    return tuple(pa.ListArray.from_arrays(offsets, pa.array((v - cut[part]).astype(np.int32))) for v in (a, b))
 
 
 _FOUND = "h long, rel int, own int, ck string, a array<int>, b array<int>, u array<int>, v array<int>, longest int"
@@ -346,58 +358,59 @@ def _merge_rows(run: int, least: int, collection: int, large: int):
 
     depth = run // SYMBOL
 
-    def settle(rows):
-        total = sum(len(r[3]) for r in rows)
+    def found(rows, merge: bool):
         ctx, rel, own, low, high = ([r[k] for r in rows] for k in (3, 1, 2, 5, 6))
-        best, across = [np.zeros(o, np.int32) for o in own], [np.zeros(o, bool) for o in own]
-        for phase in range(SYMBOL) if total > large else (None,):
-            for m, s, got, other in zip(best, across, *own_prefixes(ctx, rel, own, low, high, least=least, run=run, phase=phase), strict=True):
-                np.maximum(m, got, out=m)
-                np.logical_or(s, other, out=s)
-        return list(zip(rows, best, across, strict=True))
-
-    def batch_of(found):
-        rows = []
-        for (h, rel, own, ctx, c, low, high), best, across in found:
-            full = max(min(own, len(ctx) - run + 1), 0)
-            a, b = _intervals(best >= depth) if c == 1 else ([0], [full]) if full else ([], [])
-            u, v = _intervals(across) if low == high else ([0], [own])
-            longest = (min(run, len(ctx)) // SYMBOL if c > 1 else int(best.max(initial=0))) * SYMBOL
-            if a or u or longest >= least:
-                rows.append((h, rel, own, hashlib.md5(ctx).hexdigest(), a, b, u, v, longest))
-        cols = list(zip(*rows, strict=True)) if rows else [[]] * 9
-        kinds = (pa.int64(), pa.int32(), pa.int32(), pa.string(), *[pa.list_(pa.int32())] * 4, pa.int32())
-        return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["h", "rel", "own", "ck", "a", "b", "u", "v", "longest"])
+        cut = np.concatenate([[0], np.cumsum(own)]).astype(np.int64)
+        best, across = np.zeros(cut[-1], np.int32), np.zeros(cut[-1], bool)
+        if merge:
+            for phase in range(SYMBOL) if sum(map(len, ctx)) > large else (None,):
+                got, other = own_prefixes(ctx, rel, own, low, high, least=least, run=run, phase=phase)
+                np.maximum(best, got, out=best)
+                np.logical_or(across, other, out=across)
+        longest = np.maximum.reduceat(best, cut[:-1]) * SYMBOL
+        again = best >= depth
+        for i, (_, _, n, text, c, lo, hi) in enumerate(rows):
+            if c > 1:
+                again[cut[i] : cut[i] + n] = np.arange(n) + run <= len(text)
+                longest[i] = min(run, len(text)) // SYMBOL * SYMBOL
+            if lo != hi:
+                across[cut[i] : cut[i + 1]] = True
+        lists = [*_intervals(again, cut), *_intervals(across, cut)]
+        ck = pa.array([hashlib.md5(t).hexdigest() for t in ctx], pa.string())
+        cols = [pa.array([r[0] for r in rows], pa.int64()), *(pa.array(v, pa.int32()) for v in (rel, own)), ck, *lists, pa.array(longest.astype(np.int32))]
+        out = pa.RecordBatch.from_arrays(cols, names=["h", "rel", "own", "ck", "a", "b", "u", "v", "longest"])
+        # a repeated start or one that documents share has least bytes in common
+        return out.filter(pa.array(longest >= least))
 
     def go(batches):
-        group, waiting, size, now = [], [], 0, None
+        group, waiting, copies, size, now = [], [], [], 0, None
 
         def close():
-            nonlocal waiting, size
-            if len(group) > 1 or group[0][4] > 1 and group[0][5] == group[0][6]:
-                waiting += group
+            nonlocal size
+            if len(group) > 1:
+                waiting.extend(group)
                 size += sum(len(r[3]) for r in group)
-                return None
-            return batch_of([(r, np.zeros(r[2], np.int32), np.zeros(r[2], bool)) for r in group])
+            elif group and group[0][4] > 1:
+                copies.append(group[0])
+            group.clear()
 
         for batch in batches:
             for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
-                if row[0] != now and group:
-                    out = close()
-                    if out is not None and out.num_rows:
-                        yield out
-                    group = []
+                if row[0] != now:
+                    close()
                     if size >= collection:
-                        yield batch_of(settle(waiting))
+                        yield found(waiting, True)
                         waiting, size = [], 0
+                    if len(copies) >= COPIES:
+                        yield found(copies, False)
+                        copies = []
                 now = row[0]
                 group.append(row)
-        if group:
-            out = close()
-            if out is not None and out.num_rows:
-                yield out
+        close()
         if waiting:
-            yield batch_of(settle(waiting))
+            yield found(waiting, True)
+        if copies:
+            yield found(copies, False)
 
     return go
 

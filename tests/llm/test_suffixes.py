@@ -195,4 +195,8 @@ def test_overlapping_contexts_of_a_document_are_no_repeats():
     raw = bytes(rnd.choice(b"abcdefgh ") for _ in range(900))
     ctx, own = [raw[0:500], raw[101:601]], [101, 101]
     best, across = S.own_prefixes(ctx, [90, 189], own, [1, 1], [1, 1])
-    assert not any(b.max() * S.SYMBOL >= S.REPORT for b in best) and not any(a.any() for a in across)
+    assert len(best) == 202 and best.max() * S.SYMBOL < S.REPORT and not across.any()
+    # the same two in different documents are
+    ctx[1] = b"#" + raw[1:500]
+    best, across = S.own_prefixes(ctx, [90, 90], own, [1, 2], [1, 2])
+    assert across.tolist() == [False] + [True] * 100 + [False] + [True] * 100 and best[1:101].min() * S.SYMBOL >= S.REPORT
